@@ -29,4 +29,29 @@ ORACLES = {
                case when page_id = top then null else top end as refers_to
         from g
     """,
+    "op6_near_duplicates": r"""
+        with recursive w as (
+            select doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') as w
+            from documents
+        ), s as (
+            select doc_id, case when len(w) = 0 then [] when len(w) < 3 then [array_to_string(w, ' ')]
+                else list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' '))) end as s
+            from w
+        ), e as (
+            select doc_id, len(s) as n, unnest(s) as x from s
+        ), c as (
+            select a.doc_id as a, b.doc_id as b, a.n as na, b.n as nb, count(*) as i
+            from e a join e b on a.x = b.x and a.doc_id < b.doc_id and 100 * least(a.n, b.n) >= 85 * greatest(a.n, b.n)
+            group by all
+        ), l as (
+            select a, b from c where 100 * i >= 85 * (na + nb - i)
+            union select b, a from c where 100 * i >= 85 * (na + nb - i)
+        ), r as (
+            select doc_id as a, doc_id as b from documents
+            union select r.a, l.b from r join l on r.b = l.a
+        ), m as (
+            select a as doc_id, min(b) as component_id from r group by a
+        )
+        select s.doc_id, cast(len(s) as bigint) as n_shingles, component_id, s.doc_id = component_id as kept from s join m using (doc_id)
+    """,
 }

@@ -32,8 +32,24 @@ def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op4_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .token_files import token_documents
+
+    ship_package(spark)
+    return token_documents(table(spark, sf_dir, "documents")).select("doc_id", "start", "n_tokens", "ids_crc32")
+
+
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .neardup import near_duplicates
+
+    ship_package(spark)
+    return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, similarity=(85, 100))
+
+
 QUERIES = {
     "op1_url_filter": op1_url_filter,
     "op5_topk": op5_topk,
+    "op4_token_files": op4_token_files,
+    "op6_near_duplicates": op6_near_duplicates,
     "op7_warc": op7_warc,
 }
