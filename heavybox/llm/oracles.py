@@ -54,4 +54,20 @@ ORACLES = {
         )
         select s.doc_id, cast(len(s) as bigint) as n_shingles, component_id, s.doc_id = component_id as kept from s join m using (doc_id)
     """,
+    "op10_line_dedup": r"""
+        with d as (
+            select doc_id, string_split(coalesce(text, ''), chr(10)) as lines from documents
+        ), l as (
+            select doc_id, unnest(range(1, len(lines) + 1)) as i, unnest(lines) as line from d
+        ), k as (
+            select *, translate(trim(line, ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as key from l
+        ), r as (
+            select key, max(doc_id) as last from k where length(key) >= 20 group by key having count(distinct doc_id) >= 3
+        ), m as (
+            select k.*, r.last is not null and doc_id < r.last as gone from k left join r using (key)
+        )
+        select doc_id, count(*) as n_lines, count(*) filter (gone) as n_dropped,
+               sha256(coalesce(string_agg(line, chr(10) order by i) filter (not gone), '')) as kept_sha256
+        from m group by doc_id
+    """,
 }

@@ -46,10 +46,19 @@ def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, similarity=(85, 100))
 
 
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_dedup import dedup_lines
+
+    ship_package(spark)
+    out = dedup_lines(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 QUERIES = {
     "op1_url_filter": op1_url_filter,
     "op5_topk": op5_topk,
     "op4_token_files": op4_token_files,
     "op6_near_duplicates": op6_near_duplicates,
     "op7_warc": op7_warc,
+    "op10_line_dedup": op10_line_dedup,
 }
