@@ -54,9 +54,20 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import fit_toxicity, held_out, score_toxicity
+
+    ship_package(spark)
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit_toxicity(docs, table(spark, sf_dir, "labels"), usable=~held_out())
+    scored = score_toxicity(docs, model)
+    return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("passages").alias("n_passages"))
+
+
 QUERIES = {
     "op1_url_filter": op1_url_filter,
     "op5_topk": op5_topk,
+    "op3_toxicity": op3_toxicity,
     "op4_token_files": op4_token_files,
     "op6_near_duplicates": op6_near_duplicates,
     "op7_warc": op7_warc,
