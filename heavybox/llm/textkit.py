@@ -57,12 +57,20 @@ def _power(name: str, base: np.uint64, n: int) -> np.ndarray:
     return _powers[name][:n]
 
 
-def span_hashes(values: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+class SpanHasher:
     """64-bit hashes of values[start:end] for many spans at once, by prefix sums of a polynomial."""
-    sums = np.zeros(len(values) + 1, U)
-    np.cumsum((values.astype(U) + U(1)) * _power("base", _BASE, len(values)), out=sums[1:], dtype=U)
-    h = (sums[end] - sums[start]) * _power("inverse", _INVERSE, len(values) + 1)[start]
-    return mix(h + mix((end - start).astype(U)))
+
+    def __init__(self, values: np.ndarray):
+        self.sums = np.zeros(len(values) + 1, U)
+        np.cumsum((values.astype(U) + U(1)) * _power("base", _BASE, len(values)), out=self.sums[1:], dtype=U)
+        self.inverse = _power("inverse", _INVERSE, len(values) + 1)
+
+    def __call__(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return mix((self.sums[end] - self.sums[start]) * self.inverse[start] + mix((end - start).astype(U)))
+
+
+def span_hashes(values: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    return SpanHasher(values)(start, end)
 
 
 def word_spans(offsets: np.ndarray, data: np.ndarray, space: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

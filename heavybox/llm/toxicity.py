@@ -1,9 +1,10 @@
 """Toxic passages by maximum-scoring segments of token log-odds.
 
-Fitting. Each word gets the log-odds of its document frequencies in toxic and clean training documents under an
-informative Dirichlet prior (its share in both classes, times ``prior_weight`` of all counts), pulled towards
-zero by ``caution`` standard deviations; words that this leaves at zero aren't kept, and of the others at most
-``max_terms``, those with the largest scores. A drift of ``drift`` a word makes the expected score of clean text
+Fitting. Features are words and their proper prefixes of 3 to 8 bytes (inflected insults share a stem). Each gets
+the log-odds of its document frequencies in toxic and clean training documents under an informative Dirichlet
+prior (its share in both classes, times ``prior_weight`` of all counts), pulled towards zero by ``caution``
+standard deviations; features that this leaves at zero aren't kept, and of the others at most ``max_terms``, those
+with the largest scores. A word scores as that of its features which is farthest from zero. A drift of ``drift`` a word makes the expected score of clean text
 negative. The scale of the extreme-value law solves sum p(s) exp(lambda s) = 1 over the clean scores.
 
 Scoring. A linear scan (of the words with positive scores and the sums between them) finds all maximal segments
@@ -33,10 +34,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .textkit import _LOWER, U, distinct_by_row, span_hashes, text_slices, word_spans
+from .shared import drop_table, save_table
+from .textkit import _LOWER, SpanHasher, U, distinct_by_row, text_slices, word_spans
 
 _APART = np.array([b < 0x80 and not chr(b).isalnum() for b in range(256)])  # ASCII signs and blanks part words
 PASSAGES = T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("expected", T.DoubleType())]))
+PREFIXES = range(3, 9)
 BINS_A_UNIT, LOW, HIGH = 8, -64.0, 256.0
 
 
@@ -46,16 +49,39 @@ class ToxicityModel:
 
     words: np.ndarray = field(default_factory=lambda: np.zeros(0, np.uint64))  # ascending hashes
     scores: np.ndarray = field(default_factory=lambda: np.zeros(0))
-    drift: float = 0.25
+    drift: float = 0.02
     scale: float = 1.0
     expected: float = 0.05
     intercept: float = 0.0
     slope: float = 0.0
 
 
-def words_of(offsets: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    start, end, row = word_spans(offsets, data, _APART)
-    return span_hashes(_LOWER[data], start, end), row, start, end
+class Words:
+    """The words of a slice of texts: row, start and end of each, and the features of the distinct ones."""
+
+    def __init__(self, offsets: np.ndarray, data: np.ndarray):
+        self.start, self.end, self.row = word_spans(offsets, data, _APART)
+        self.hasher = SpanHasher(_LOWER[data])
+        h = self.hasher(self.start, self.end)
+        self.words, self.one, self.which = np.unique(h, return_index=True, return_inverse=True)
+
+    def features(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """(feature, has it) of the distinct words: first themselves, then one prefix length after another."""
+        yield self.words, np.ones(len(self.words), bool)
+        start, size = self.start[self.one], (self.end - self.start)[self.one]
+        for n in PREFIXES:
+            longer = size > n
+            yield self.hasher(start, start + np.minimum(n, size)) ^ U(0x5851F42D4C957F2D), longer
+
+    def scores(self, m: ToxicityModel) -> np.ndarray:
+        """The log-odds of each word."""
+        best = np.zeros(len(self.words))
+        if len(m.words):
+            for h, has in self.features():
+                k = np.minimum(np.searchsorted(m.words, h), len(m.words) - 1)
+                x = np.where(has & (m.words[k] == h), m.scores[k], 0.0)
+                best = np.where(np.abs(x) > np.abs(best), x, best)
+        return best[self.which]
 
 
 def maximal_segments(score: list[float]) -> list[tuple[int, int, float]]:
@@ -80,12 +106,9 @@ def maximal_segments(score: list[float]) -> list[tuple[int, int, float]]:
     return [(a, b, hi - lo) for a, b, lo, hi, _ in found]
 
 
-def _segments_of(h: np.ndarray, m: ToxicityModel) -> list[tuple[int, int, float]]:
+def _segments_of(scores: np.ndarray, drift: float) -> list[tuple[int, int, float]]:
     """Maximal segments of one text's words, over a sequence in which runs without gains are one entry each."""
-    if not len(m.words) or not len(h):
-        return []
-    at = np.minimum(np.searchsorted(m.words, h), len(m.words) - 1)
-    s = np.where(m.words[at] == h, m.scores[at], 0.0) - m.drift
+    s = scores - drift
     gains = np.flatnonzero(s > 0)
     if not len(gains):
         return []
@@ -120,21 +143,18 @@ def _evidence(m: ToxicityModel, text_at: int, passages: bool):
         for batch in batches:
             x, spans = np.zeros(batch.num_rows), []
             for first, offsets, data in text_slices(batch.column(text_at)):
-                h, row, start, end = words_of(offsets, data)
-                at = np.searchsorted(row, np.arange(len(offsets)))
-                gain = np.zeros(len(h), bool)
-                if len(m.words):
-                    k = np.minimum(np.searchsorted(m.words, h), len(m.words) - 1)
-                    gain = (m.words[k] == h) & (m.scores[k] > m.drift)
+                w = Words(offsets, data)
+                score = w.scores(m)
+                at = np.searchsorted(w.row, np.arange(len(offsets)))
                 some = np.zeros(len(offsets) - 1, bool)
-                some[row[gain]] = True
+                some[w.row[score > m.drift]] = True
                 n = np.diff(at)
                 x[first : first + len(n)] = -np.log(np.maximum(n, 1))
                 here: list = [[]] * len(n)
                 for r in np.flatnonzero(some):
-                    value, kept = evidence(_segments_of(h[at[r] : at[r + 1]], m), int(n[r]), m)
+                    value, kept = evidence(_segments_of(score[at[r] : at[r + 1]], m.drift), int(n[r]), m)
                     x[first + r] = value
-                    here[r] = [{"start": int(start[at[r] + a] - offsets[r]), "end": int(end[at[r] + b - 1] - offsets[r]), "score": s, "expected": e} for a, b, s, e in kept]
+                    here[r] = [{"start": int(w.start[at[r] + a] - offsets[r]), "end": int(w.end[at[r] + b - 1] - offsets[r]), "score": s, "expected": e} for a, b, s, e in kept]
                 spans += here
             arrays = [*batch.columns, pa.array(x)]
             names = [*batch.schema.names, "_evidence"]
@@ -153,17 +173,21 @@ def _with_evidence(docs: DataFrame, text: str, m: ToxicityModel, passages: bool)
 
 
 def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(word, toxic, clean) document counts of slices of (text, label)."""
+    """(feature, toxic, clean) document counts of slices of (text, label)."""
     for batch in batches:
         label = np.array(batch.column(1).to_pylist(), np.int64)
         for first, offsets, data in text_slices(batch.column(0)):
-            h, row, _, _ = words_of(offsets, data)
-            h, row = distinct_by_row(h, row)
-            toxic = label[first + row] == 1
-            words, which = np.unique(h, return_inverse=True)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(words.view(np.int64)), pa.array(np.bincount(which, toxic, len(words)).astype(np.int64)), pa.array(np.bincount(which, ~toxic, len(words)).astype(np.int64))], ["word", "toxic", "clean"]
-            )
+            w = Words(offsets, data)
+            which, row = distinct_by_row(w.which.astype(U), w.row)
+            which = which.astype(np.int64)
+            for h, has in w.features():
+                f, r = h[which], row
+                f, r = distinct_by_row(f[has[which]], r[has[which]])
+                found, at = np.unique(f, return_inverse=True)
+                toxic = label[first + r] == 1
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(found.view(np.int64)), *(pa.array(np.bincount(at, x, len(found)).astype(np.int64)) for x in (toxic, ~toxic))], ["word", "toxic", "clean"]
+                )
 
 
 def _solve_scale(scores: np.ndarray, shares: np.ndarray) -> float:
@@ -197,8 +221,8 @@ def _fit_logistic(x: np.ndarray, toxic: np.ndarray, clean: np.ndarray) -> tuple[
 
 
 def fit_toxicity(
-    docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", usable: Column | None = None, max_train: int = 200_000,
-    max_terms: int = 200_000, prior_weight: float = 0.01, caution: float = 1.5, drift: float = 0.25, expected: float = 0.05,
+    docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", usable: Column | None = None, max_train: int = 50_000,
+    max_terms: int = 200_000, prior_weight: float = 0.1, caution: float = 3.0, drift: float = 0.02, expected: float = 0.05,
 ) -> ToxicityModel:
     """Fits on the labels that ``usable`` (a condition on their key) admits."""
     known = labels.where(F.col(key).isNotNull() & F.col(label).isNotNull())
@@ -210,6 +234,7 @@ def fit_toxicity(
     counts = train.mapInArrow(_frequencies, "word bigint, toxic bigint, clean bigint").groupBy("word").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     sums = F.struct(F.sum("toxic").alias("t"), F.sum("clean").alias("c"))
     share = known.agg(F.avg("_label")).first()[0]
+    counts = save_table(counts, "word_counts")
     all_ = counts.agg(sums.alias("s")).first().s
     m = ToxicityModel(drift=drift, expected=expected)
     if not all_.t or not all_.c:
@@ -223,6 +248,7 @@ def fit_toxicity(
     spread = F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
     score = F.signum(delta) * F.greatest(F.abs(delta) - caution * spread, F.lit(0.0))
     terms = counts.withColumn("score", score).where("score <> 0").orderBy(F.desc(F.abs("score")), "word").limit(max_terms).select("word", "score", "clean").toPandas()
+    drop_table(counts)
     terms = terms.assign(word=terms.word.to_numpy().view(np.uint64)).sort_values("word")
     m.words, m.scores = terms.word.to_numpy(), terms.score.to_numpy()
     if not (m.scores > drift).any():
