@@ -79,8 +79,7 @@ class PretokenEncoder:
             at = np.searchsorted(self.keys, keys)
         return self.slot[at][which]
 
-    def encode(self, column: pa.Array, only_counts: bool = False) -> Iterator[tuple[int, np.ndarray, np.ndarray | None]]:
-        """(first row, ids in each text, all ids end to end) for consecutive slices of a text column."""
+    def _slices(self, column: pa.Array) -> Iterator[tuple]:
         for row, offsets, data in text_slices(column):
             text = data.tobytes().decode("utf-8", "surrogatepass")
             cp = code_points(text)
@@ -89,12 +88,25 @@ class PretokenEncoder:
             first[before] = True
             start = pretoken_starts(cp, first[:-1])
             slot = self.slots_of(cp, text, start) if len(start) else np.zeros(0, np.int64)
+            yield row, text, before, start, slot, np.searchsorted(start, before)  # last: pre-tokens before each text
+
+    def encode(self, column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(first row, ids in each text, all ids end to end) for consecutive slices of a text column."""
+        for row, _, _, _, slot, edge in self._slices(column):
             size = self.at[slot + 1] - self.at[slot]
             total = np.concatenate([[0], np.cumsum(size)])
-            edge = np.searchsorted(start, before)  # pre-tokens before each text
-            counts = np.diff(total[edge])
-            if only_counts:
-                yield row, counts, None
-                continue
             gather = np.arange(total[-1]) + np.repeat(self.at[slot] - total[:-1], size)
-            yield row, counts, self.ids[gather]
+            yield row, np.diff(total[edge]), self.ids[gather]
+
+    def pretokens(self, column: pa.Array) -> Iterator[tuple[int, str, np.ndarray, np.ndarray, np.ndarray]]:
+        """(row, text, code points of its pre-tokens, ids of its pre-tokens) for each text of a column."""
+        for row, text, before, start, slot, edge in self._slices(column):
+            size = (self.at[slot + 1] - self.at[slot]).astype(np.int32)
+            length = np.diff(np.append(start, len(text))).astype(np.int32)
+            for i in range(len(before) - 1):
+                a, b = edge[i], edge[i + 1]
+                yield row + i, text[before[i] : before[i + 1]], length[a:b], size[a:b]
+
+    def count(self, words: list[str]) -> list[int]:
+        """Ids of each pre-token of a short list, as the library has them."""
+        return [len(e.ids) for e in self.library.encode_batch(words, add_special_tokens=False)]

@@ -70,6 +70,33 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document before and after three edits: a name struck out at a third, a clause put in at the middle,
+    a sentence end changed at two thirds."""
+    from .token_counts import count_edits
+
+    ship_package(spark)
+    edit = lambda at, remove, insert: F.struct(at.cast("int").alias("position"), F.lit(remove).alias("remove"), F.lit(insert).alias("insert"))
+    n = F.coalesce(F.length("text"), F.lit(0))
+    edits = F.array(edit(n / 3, 12, ""), edit(n / 2, 0, ", as it's been said since 1999,"), edit(n * 2 / 3, 1, ".\n\n"))
+    return count_edits(table(spark, sf_dir, "documents"), edits)
+
+
+MIX_WEIGHTS = {("domain0",): 4.0, ("domain1",): 3.0, ("domain2",): 2.0, **{(f"domain{i}", "en"): 3.0 for i in range(4)}}
+
+
+def mix_levels() -> list:
+    """Domain (sources are dealt to four), language, source."""
+    return [F.concat(F.lit("domain"), F.substring("source", 4, 9).cast("int") % 4), F.col("lang"), F.col("source")]
+
+
+def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix_sources
+
+    out = mix_sources(table(spark, sf_dir, "documents"), mix_levels(), weights=MIX_WEIGHTS)
+    return out.select("doc_id", "mix_leaf", "mix_tokens", "mix_copies")
+
+
 QUERIES = {
     "op1_url_filter": op1_url_filter,
     "op5_topk": op5_topk,
@@ -78,5 +105,7 @@ QUERIES = {
     "op4_token_files": op4_token_files,
     "op6_near_duplicates": op6_near_duplicates,
     "op7_warc": op7_warc,
+    "op8_token_counts": op8_token_counts,
+    "op9_mixing": op9_mixing,
     "op10_line_dedup": op10_line_dedup,
 }
