@@ -269,11 +269,11 @@ def fit_toxicity(
     return m
 
 
-def score_toxicity(docs: DataFrame, m: ToxicityModel, *, text: str = "text", passages: bool = True) -> DataFrame:
-    """docs with ``score`` (0 to 1) and ``passages``: start, end (bytes of the text), score, expected."""
+def score_toxicity(docs: DataFrame, m: ToxicityModel, *, text: str = "text", passages: bool = True, name: str = "score") -> DataFrame:
+    """docs with ``name`` (0 to 1) and ``passages``: start, end (bytes of the text), score, expected."""
     kept = _with_evidence(docs, text, m, passages)
     z = F.lit(m.intercept) + F.lit(m.slope) * F.least(F.greatest("_evidence", F.lit(LOW)), F.lit(HIGH))
-    out = kept.withColumn("score", 1 / (1 + F.exp(-z))).drop("_evidence")
+    out = kept.withColumn(name, 1 / (1 + F.exp(-z))).drop("_evidence")
     return out.withColumnRenamed("_passages", "passages") if passages else out
 
 
