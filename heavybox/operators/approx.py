@@ -89,9 +89,10 @@ def best_cell(candidates: DataFrame, by: By = ()) -> DataFrame:
 
 def grid_finalists(points: DataFrame, a: int, b: int, s: int, *, grids: Sequence[int] = ALL, seed: int = 1, rule: str = "ge", threshold: str = "per_grid", sampler: str = "prefix", quality: str = "exact", by: By = ()) -> DataFrame:
     """A row for each grid: its best box, quality, whether all its dense cells were complete, and their number."""
-    dense = dense_cells(cells_from_tiles(tiles(points, a, b, by), grids, by), rule, threshold, by)
+    # cells and candidates are small beside the points and are read several times below: kept, on disk if need be
+    dense = dense_cells(cells_from_tiles(tiles(points, a, b, by), grids, by), rule, threshold, by).persist()
     samples = cell_samples(points, dense, a, b, s, seed, grids, by, sampler)
-    candidates = solve_cells(samples, a, b, by)
+    candidates = solve_cells(samples, a, b, by).persist()
     scored = cell_quality(points, candidates, a, b, by) if quality == "exact" else quality_estimate(candidates, dense, samples, by)
     return best_cell(scored, by)
 
@@ -114,7 +115,7 @@ def shifted_grid_sample(points: DataFrame, a: int, b: int, s: int, *, by: By = (
     With s from sample_size(n, eps) the box covers at least (1 - eps) of the optimum with a chance of 1 - 1/n;
     is_exact says that every dense cell was complete, and the box an optimum.
     """
-    weighed = finalists_covered(points, grid_finalists(points, a, b, s, by=by, **options), a, b, by)
+    weighed = finalists_covered(points, grid_finalists(points, a, b, s, by=by, **options).persist(), a, b, by)
     best = F.max(F.struct("weight", (-F.col("x0")).alias("x"), (-F.col("y0")).alias("y"))).alias("best")
     top = weighed.groupBy(*by).agg(best, F.bool_and("full").alias("is_exact")).where("best is not null")
     x0, y0 = -F.col("best.x"), -F.col("best.y")

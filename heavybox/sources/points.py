@@ -135,7 +135,7 @@ def shifted(points: DataFrame, dx: int, dy: int) -> DataFrame:
 
 
 def swapped(points: DataFrame) -> DataFrame:
-    moved = points.withColumnsRenamed({"x": "y", "y": "x"})
+    moved = points.withColumns({"x": F.col("y"), "y": F.col("x")})
     return moved.withColumn("pid", F.concat_ws("|", "x", "y"))
 
 
