@@ -224,7 +224,7 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text",
     for t in (signed, members, sets, seen, links, more, first):
         drop_table(t)
 
-    head = F.coalesce("first", "doc_id")
+    head = F.when(F.col("doc_id").isNotNull(), F.coalesce("first", "doc_id"))
     out = marked.withColumn("head", head).join(final, F.col("head") == final.node, "left")
     component = F.coalesce("component", "head")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
