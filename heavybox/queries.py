@@ -114,10 +114,10 @@ add("dual_depth_events", on("events_tv", lambda p: spatial.stab_depth(spatial.vi
     f"select q.x * 2 as ox2, q.y * 2 as oy2, cast(sum(p.w) as bigint) as depth from ({P}) q join ({P}) p on 2 * abs(p.x - q.x) <= {A} and 2 * abs(p.y - q.y) <= {B} group by q.x, q.y")
 add("dual_equals_primal", on("part_ps", lambda p: spatial.solve_dual(p, 500, 10)), f"select weight as depth, true as same from ({O.best(O.points('part_ps'), 500, 10)})")
 add("sweep_status_part", on("part_ps", lambda p: spatial.sweep_status(p, 500, 10, 25)),
-    f"""with e as (select x as at, sum(w) as d from ({O.points('part_ps')}) where 25 between y and y + 10 group by x union all
+    f"""with e as (select x as pos, sum(w) as d from ({O.points('part_ps')}) where 25 between y and y + 10 group by x union all
         select x + 500, -sum(w) from ({O.points('part_ps')}) where 25 between y and y + 10 group by x),
-        s as (select at, sum(d) as d from e group by at)
-        select at as start, lead(at) over (order by at) as finish, cast(sum(d) over (order by at) as bigint) as depth from s qualify finish is not null""")
+        s as (select pos, sum(d) as d from e group by pos)
+        select pos as start, lead(pos) over (order by pos) as finish, cast(sum(d) over (order by pos) as bigint) as depth from s qualify finish is not null""")
 
 # Sampling
 
