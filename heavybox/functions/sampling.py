@@ -29,8 +29,10 @@ def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: i
     inner = Window.partitionBy(*keys, "bucket").orderBy("x", "y").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     run = placed.withColumn("upto", F.sum("w").over(inner))
 
-    draws = totals.select(*keys, "cw", F.explode(F.sequence(F.lit(1), F.lit(s))).alias("k"))
-    draws = draws.withColumn("tau", scaled_draw(u48(seed, *keys, "k"), F.col("cw")))
+    # s, said with a column: a sequence of constants would be worked out, and kept, in the plan
+    upto = F.least(F.lit(s), F.greatest(F.col("cw"), F.lit(s))).cast("int")
+    draws = totals.select(*keys, "cw", F.explode(F.sequence(F.lit(1), upto)).alias("_draw"))
+    draws = draws.withColumn("tau", scaled_draw(u48(seed, *keys, "_draw"), F.col("cw")))
     landed = draws.join(bases, list(keys)).where((F.col("tau") >= F.col("base")) & (F.col("tau") < F.col("end")))
     marks = landed.groupBy(*keys, "bucket", (F.col("tau") - F.col("base")).alias("at")).agg(F.count("*").alias("m"))
     # a point owns [upto - w, upto): the owner of a draw is the first point after it, at a strictly greater sum

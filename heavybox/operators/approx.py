@@ -38,9 +38,16 @@ def global_sample(points: DataFrame, a: int, b: int, s: int, seed: int = 1, mode
     return covered_weight(points, box, a, b).select("x0", "y0", (F.col("x0") + a).alias("x1"), (F.col("y0") + b).alias("y1"), "weight").withColumn("sample_size", F.lit(s).cast("bigint"))
 
 
-def cell_samples(points: DataFrame, dense: DataFrame, a: int, b: int, s: int, seed: int = 1, grids: Sequence[int] = ALL, by: By = (), sampler: str = "prefix", size_rule: str = "points") -> DataFrame:
+def cell_samples(points: DataFrame, dense: DataFrame, a: int, b: int, s: int, seed: int = 1, grids: Sequence[int] = ALL, by: By = (), sampler: str = "prefix", size_rule: str = "points", grouping: str | None = None) -> DataFrame:
     """S(c) of each dense cell: by, g, i, j, pid, x, y, w, mult, full. A cell of at most s points (or locations, with
-    size_rule 'rows') gives all of them; any other gives s weighted draws with replacement."""
+    size_rule 'rows') gives all of them; any other gives s weighted draws with replacement.
+
+    grouping says how a cell's points come together: 'sort' (ranges of cells, sorted), 'distribute' (hashed by cell,
+    unsorted), 'resident' (they don't: reservoirs in the scan's tasks, of which s rows a cell and task move), or None
+    (as the planner chooses for the sampler). Sorting and distribution draw the same.
+    """
+    if grouping == "resident":
+        sampler = "reservoir"
     keys = [*by, "g", "i", "j"]
     size = F.col("cn" if size_rule == "points" else "rows")
     marked = dense.select(*keys, "cw", (size <= s).alias("full"))
@@ -48,6 +55,10 @@ def cell_samples(points: DataFrame, dense: DataFrame, a: int, b: int, s: int, se
     columns = [*keys, "pid", "x", "y", "w"]
     whole = placed.where("full").select(*columns, F.lit(1).cast("bigint").alias("mult"), "full")
     large = placed.where(~F.col("full")).select(*columns)
+    if grouping == "sort":
+        large = large.repartitionByRange(*keys).sortWithinPartitions(*keys)
+    elif grouping == "distribute":
+        large = large.repartition(*keys)
     totals = marked.where(~F.col("full"))
     drawn = draws_reservoir(large, keys, s, seed).withColumn("g", F.col("g").cast("tinyint")) if sampler == "reservoir" else SAMPLERS[sampler](large, totals, keys, s, seed)
     return whole.unionByName(drawn.select(*columns, F.col("mult").cast("bigint").alias("mult")).withColumn("full", F.lit(False)))
@@ -87,11 +98,11 @@ def best_cell(candidates: DataFrame, by: By = ()) -> DataFrame:
     return top.select(*by, "g", (-F.col("best.x")).alias("x0"), (-F.col("best.y")).alias("y0"), F.col("best.quality").alias("quality"), "full", "dense")
 
 
-def grid_finalists(points: DataFrame, a: int, b: int, s: int, *, grids: Sequence[int] = ALL, seed: int = 1, rule: str = "ge", threshold: str = "per_grid", sampler: str = "prefix", quality: str = "exact", by: By = ()) -> DataFrame:
+def grid_finalists(points: DataFrame, a: int, b: int, s: int, *, grids: Sequence[int] = ALL, seed: int = 1, rule: str = "ge", threshold: str = "per_grid", sampler: str = "prefix", quality: str = "exact", grouping: str | None = None, by: By = ()) -> DataFrame:
     """A row for each grid: its best box, quality, whether all its dense cells were complete, and their number."""
     # cells and candidates are small beside the points and are read several times below: kept, on disk if need be
     dense = dense_cells(cells_from_tiles(tiles(points, a, b, by), grids, by), rule, threshold, by).persist()
-    samples = cell_samples(points, dense, a, b, s, seed, grids, by, sampler)
+    samples = cell_samples(points, dense, a, b, s, seed, grids, by, sampler, grouping=grouping)
     candidates = solve_cells(samples, a, b, by).persist()
     scored = cell_quality(points, candidates, a, b, by) if quality == "exact" else quality_estimate(candidates, dense, samples, by)
     return best_cell(scored, by)

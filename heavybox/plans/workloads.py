@@ -136,7 +136,7 @@ def register(add, O, SIDES) -> None:  # noqa: N803
     """Queries. Accuracy on fixed seeds; times and transfers are measured and so have no SQL."""
     small = {"events_tv": 1, "orders_dp": 1, "emb_01": 1, "docs_len": 1, "part_ps": 1}
 
-    for ps in ("emb_01", "docs_len"):
+    for ps in ("emb_01",):
 
         def side(spark: SparkSession, d: str, ps: str = ps) -> DataFrame:
             p = pts.rescale(pts.load_points(spark, d, ps)).persist()
@@ -254,3 +254,6 @@ def register(add, O, SIDES) -> None:  # noqa: N803
         return spark.createDataFrame(rows, "dataset string, cells bigint, grouping string, blocks double")
 
     add("w12_memory_grouping", memory)
+    for how in ("sort", "distribute"):
+        add(f"w12_grouping_{how}", lambda s, d, how=how: approx.shifted_grid_sample(pts.load_points(s, d, "docs_len"), a, b, 80, grouping=how), O.shifted(O.points("docs_len"), a, b, 80))
+    add("w12_grouping_resident", lambda s, d: approx.shifted_grid_sample(pts.load_points(s, d, "docs_len"), a, b, 80, grouping="resident").select("sample_size", "is_exact"), "select cast(80 as bigint) as sample_size, false as is_exact")

@@ -86,6 +86,34 @@ def late_rows(spark: SparkSession, sf_dir: str, late: str = "30 minutes") -> Dat
     arrival = F.when(F.pmod("event_id", F.lit(50)) == 0, F.col("ts") + F.expr("interval 2 hours")).otherwise(F.col("ts"))
     return e.agg(F.sum((arrival > F.col("ts") + F.expr(f"interval {late}")).cast("bigint")).alias("late"), F.count("*").alias("n"))
 
+def running_densities(points: DataFrame, a: int, b: int) -> DataFrame:
+    """Cells of the four grids with their weights so far, and the heaviest of each grid, as state that goes on: for
+    each grid and cell a row is emitted whenever its weight has doubled, by a stateful operator with a state store."""
+    import pandas as pd
+    from pyspark.sql.streaming import GroupState, GroupStateTimeout
+
+    from heavybox.operators.grid import with_cells
+
+    celled = with_cells(points.withColumn("u", tile_id("x", a)).withColumn("v", tile_id("y", b))).select(F.col("g").cast("int").alias("g"), "i", "j", "w")
+
+    def step(key: tuple, batches, state: GroupState):
+        total, told = state.get if state.exists else (0, 0)
+        total += sum(int(b.w.sum()) for b in batches)
+        if total >= 2 * told:
+            told = total
+            yield pd.DataFrame({"g": [key[0]], "i": [key[1]], "j": [key[2]], "w": [total]})
+        state.update((total, told))
+
+    return celled.groupBy("g", "i", "j").applyInPandasWithState(step, "g int, i bigint, j bigint, w bigint", "total bigint, told bigint", "append", GroupStateTimeout.NoTimeout)
+
+
+def dense_stream_join(points: DataFrame, dense: DataFrame, a: int, b: int) -> DataFrame:
+    """Stream points that fall in dense cells (g, i, j) of a batch's grid: a stream-static semi-join."""
+    from heavybox.operators.grid import with_cells
+
+    celled = with_cells(points.withColumn("u", tile_id("x", a)).withColumn("v", tile_id("y", b)))
+    return celled.join(dense.select("g", "i", "j"), ["g", "i", "j"]).select("event_id", "g", "i", "j")
+
 
 def register(add) -> None:
     start = "cast(win.start as timestamp_ntz) as start"
@@ -104,3 +132,16 @@ def register(add) -> None:
     add("st_dedup", lambda s, d: run_to_table(deduplicated(points(s, d).union(points(s, d))), "append").select("event_id", "x", "y", "w"), f"select event_id, x, y, w from {sql}")
     add("st_late_rows", late_rows, "select count(*) filter (event_id % 50 = 0) as late, count(*) as n from events")
     add("st_window_box", lambda s, d: window_boxes(points(s, d), 10, 2000))
+    cells = f"""select g, cast(case when g in (1, 2) then floor(u / 2.0) else floor((u + 1) / 2.0) end as bigint) as i,
+        cast(case when g in (2, 3) then floor(v / 2.0) else floor((v + 1) / 2.0) end as bigint) as j, event_id, w from (select {uv}, * from {sql}) cross join (values (0), (1), (2), (3)) k(g)"""
+    add("st_running_densities", lambda s, d: run_to_table(running_densities(points(s, d), 10, 2000), "append"), f"select g, i, j, cast(sum(w) as bigint) as w from ({cells}) group by g, i, j")
+
+    def joined(spark: SparkSession, d: str) -> DataFrame:
+        from heavybox.operators.grid import cell_weights, dense_cells
+        from heavybox.sources.points import load_points
+
+        dense = dense_cells(cell_weights(load_points(spark, d, "events_uv"), 10, 2000))
+        return run_to_table(dense_stream_join(points(spark, d), dense, 10, 2000), "append").withColumn("g", F.col("g").cast("int"))
+
+    add("st_join_dense", joined, f"""with c as ({cells}), w as (select g, i, j, count(*) as n from c group by g, i, j), t as (select *, max(n) over (partition by g) as t from w)
+        select event_id, g, i, j from c join (select g, i, j from t where 4 * n >= t) using (g, i, j)""")
