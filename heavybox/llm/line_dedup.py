@@ -215,9 +215,10 @@ def dedup_lines(
     # null ids are one document below all others
     found = save_table(suspects.select("doc_id", F.unhex(F.md5("key")).alias("digest"), "key").distinct(), "suspects")
     largest = found.groupBy("key").agg(F.max("doc_id").alias("last"), F.count("*").alias("n")).where(F.col("n") >= min_documents)
+    largest = save_table(largest, "repeated")  # a join of two tables is one that Spark can split at a hot key
     gone = found.join(largest, "key").where(F.col("last").isNotNull() & (F.col("doc_id").isNull() | (F.col("doc_id") < F.col("last"))))
     lists = save_table(gone.groupBy("doc_id").agg(F.collect_set("digest").alias("gone")), "dropped")
-    drop_table(found)
-    drop_table(twice)
+    for t in (found, twice, largest):
+        drop_table(t)
     joined = narrow.join(lists.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
     return joined.select("doc_id", "text", "gone").mapInArrow(_without(min_chars), "doc_id bigint, n_lines bigint, n_dropped bigint, kept string")
