@@ -84,7 +84,7 @@ def samples(p: str, a: int, b: int, s: int, seed: int = 1, grids=(0, 1, 2, 3), r
         m as (select gp.*, dn.cw, dn.cn <= {s} as cf from gp join dn using (g, i, j)),
         r as (select *, sum(w) over (partition by g, i, j order by {u48('x', 'y')} % {buckets}, x, y rows between unbounded preceding and current row) as upto from m where not cf),
         dr as (select g, i, j, cast((cast({u48(str(seed), 'g', 'i', 'j', 'k')} as hugeint) * cw) // 281474976710656 as bigint) as tau
-               from (select g, i, j, cw, unnest(range(1, {s} + 1)) as k from dn where cn > {s}))
+               from (select g, i, j, cw, unnest(range(1, case when cn > {s} then {s} else 0 end + 1)) as k from dn where cn > {s}))
         select g, i, j, x, y, w, cast(1 as bigint) as mult, cf from m where cf
         union all
         select r.g, r.i, r.j, x, y, w, count(*) as mult, false as cf from r join dr on r.g = dr.g and r.i = dr.i and r.j = dr.j and tau >= upto - w and tau < upto group by all

@@ -193,12 +193,12 @@ def register(add, O, SIDES) -> None:  # noqa: N803
         """The whole method against each of its grids alone; complete cells, so only the grids matter."""
         p = pts.load_points(spark, d, "events_tv").persist()
         ea, eb = SIDES["events_tv"][0]
-        one = approx.grid_finalists(p, ea, eb, 10**9)
+        one = approx.grid_finalists(p, ea, eb, 10**4)
         return approx.finalists_covered(p, one, ea, eb).select("g", "quality", "weight")
 
     ea, eb = SIDES["events_tv"][0]
     ev = O.points("events_tv")
-    add("w14_ablation_grids", ablation, f"with f as ({O.finalists(ev, ea, eb, 10**9)}) select g, quality, weight from f join ({O.covered(ev, 'select x0, y0 from f', ea, eb)}) using (x0, y0)")
+    add("w14_ablation_grids", ablation, f"with f as ({O.finalists(ev, ea, eb, 10**4)}) select g, quality, weight from f join ({O.covered(ev, 'select x0, y0 from f', ea, eb)}) using (x0, y0)")
     for how in ("per_grid", "global"):
         add(f"w14_threshold_{how}", lambda s, d, how=how: approx.shifted_grid_sample(pts.load_points(s, d, "events_tv"), ea, eb, 10**9, threshold=how).select("x0", "y0", "weight"), f"select x0, y0, weight from ({O.best(ev, ea, eb)})")
 

@@ -90,7 +90,7 @@ def running_densities(points: DataFrame, a: int, b: int) -> DataFrame:
     """Cells of the four grids with their weights so far, and the heaviest of each grid, as state that goes on: for
     each grid and cell a row is emitted whenever its weight has doubled, by a stateful operator with a state store."""
     import pandas as pd
-    from pyspark.sql.streaming import GroupState, GroupStateTimeout
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     from heavybox.operators.grid import with_cells
 
@@ -131,7 +131,10 @@ def register(add) -> None:
             select min(ts) as start, x, cast(sum(w) as bigint) as w, count(*) as n from g group by x, k""")
     add("st_dedup", lambda s, d: run_to_table(deduplicated(points(s, d).union(points(s, d))), "append").select("event_id", "x", "y", "w"), f"select event_id, x, y, w from {sql}")
     add("st_late_rows", late_rows, "select count(*) filter (event_id % 50 = 0) as late, count(*) as n from events")
-    add("st_window_box", lambda s, d: window_boxes(points(s, d), 10, 2000))
+    from heavybox import oracles as O  # noqa: N812
+
+    week = f"select cast(time_bucket(interval 7 days, ts, timestamp '1970-01-01') as varchar) as start, x, y, cast(sum(w) as bigint) as w, count(*) as n from {sql} group by 1, 2, 3"
+    add("st_window_box", lambda s, d: window_boxes(points(s, d), 10, 2000), f"select start, x0, y0, weight from ({O.best(week, 10, 2000, ('start',))})")
     cells = f"""select g, cast(case when g in (1, 2) then floor(u / 2.0) else floor((u + 1) / 2.0) end as bigint) as i,
         cast(case when g in (2, 3) then floor(v / 2.0) else floor((v + 1) / 2.0) end as bigint) as j, event_id, w from (select {uv}, * from {sql}) cross join (values (0), (1), (2), (3)) k(g)"""
     add("st_running_densities", lambda s, d: run_to_table(running_densities(points(s, d), 10, 2000), "append"), f"select g, i, j, cast(sum(w) as bigint) as w from ({cells}) group by g, i, j")
