@@ -210,18 +210,22 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text",
     placed = members.join(first, members.id == first.node, "left").select("band", "key", "id", "n", F.coalesce("component", "id").alias("component"))
     mixed = placed.groupBy("band", "key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("band", "key")
     open_ = placed.where("n > 2").join(mixed, ["band", "key"])
-    filled = open_.join(sets.withColumn("bytes", F.size("shingles") * 8 + 600), "id").join(seen.select("id", "bands", "minima"), "id")
-    heavy = filled.groupBy("band", "key").agg(F.sum("bytes").alias("all"))
-    blocks = F.greatest(F.ceil(F.col("n") / BLOCK_ROWS), F.ceil(F.col("all") / BLOCK_BYTES)).cast("bigint")
+    # sizes first, as a table: the joins with it and with the sets are then ones that Spark can split at a hot bucket
+    sizes = sets.select("id", (F.size("shingles") * 8 + 600).alias("bytes"))
+    blocks = F.greatest(F.ceil(F.first("n") / BLOCK_ROWS), F.ceil(F.sum("bytes") / BLOCK_BYTES)).cast("bigint")
+    heavy = save_table(open_.join(sizes, "id").groupBy("band", "key").agg(blocks.alias("blocks")), "blocks")
     own = F.pmod(F.xxhash64("id"), F.col("blocks"))
-    spread = (
-        filled.join(heavy, ["band", "key"]).withColumn("blocks", blocks).withColumn("own", own)
+    placed_in = (
+        open_.join(heavy, ["band", "key"]).withColumn("own", own)
         .withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
-        .select("band", "key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"), "id", "component", "bands", "minima", "shingles")
+        .select("band", "key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"), "id", "component")
     )
+    held = seen.select("id", "bands", "minima").join(sets, "id")
+    # dealt by pairs of blocks, not by buckets
+    spread = placed_in.join(held, "id").select(*placed_in.columns, "bands", "minima", "shingles").repartition("band", "key", "i", "j")
     more = save_table(spread.groupBy("band", "key", "i", "j").applyInArrow(_compare_blocks(num, den, least), "a bigint, b bigint"), "links")
     final = save_table(connected_components(links.union(more)), "components")
-    for t in (signed, members, sets, seen, links, more, first):
+    for t in (signed, members, sets, seen, links, more, first, heavy):
         drop_table(t)
 
     head = F.when(F.col("doc_id").isNotNull(), F.coalesce("first", "doc_id"))
