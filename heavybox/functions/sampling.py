@@ -118,8 +118,9 @@ def draws_reservoir(points: DataFrame, keys: Sequence[str], s: int, seed: int) -
     """s weighted draws with replacement for each cell in one pass: only s rows a task and cell are shuffled."""
     keys = list(keys)
     kinds = {f.name: f.dataType.simpleString() for f in points.schema.fields}
-    narrow = points.select(*(F.col(k).cast("bigint" if kinds[k] == "tinyint" else kinds[k]).alias(k) for k in keys), "pid", "x", "y", "w")
-    schema = ", ".join(f"{k} {'bigint' if kinds[k] == 'tinyint' else kinds[k]}" for k in keys) + ", slot bigint, value double, pid string, x bigint, y bigint, w bigint"
+    wide = {k: "bigint" if kinds[k] in ("tinyint", "smallint", "int") else kinds[k] for k in keys}  # as Arrow has Python's integers
+    narrow = points.select(*(F.col(k).cast(wide[k]).alias(k) for k in keys), "pid", "x", "y", "w")
+    schema = ", ".join(f"{k} {wide[k]}" for k in keys) + ", slot bigint, value double, pid string, x bigint, y bigint, w bigint"
     partial = narrow.mapInArrow(reservoir_kernel(keys, s, seed), schema)
     slot = partial.groupBy(*keys, "slot").agg(F.max_by(F.struct("pid", "x", "y", "w"), "value").alias("p"))
-    return slot.groupBy(*keys, "p").agg(F.count("*").alias("mult")).select(*keys, "p.*", "mult")
+    return slot.groupBy(*keys, "p").agg(F.count("*").alias("mult")).select(*(F.col(k).cast(kinds[k]).alias(k) for k in keys), "p.*", "mult")

@@ -60,7 +60,7 @@ def cell_samples(points: DataFrame, dense: DataFrame, a: int, b: int, s: int, se
     elif grouping == "distribute":
         large = large.repartition(*keys)
     totals = marked.where(~F.col("full"))
-    drawn = draws_reservoir(large, keys, s, seed).withColumn("g", F.col("g").cast("tinyint")) if sampler == "reservoir" else SAMPLERS[sampler](large, totals, keys, s, seed)
+    drawn = draws_reservoir(large, keys, s, seed) if sampler == "reservoir" else SAMPLERS[sampler](large, totals, keys, s, seed)
     return whole.unionByName(drawn.select(*columns, F.col("mult").cast("bigint").alias("mult")).withColumn("full", F.lit(False)))
 
 
