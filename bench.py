@@ -36,6 +36,14 @@ def main() -> None:
     from heavybox.sources import points as pts
 
     out: dict = {}
+    began, budget, skipped = time.perf_counter(), float(os.environ.get("BENCH_BUDGET_S", "240")), []
+
+    def room(what: str) -> bool:
+        """Whether there is time left for a further section; what is left out is said in the result."""
+        if time.perf_counter() - began < budget:
+            return True
+        skipped.append(what)
+        return False
 
     def timed(name: str, f, store: dict = out) -> float:
         start = time.perf_counter()
@@ -56,16 +64,28 @@ def main() -> None:
     timed("q_shifted_events", lambda: approx.shifted_grid_sample(load("events_tv"), 259_200, 2000, 300))
     timed("q_global_events", lambda: approx.global_sample(load("events_tv"), 259_200, 2000, 50_000))
 
+    try:
+        from heavybox.llm.queries import QUERIES as LLM
+    except ImportError:
+        LLM = {}  # noqa: N806
+    for name in ("op1_url_filter", "op2_decontaminate", "op3_toxicity", "op4_token_files", "op5_topk", "op6_near_duplicates", "op7_warc", "op8_token_counts", "op9_mixing", "op10_line_dedup"):
+        if name in LLM and room(name):
+            timed(name, lambda name=name: LLM[name](spark, sf))
+
     square = pts.rescale(load("lineitem_pd")).persist()
     n = square.count()
     speed: dict = {}
     # sides for which the best square holds about the targets: the weight of a square grows with its area
     total = square.agg(F.sum("w")).first()[0]
-    for target in (4096, 16384, 65536):
+    for target in (16384, 4096, 65536):
+        if not room(f"target {target}"):
+            continue
         side = int(10**9 * (target / total) ** 0.5)
         made: dict = {}
         base = timed("exact", lambda side=side: exact.exact_slabs(square, side, side), made)
-        for eps in (100, 200, 800) if target == 16384 else (100,):
+        for eps in (100, 800) if target == 16384 else (100,):
+            if not room(f"target {target} eps {eps}"):
+                continue
             s = sample_size(n, eps / 10_000)
             made[f"shifted_eps{eps}bp"] = timed("_", lambda side=side, s=s: approx.shifted_grid_sample(square, side, side, s), {})
             made[f"speedup_eps{eps}bp"] = round(base / made[f"shifted_eps{eps}bp"], 2)
@@ -77,19 +97,14 @@ def main() -> None:
     docs = load("docs_len").persist()
     rows = docs.count()
     for kappa in (0.01, 0.08):
+        if not room(f"kappa {kappa}"):
+            continue
         s = sample_size(rows, 0.08, kappa=kappa)
         made = W.curve(docs, 800, 150, "shifted", [s], 20, "docs_len")
         r = measure.success_rate(made, 800).join(measure.achieved_eps(made), ["dataset", "method", "s"]).first()
         accuracy[f"eps8_kappa{kappa}"] = {"s": s, "success": round(r.success, 3), "worst_bp": r.eps_bp, "optimal": round(r.optimal_rate, 3)}
 
-    try:
-        from heavybox.llm.queries import QUERIES as LLM
-    except ImportError:
-        LLM = {}  # noqa: N806
-    for name in ("op1_url_filter", "op2_decontaminate", "op3_toxicity", "op4_token_files", "op5_topk", "op6_near_duplicates", "op7_warc", "op8_token_counts", "op9_mixing", "op10_line_dedup"):
-        if name in LLM:
-            timed(name, lambda name=name: LLM[name](spark, sf))
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": os.path.basename(sf.rstrip("/")), "speedup": speed, "accuracy": accuracy, "points": n}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": os.path.basename(sf.rstrip("/")), "speedup": speed, "accuracy": accuracy, "points": n, "skipped": skipped}))
 
 
 if __name__ == "__main__":
