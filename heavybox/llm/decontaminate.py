@@ -7,9 +7,11 @@ smaller counts over the sum of larger ones.
 
 1. Where to look. An item of n shingles can miss at most floor((1 - similarity) * n) of them in a similar window,
    so some one of its ``floor((1 - similarity) * n) + 1`` anchors (its rarest shingles among items) lies in the
-   window. Documents' shingles meet anchors in one broadcast join within the scan's own tasks; a match sets
-   where a window of the item's size starts, give or take ``slack`` words.
-2. Every window gets a 64-bit SimHash. Fingerprints of items are entered under 8 blocks of 8 bits with all
+   window. Documents' shingles meet anchors in one broadcast join within the scan's own tasks. All windows of the
+   item's size that hold the match are looked at, wherever the anchor stands in the item. Their starts are cut into
+   blocks of n, so that the matches of one passage meet in the same few rows of at most 2n - 1 shingles; there, a
+   start is left out if its window has fewer places with shingles of the item than the similarity takes.
+2. Every window left gets a 64-bit SimHash. Fingerprints of items are entered under 8 blocks of 8 bits with all
    variants within 2 bits; two fingerprints within radius 23 agree within 2 bits in some block, so the equi-join
    on (size, block, value) finds all of them, and bit_count of the exclusive or removes the rest.
 3. The exact similarity of the window and the item decides.
@@ -71,30 +73,33 @@ def _variants(value: Column) -> Column:
 def _common(a: Column, b: Column) -> Column:
     """The sum of the smaller counts of two arrays' values."""
     count = lambda xs, v: F.size(F.filter(xs, lambda x: x == v))
-    return F.aggregate(F.array_intersect(a, b), F.lit(0), lambda s, v: s + F.least(count(a, v), count(b, v)))
+    shared = F.array_intersect(a, b)
+    once = lambda xs: F.size(F.array_distinct(xs)) == F.size(xs)
+    return F.when(once(a) | once(b), F.size(shared)).otherwise(F.aggregate(shared, F.lit(0), lambda s, v: s + F.least(count(a, v), count(b, v))))
 
 
 def contaminated(
     docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text", shingle: int = 5,
-    similarity: tuple[int, int] = (80, 100), slack: int = 2, anchor_rows: int = 1_000_000,
+    similarity: tuple[int, int] = (80, 100), anchor_rows: int = 1_000_000,
 ) -> DataFrame:
     """doc_id, item_id, start (word of the best window), similarity of every document and item in it."""
     num, den = similarity
     items = _with_shingles(benchmark.select(F.col(item_key).alias("item_id"), F.col(item_text).alias("_t")), "_t", shingle).drop("_t")
     items = save_table(items.where(F.col("item_id").isNotNull()).distinct(), "item_shingles").where(F.size("hashes") > 0)
     items = save_table(items.withColumn("n", F.size("hashes")).withColumn("fingerprint", simhash(F.col("hashes"))), "items")
-    places = items.select("item_id", "n", F.posexplode("hashes").alias("at", "h"))
+    places = items.select("item_id", "n", F.explode("hashes").alias("h"))
     common = places.groupBy("h").agg(F.countDistinct("item_id").alias("df"))
-    ranked = places.join(common, "h").groupBy("item_id", "n").agg(F.array_sort(F.collect_list(F.struct("df", F.xxhash64("h").alias("mixed"), "h", "at"))).alias("places"))
+    ranked = places.join(common, "h").groupBy("item_id", "n").agg(F.array_sort(F.collect_list(F.struct("df", F.xxhash64("h").alias("mixed"), "h"))).alias("places"))
     needed = F.floor((den - num) * F.col("n") / den).cast("int") + 1
-    anchors = save_table(ranked.select("item_id", "n", F.explode(F.slice("places", F.lit(1), needed)).alias("p")).select("item_id", "n", F.col("p.h").alias("h"), F.col("p.at").alias("at")), "anchors")
+    anchors = save_table(ranked.select("item_id", "n", F.explode(F.slice("places", F.lit(1), needed)).alias("p")).select("item_id", "n", F.col("p.h").alias("h")).distinct(), "anchors")
 
     found = None
     parts = max(1, -(-anchors.count() // anchor_rows))
     for part in range(parts):
-        some = anchors if parts == 1 else anchors.where(F.pmod(F.xxhash64("item_id", "h", "at"), F.lit(parts)) == part)
-        hits = _windows(docs.select(F.col(key).alias("doc_id"), F.col(text).alias("_t")), some, shingle, slack)
+        some = anchors if parts == 1 else anchors.where(F.pmod(F.xxhash64("item_id", "h"), F.lit(parts)) == part)
+        hits = _stretches(docs.select(F.col(key).alias("doc_id"), F.col(text).alias("_t")), some, shingle)
         found = hits if found is None else found.unionByName(hits)
+    found = _windows(save_table(found, "stretches"), items, num, den)
     windows = save_table(found.withColumn("fingerprint", simhash(F.col("hashes"))), "windows")
 
     entries = items.select("item_id", "n", "fingerprint", F.explode(_blocks(F.col("fingerprint"))).alias("b"))
@@ -109,15 +114,37 @@ def contaminated(
     return exact.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", (-F.col("best.s")).alias("start"), F.col("best.similarity").alias("similarity"))
 
 
-def _windows(docs: DataFrame, anchors: DataFrame, shingle: int, slack: int) -> DataFrame:
-    """doc_id, n, start, hashes: the distinct item-sized windows around matches of anchors."""
+def _stretches(docs: DataFrame, anchors: DataFrame, shingle: int) -> DataFrame:
+    """doc_id, item_id, n, first, run: stretches of documents, the windows of n shingles that start at ``first`` or
+    within n places of it, of all blocks of starts with a window that holds a match."""
     hashed = _with_shingles(docs, "_t", shingle).drop("_t")
     # the outer form: a filter on the size of the array would compute it once more, inside every lambda
     met = hashed.select("doc_id", "hashes", F.posexplode_outer("hashes").alias("pos", "h")).join(F.broadcast(anchors), "h")
     last = F.greatest(F.size("hashes") - F.col("n"), F.lit(0))
-    first = F.least(F.greatest(F.col("pos") - F.col("at") - slack, F.lit(0)), last)
-    end = F.least(F.greatest(F.col("pos") - F.col("at") + slack, F.lit(0)), last)
-    # each match keeps the stretch that its windows cover; equal stretches of one text meet in one row
-    stretch = met.select("doc_id", "n", first.alias("first"), (end - first).alias("more"), F.slice("hashes", first + 1, F.col("n") + end - first).alias("run")).distinct()
-    spread = stretch.select("doc_id", "n", "first", "run", F.explode(F.sequence(F.lit(0), F.col("more"))).alias("off"))
+    block = lambda start: F.floor(start / F.col("n")).cast("int")
+    lowest, highest = block(F.least(F.greatest(F.col("pos") - F.col("n") + 1, F.lit(0)), last)), block(F.least(F.col("pos"), last))
+    blocks = met.select("doc_id", "item_id", "n", "hashes", F.explode(F.sequence(lowest, highest)).alias("_b"))
+    return blocks.select("doc_id", "item_id", "n", (F.col("_b") * F.col("n")).alias("first"), F.slice("hashes", F.col("_b") * F.col("n") + 1, 2 * F.col("n") - 1).alias("run")).distinct()
+
+
+def _windows(stretches: DataFrame, items: DataFrame, num: int, den: int) -> DataFrame:
+    """doc_id, n, start, hashes: the distinct windows of stretches with enough places whose shingles an item has."""
+    both = stretches.join(items.select("item_id", "n", F.col("hashes").alias("item_hashes")), ["item_id", "n"])
+    size, n = F.size("run"), F.col("n")
+    need = F.greatest(F.ceil(num * (F.least(size, n) + n) / F.lit(num + den)).cast("int"), F.lit(1))
+    most = F.greatest(size - n, F.lit(0))
+    places = F.filter(F.transform("run", lambda h, i: F.when(F.array_contains("item_hashes", h), i)), lambda i: i.isNotNull())
+
+    def starts(at: Column) -> Column:
+        """From each place on, the starts behind the place before it whose windows reach the need-th place."""
+
+        def until(i: Column, k: Column) -> Column:
+            low = F.greatest(F.coalesce(F.get(at, k - 1) + 1, F.lit(0)), F.get(at, k + need - 1) - n + 1)
+            high = F.least(i, most)
+            return F.when((k + need <= F.size(at)) & (low <= high), F.sequence(low, high)).otherwise(F.array().cast("array<int>"))
+
+        return F.flatten(F.transform(at, until))
+
+    # an array of one: a lambda's variable is computed once
+    spread = both.select("doc_id", "n", "first", "run", F.explode(F.flatten(F.transform(F.array(places), starts))).alias("off"))
     return spread.select("doc_id", "n", (F.col("first") + F.col("off")).alias("start"), F.slice("run", F.col("off") + 1, F.col("n")).alias("hashes")).distinct()

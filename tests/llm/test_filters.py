@@ -147,6 +147,20 @@ def test_contaminated_equals_brute_force(spark):
     assert some == want.keys()
 
 
+def test_contaminated_finds_items_with_their_parts_in_another_order(spark):
+    rng = random.Random(15)
+    one, two, three = (" ".join(f"{c}{i}" for i in range(22)) for c in "abc")
+    again = " ".join(f"r{i % 7}" for i in range(30))
+    items = [(0, f"{one} {two}"), (1, f"{one} {two} {three}"), (2, again), (3, sentence(rng, 400, 10**6))]
+    long = items[3][1].split()
+    docs = [(0, f"{sentence(rng, 90)} {two} {one} {sentence(rng, 70)}"), (1, f"{two} {one}"), (2, f"{sentence(rng, 3)} {three} {one} {two}"), (3, f"{two} {sentence(rng, 9)} {one}")]
+    docs += [(4, " ".join(f"r{(i + 3) % 7}" for i in range(90))), (5, " ".join([sentence(rng, 500), *long[150:], *long[:150], sentence(rng, 30)])), (6, " ".join(long[200:]))]
+    found = {(r.doc_id, r.item_id): r.similarity for r in contaminated(docs_frame(spark, docs), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    want = {(i, j): s for i, t in docs for j, x in items for s in [window_similarity(t, x)] if s >= 0.8}
+    assert {(0, 0), (1, 0), (2, 1), (4, 2), (5, 3)} <= want.keys()
+    assert found == pytest.approx(want)
+
+
 # 3: toxicity
 
 
