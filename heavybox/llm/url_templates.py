@@ -1,10 +1,13 @@
 """URL filter: a path-template tree for each host.
 
-1. Level by level, a segment value stays in the tree if it has at least ``min_share`` of the pages below its
-   parent and ``min_support`` pages; all other values of that place become the wildcard ``*``. A parent so has
-   at most 1/min_share named children, whatever the size of the host.
-2. Sibling templates, which differ in their first segment only, merge into one branch ``{a|b}`` if a
-   two-proportion test can't tell their labelled purities apart (both need labels).
+1. Level by level, a segment value stays in the tree if it has at least ``min_support`` pages, whatever its share of
+   its parent's pages, unless there is evidence that its place varies; all other values of that place become the
+   wildcard ``*``. The evidence is its shape (a number, date, hash or uuid), or fewer than ``many`` pages in a place
+   with at least 20 values and fewer than ``many`` pages a value; even so it stays if the two-proportion test tells
+   its labelled purity from that of the other values of its place.
+2. Sibling templates, which differ in their first segment only, merge into one branch if a two-proportion test can't
+   tell their labelled purities apart (both need labels). A branch of two is called ``{a|b}``, a larger one
+   ``{a|+n}`` by its first member and the number of others.
 3. A template is rejected if it has at least ``min_labels`` labelled pages and its smoothed purity
    (bad + strength * prior) / (labelled + strength) reaches ``reject_at``; the prior is the share of bad pages
    among all labelled ones.
@@ -13,7 +16,8 @@ Labelled pages are those that a rule of the caller's list decides, plus those of
 
 Every level is one aggregation (with map-side partial sums) and one equi-join with the small table of kept
 children, so a host with a third of all pages is split like any other skewed join key; the html column is
-never read. Trees are never collected.
+never read. Siblings are summed by purity before they are compared, so that one task gets a row for each distinct
+purity of a place and not for each child. Trees are never collected.
 
 Edge cases: a null url or one without ``://`` has an empty host and path and is judged like any other page of
 the host ``""``; repeated and null ids are kept row by row since nothing is joined on ids; further columns of
@@ -31,6 +35,8 @@ from pyspark.sql import functions as F
 from .shared import save_table
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+IDS = "^([0-9][0-9._-]*|(?i)[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}|(?=[a-f]*[0-9])[0-9a-f]{8,})(\\.[A-Za-z]+)?$"  # numbers, dates, uuids, hashes
+WIDE = 20  # values from which on a place may vary by their number
 MAX_RULES = 512  # rules are literals of the plan; longer lists belong in a label table
 
 
@@ -59,35 +65,37 @@ def rule_columns(host: Column, path: Column, rules: list[tuple[str, str]]) -> tu
     return rule, action
 
 
-def _merge_siblings(z: float):
-    """Joins branches with purities that can't be told apart: sorted by purity, a branch joins the class
-    before it unless the pooled two-proportion test separates them. A group has at most 1/min_share rows."""
+def _told_apart(bad: Column, labelled: Column, other_bad: Column, other_labelled: Column, z: float) -> Column:
+    """The pooled two-proportion test; false unless both sides have labels."""
+    pooled = F.try_divide(bad + other_bad, labelled + other_labelled)
+    error = F.sqrt(pooled * (1 - pooled) * (F.try_divide(F.lit(1), labelled) + F.try_divide(F.lit(1), other_labelled)))
+    return F.coalesce(F.abs(F.try_divide(bad, labelled) - F.try_divide(other_bad, other_labelled)) > z * error + 1e-12, F.lit(False))
 
-    def merge(group: pd.DataFrame) -> pd.DataFrame:
-        g = group.sort_values(["segment"]).reset_index(drop=True)
-        known = g[g.labelled > 0].assign(p=lambda d: d.bad / d.labelled).sort_values(["p", "segment"])
-        classes: list[list] = []  # [bad, labelled, rows]
-        for r in known.itertuples():
-            if classes:
-                bad, n, rows = classes[-1]
+
+def _purity_classes(z: float):
+    """Joins purities that can't be told apart: in their order, a purity joins the class before it unless the
+    pooled two-proportion test separates them. A group has one row for each distinct purity."""
+
+    def classes(group: pd.DataFrame) -> pd.DataFrame:
+        g = group.sort_values("purity").reset_index(drop=True)
+        number, bad, n, out = -1, 0, 0, []
+        for r in g.itertuples():
+            if n:
                 pooled = (bad + r.bad) / (n + r.labelled)
                 error = math.sqrt(pooled * (1 - pooled) * (1 / n + 1 / r.labelled))
-                if abs(r.bad / r.labelled - bad / n) <= z * error + 1e-12:
-                    classes[-1] = [bad + r.bad, n + r.labelled, [*rows, r.Index]]
-                    continue
-            classes.append([r.bad, r.labelled, [r.Index]])
-        branch = g.segment.copy()
-        for _, _, rows in classes:
-            if len(rows) > 1:
-                branch[rows] = "{" + "|".join(sorted(g.segment[rows])) + "}"
-        return pd.DataFrame({"host": g.host, "template": g.template, "place": g.place, "branch": branch})
+            if n and abs(r.bad / r.labelled - bad / n) <= z * error + 1e-12:
+                bad, n = bad + r.bad, n + r.labelled
+            else:
+                number, bad, n = number + 1, r.bad, r.labelled
+            out.append(number)
+        return pd.DataFrame({"host": g.host, "place": g.place, "purity": g.purity, "class": out})
 
-    return merge
+    return classes
 
 
 def template_tree(
-    pages: DataFrame, host: str = "host", path: str = "path", bad: str = "bad", *, max_depth: int = 4, min_share: float = 0.02,
-    min_support: int = 3, merge_z: float = 1.96,
+    pages: DataFrame, host: str = "host", path: str = "path", bad: str = "bad", *, max_depth: int = 4, min_support: int = 3,
+    many: int = 10, merge_z: float = 1.96,
 ) -> tuple[DataFrame, DataFrame]:
     """pages gains ``template``; the second frame has host, template, branch, pages, labelled, bad.
     ``bad`` is 1 or 0 for labelled pages and null for the others."""
@@ -97,12 +105,14 @@ def template_tree(
         here = F.get("_segments", depth) if depth < max_depth else F.array_join(F.slice("_segments", depth + 1, 2**30), "/")
         here = F.when(F.size("_segments") > depth, here)
         rows = rows.withColumn("_segment", here)
-        counts = rows.where(F.col("_segment").isNotNull()).groupBy(host, "template", "_segment").agg(F.count("*").alias("_n"))
+        counts = rows.where(F.col("_segment").isNotNull()).groupBy(host, "template", "_segment").agg(F.count("*").alias("_n"), F.count(bad).alias("_l"), F.coalesce(F.sum(bad), F.lit(0)).alias("_b"))
         counts = save_table(counts, "segments")  # read twice, and by every deeper level
-        totals = counts.groupBy(host, "template").agg(F.sum("_n").alias("_all"))
+        totals = counts.groupBy(host, "template").agg(F.sum("_n").alias("_all"), F.count("*").alias("_values"), F.sum("_l").alias("_all_l"), F.sum("_b").alias("_all_b"))
+        wide = (F.col("_n") < many) & (F.col("_values") >= WIDE) & (F.col("_all") < many * F.col("_values"))
+        own = _told_apart(F.col("_b"), F.col("_l"), F.col("_all_b") - F.col("_b"), F.col("_all_l") - F.col("_l"), merge_z)
         kept = (
             counts.join(totals, [host, "template"])
-            .where((F.col("_n") >= min_support) & (F.col("_n") >= min_share * F.col("_all")))
+            .where((F.col("_n") >= min_support) & (~(wide | F.col("_segment").rlike(IDS)) | own))
             .select(host, "template", "_segment", F.lit(True).alias("_kept"))
         )
         # the wildcard keeps its final slash or suffix apart: '12/' and '12' are pages of one shape
@@ -121,10 +131,15 @@ def _merged(stats: DataFrame, max_depth: int, z: float) -> DataFrame:
     parts = F.split("template", "/")
     place = F.concat_ws("/", F.lit("~"), F.slice(parts, 3, max_depth + 2))
     keyed = stats.select("host", "template", "pages", "labelled", "bad", F.coalesce(F.get(parts, 1), F.lit("")).alias("segment"), place.alias("place"))
-    merged = keyed.select("host", "template", "place", "segment", "labelled", "bad").groupBy("host", "place").applyInPandas(
-        _merge_siblings(z), "host string, template string, place string, branch string"
-    )
-    return stats.join(merged, ["host", "template"]).withColumn("branch", F.concat_ws("", F.col("branch"), F.substring("place", 2, 2**30))).drop("place")
+    known = save_table(keyed.where("labelled > 0").withColumn("purity", F.col("bad") / F.col("labelled")), "siblings")
+    sums = known.groupBy("host", "place", "purity").agg(F.sum("bad").alias("bad"), F.sum("labelled").alias("labelled"))
+    classes = sums.groupBy("host", "place").applyInPandas(_purity_classes(z), "host string, place string, purity double, class int")
+    members = save_table(known.join(classes, ["host", "place", "purity"]).select("host", "place", "class", "template", "segment"), "classes")
+    names = members.groupBy("host", "place", "class").agg(F.min("segment").alias("_first"), F.max("segment").alias("_last"), F.count("*").alias("_n")).where("_n > 1")
+    rest = F.when(F.col("_n") == 2, F.col("_last")).otherwise(F.concat(F.lit("+"), F.col("_n") - 1))
+    branch = F.concat(F.lit("{"), "_first", F.lit("|"), rest, F.lit("}"), F.substring("place", 2, 2**30))
+    merged = members.join(names, ["host", "place", "class"]).select("host", "template", branch.alias("branch"))
+    return stats.join(merged, ["host", "template"], "left").withColumn("branch", F.coalesce("branch", F.concat(F.coalesce(F.get(parts, 1), F.lit("")), F.substring(place, 2, 2**30))))
 
 
 def filter_urls(

@@ -107,6 +107,24 @@ def test_labels_reject_a_template(spark):
     assert all(got[i] == "block" for i in range(40)) and all(got[100 + i] == "allow" for i in range(40))
 
 
+def judged(spark, rows):
+    """rows: (path, bad or None) of one host -> the verdicts in order."""
+    pages = spark.createDataFrame([(i, f"http://h.com{p}") for i, (p, _) in enumerate(rows)], "page_id long, url string")
+    labels = spark.createDataFrame([(i, b) for i, (_, b) in enumerate(rows) if b is not None], "page_id long, bad int")
+    got = {r.page_id: r.verdict for r in filter_urls(pages, [], labels=labels).collect()}
+    return [got[i] for i in range(len(rows))]
+
+
+def test_sections_of_large_hosts_are_kept_and_varying_places_pool(spark):
+    rows = [(f"/sec{chr(65 + s // 8)}{chr(65 + s % 8)}/page{i}.html", int(s == 7) if i < 10 else None) for s in range(60) for i in range(50)]
+    assert judged(spark, rows) == ["block" if p.startswith("/secAH/") else "allow" for p, _ in rows]
+    # numbers vary by their shape, user names by their number; good ones among them have branches of their own
+    names = [f"u{chr(97 + i // 26)}{chr(97 + i % 26)}" for i in range(100)]
+    rows = [(f"/item/{1000 + i}/part-{k}", int(i != 3) if i % 2 or not k else None) for i in range(60) for k in "abcd"]
+    rows += [(f"/user/{n}/{k}", int(n != "uad") if n < "uco" else None) for n in names for k in ("posts", "about", "likes", "photos")]
+    assert judged(spark, rows) == ["allow" if p.startswith(("/item/1003/", "/user/uad/")) else "block" for p, _ in rows]
+
+
 # 2: decontamination
 
 
