@@ -5,9 +5,11 @@
    wildcard ``*``. The evidence is its shape (a number, date, hash or uuid), or fewer than ``many`` pages in a place
    with at least 20 values and fewer than ``many`` pages a value; even so it stays if the two-proportion test tells
    its labelled purity from that of the other values of its place.
-2. Sibling templates, which differ in their first segment only, merge into one branch if a two-proportion test can't
-   tell their labelled purities apart (both need labels). A branch of two is called ``{a|b}``, a larger one
-   ``{a|+n}`` by its first member and the number of others.
+   This goes on until no path has a further segment; below a node of fewer pages all is wildcards.
+2. Sibling templates, which differ in one segment only, merge into one branch if a two-proportion test can't tell
+   their labelled purities apart (both need labels). Levels go from the deepest up, and a branch takes part in the
+   merges above with the labels of all its templates. A branch of two is called ``{/a/*|/b/*}``, a larger one
+   ``{/a/*|+n}`` by its first template and the number of others.
 3. A template is rejected if it has at least ``min_labels`` labelled pages and its smoothed purity
    (bad + strength * prior) / (labelled + strength) reaches ``reject_at``; the prior is the share of bad pages
    among all labelled ones.
@@ -21,7 +23,7 @@ purity of a place and not for each child. Trees are never collected.
 
 Edge cases: a null url or one without ``://`` has an empty host and path and is judged like any other page of
 the host ``""``; repeated and null ids are kept row by row since nothing is joined on ids; further columns of
-the input are ignored; an empty table gives an empty result. Segments beyond ``max_depth`` count as one.
+the input are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -32,7 +34,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import save_table
+from .components import connected_components
+from .shared import drop_table, save_table
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 IDS = "^([0-9][0-9._-]*|(?i)[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}|(?=[a-f]*[0-9])[0-9a-f]{8,})(\\.[A-Za-z]+)?$"  # numbers, dates, uuids, hashes
@@ -94,52 +97,64 @@ def _purity_classes(z: float):
 
 
 def template_tree(
-    pages: DataFrame, host: str = "host", path: str = "path", bad: str = "bad", *, max_depth: int = 4, min_support: int = 3,
-    many: int = 10, merge_z: float = 1.96,
+    pages: DataFrame, host: str = "host", path: str = "path", bad: str = "bad", *, min_support: int = 3, many: int = 10, merge_z: float = 1.96,
 ) -> tuple[DataFrame, DataFrame]:
     """pages gains ``template``; the second frame has host, template, branch, pages, labelled, bad.
     ``bad`` is 1 or 0 for labelled pages and null for the others."""
     segments = F.split(F.regexp_replace(path, "^/", ""), "/")
-    rows = pages.withColumn("_segments", segments).withColumn("template", F.lit(""))
-    for depth in range(max_depth + 1):
-        here = F.get("_segments", depth) if depth < max_depth else F.array_join(F.slice("_segments", depth + 1, 2**30), "/")
-        here = F.when(F.size("_segments") > depth, here)
-        rows = rows.withColumn("_segment", here)
-        counts = rows.where(F.col("_segment").isNotNull()).groupBy(host, "template", "_segment").agg(F.count("*").alias("_n"), F.count(bad).alias("_l"), F.coalesce(F.sum(bad), F.lit(0)).alias("_b"))
-        counts = save_table(counts, "segments")  # read twice, and by every deeper level
+    below = save_table(pages.withColumn("_segments", segments).withColumn("template", F.lit("")), "level")
+    columns, whole, depth = [*pages.columns, "template"], None, 0
+    while whole is None or not below.isEmpty():  # below: the pages with a segment at this depth
+        rows = below.withColumn("_segment", F.get("_segments", depth))
+        counts = rows.groupBy(host, "template", "_segment").agg(F.count("*").alias("_n"), F.count(bad).alias("_l"), F.coalesce(F.sum(bad), F.lit(0)).alias("_b"))
+        counts = save_table(counts, "segments")
         totals = counts.groupBy(host, "template").agg(F.sum("_n").alias("_all"), F.count("*").alias("_values"), F.sum("_l").alias("_all_l"), F.sum("_b").alias("_all_b"))
         wide = (F.col("_n") < many) & (F.col("_values") >= WIDE) & (F.col("_all") < many * F.col("_values"))
         own = _told_apart(F.col("_b"), F.col("_l"), F.col("_all_b") - F.col("_b"), F.col("_all_l") - F.col("_l"), merge_z)
-        kept = (
-            counts.join(totals, [host, "template"])
-            .where((F.col("_n") >= min_support) & (~(wide | F.col("_segment").rlike(IDS)) | own))
-            .select(host, "template", "_segment", F.lit(True).alias("_kept"))
-        )
-        # the wildcard keeps its final slash or suffix apart: '12/' and '12' are pages of one shape
-        named = F.when(F.col("_segment").isNull(), F.lit(None)).when(F.col("_kept"), F.col("_segment")).otherwise(F.lit("*"))
-        rows = rows.join(kept, [host, "template", "_segment"], "left").withColumn("_named", named)
-        rows = rows.withColumn("template", F.concat_ws("/", "template", "_named")).drop("_kept", "_named")
-    rows = save_table(rows.drop("_segments", "_segment"), "templates")
+        named = F.when((F.col("_n") >= min_support) & (~(wide | F.col("_segment").rlike(IDS)) | own), F.col("_segment")).otherwise(F.lit("*"))
+        # the nodes that a deeper level could name; the wildcard keeps its final slash or suffix apart
+        known = counts.join(totals, [host, "template"]).where(F.col("_all") >= min_support).select(host, "template", "_segment", named.alias("_named"))
+        rows = rows.join(known, [host, "template", "_segment"], "left")
+        left = F.size("_segments") - depth
+        named = F.when(F.col("_named").isNull(), F.repeat(F.lit("/*"), left)).otherwise(F.concat(F.lit("/"), "_named"))
+        done = F.col("_named").isNull() | (left == 1)
+        rows = save_table(rows.select(*pages.columns, "_segments", F.concat("template", named).alias("template"), done.alias("_done")), "level")
+        drop_table(below)
+        ended = rows.where("_done").select(*columns)
+        whole = ended if whole is None else whole.unionByName(ended)
+        below, depth = save_table(rows.where("not _done").drop("_done"), "level"), depth + 1
+    rows = save_table(whole, "templates")
     stats = rows.groupBy(host, "template").agg(
         F.count("*").alias("pages"), F.count(bad).alias("labelled"), F.coalesce(F.sum(bad), F.lit(0)).alias("bad")
     )
-    return rows, save_table(_merged(save_table(stats, "template_stats"), max_depth, merge_z), "branches")
-
-
-def _merged(stats: DataFrame, max_depth: int, z: float) -> DataFrame:
-    """stats with ``branch``: the template with its first segment replaced by the class of its siblings."""
-    parts = F.split("template", "/")
-    place = F.concat_ws("/", F.lit("~"), F.slice(parts, 3, max_depth + 2))
-    keyed = stats.select("host", "template", "pages", "labelled", "bad", F.coalesce(F.get(parts, 1), F.lit("")).alias("segment"), place.alias("place"))
-    known = save_table(keyed.where("labelled > 0").withColumn("purity", F.col("bad") / F.col("labelled")), "siblings")
-    sums = known.groupBy("host", "place", "purity").agg(F.sum("bad").alias("bad"), F.sum("labelled").alias("labelled"))
-    classes = sums.groupBy("host", "place").applyInPandas(_purity_classes(z), "host string, place string, purity double, class int")
-    members = save_table(known.join(classes, ["host", "place", "purity"]).select("host", "place", "class", "template", "segment"), "classes")
-    names = members.groupBy("host", "place", "class").agg(F.min("segment").alias("_first"), F.max("segment").alias("_last"), F.count("*").alias("_n")).where("_n > 1")
+    return rows, save_table(_merged(save_table(stats, "template_stats"), merge_z), "branches")
+
+
+def _merged(stats: DataFrame, z: float) -> DataFrame:
+    """stats with ``branch``: the name of the branch of templates that a template is merged into."""
+    nodes = stats.where("labelled > 0").select("host", "template", F.concat_ws("\n", "host", "template").alias("node"), "labelled", "bad")
+    # siblings: the same but for the segment at a level; those without any aren't looked at again
+    levels = nodes.select("host", "template", F.split("template", "/").alias("parts")).withColumn("level", F.explode(F.sequence(F.lit(1), F.size("parts") - 1)))
+    place = F.concat_ws("/", F.transform("parts", lambda p, i: F.when(i == F.col("level"), F.lit("*")).otherwise(p)))
+    placed = save_table(levels.select("host", "template", "level", place.alias("place")), "places")
+    placed = save_table(placed.join(placed.groupBy("host", "level", "place").count().where("count > 1").drop("count"), ["host", "level", "place"]), "siblings")
+    for level in sorted((r.level for r in placed.select("level").distinct().collect()), reverse=True):
+        branches = nodes.groupBy("node").agg(F.sum("bad").alias("bad"), F.sum("labelled").alias("labelled"))
+        members = placed.where(F.col("level") == level).join(nodes.select("host", "template", "node"), ["host", "template"]).join(branches, "node")
+        members = save_table(members.withColumn("purity", F.col("bad") / F.col("labelled")), "members")
+        sums = members.groupBy("host", "place", "purity").agg(F.sum("bad").alias("bad"), F.sum("labelled").alias("labelled"))
+        classes = sums.groupBy("host", "place").applyInPandas(_purity_classes(z), "host string, place string, purity double, class int")
+        members = save_table(members.join(classes, ["host", "place", "purity"]).select("host", "place", "class", "node"), "classes")
+        least = members.groupBy("host", "place", "class").agg(F.min("node").alias("least"))
+        # a branch of several templates may have other siblings at each of them
+        joined = connected_components(members.join(least, ["host", "place", "class"]).where("node <> least"), "node", "least")
+        moved = nodes.join(joined, "node", "left").withColumn("node", F.coalesce("component", "node"))
+        nodes = save_table(moved.select("host", "template", "node", "labelled", "bad"), "nodes")
+    names = nodes.groupBy("node").agg(F.min("template").alias("_first"), F.max("template").alias("_last"), F.count("*").alias("_n")).where("_n > 1")
     rest = F.when(F.col("_n") == 2, F.col("_last")).otherwise(F.concat(F.lit("+"), F.col("_n") - 1))
-    branch = F.concat(F.lit("{"), "_first", F.lit("|"), rest, F.lit("}"), F.substring("place", 2, 2**30))
-    merged = members.join(names, ["host", "place", "class"]).select("host", "template", branch.alias("branch"))
-    return stats.join(merged, ["host", "template"], "left").withColumn("branch", F.coalesce("branch", F.concat(F.coalesce(F.get(parts, 1), F.lit("")), F.substring(place, 2, 2**30))))
+    branch = F.concat(F.lit("{"), "_first", F.lit("|"), rest, F.lit("}"))
+    merged = nodes.join(names, "node").select("host", "template", branch.alias("branch"))
+    return stats.join(merged, ["host", "template"], "left").withColumn("branch", F.coalesce("branch", "template"))
 
 
 def filter_urls(

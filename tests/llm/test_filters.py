@@ -125,6 +125,19 @@ def test_sections_of_large_hosts_are_kept_and_varying_places_pool(spark):
     assert judged(spark, rows) == ["allow" if p.startswith(("/item/1003/", "/user/uad/")) else "block" for p, _ in rows]
 
 
+def test_trees_go_to_the_last_segment_and_siblings_merge_at_every_level(spark):
+    rows = [(f"/shop/{c}/{w}{i}", int(c in "ab") if i < 3 else None) for c in "abcd" for w in ("one", "two") for i in range(8) if i % 2 == (w == "one")]
+    rows = [(p, b if p[-1] in "012" else None) for p, b in rows]
+    # each of these has too few labels alone; x/p joins x/q below x, then y/p above
+    rows += [(f"/deep/{x}/{y}/{i}", 1 if i < 2 else None) for x, y in (("x", "p"), ("x", "q"), ("y", "p")) for i in range(5)]
+    rows += [(f"/a/b/c/d/{w}/{i}", int(w == "bad") if i < 6 else None) for w in ("bad", "good") for i in range(12)]
+    far = "/".join("pqrst" * 3)
+    rows += [(f"/{far}/{w}/{i}/end", int(w == "bad") if i < 6 else None) for w in ("bad", "good") for i in range(9)]
+    rows += [("/lone/" + "/".join("z" * 400), None)]
+    bad = ("/shop/a/", "/shop/b/", "/deep/", "/a/b/c/d/bad/", f"/{far}/bad/")
+    assert judged(spark, rows) == ["block" if p.startswith(bad) else "allow" for p, _ in rows]
+
+
 # 2: decontamination
 
 
