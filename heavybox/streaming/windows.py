@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from heavybox.functions.geometry import tile_id
 
@@ -41,15 +42,22 @@ def session_weights(points: DataFrame, gap: str = "6 hours", late: str = "2 hour
 
 
 def deduplicated(points: DataFrame, late: str = "2 hours") -> DataFrame:
-    """Each event once, as long as its copies come within the watermark; the state forgets older ids."""
+    """Each event once, as long as its copies come within the watermark; the state forgets older ids. Events behind
+    the watermark are dropped: ``late`` has to span the stream's disorder."""
     return points.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def run_to_table(stream: DataFrame, mode: str, keep: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+def time_span(spark: SparkSession, sf_dir: str) -> str:
+    """A delay that no order of the events' files exceeds."""
+    seconds = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet").agg(F.timestamp_diff("SECOND", F.min("ts"), F.max("ts"))).first()[0]
+    return f"{(seconds or 0) + 1} seconds"
+
+
+def run_to_table(stream: DataFrame, mode: str, keep: Callable[[DataFrame], DataFrame] | None = None, keys: Sequence[str] = ()) -> DataFrame:
     """Runs a stream over all that is there and returns what it wrote. Output and checkpoint lie in the shared folder.
 
     Each batch writes a folder of its own number, so a batch that is run again replaces what it wrote before; in
-    complete mode the last batch is the result.
+    complete mode the last batch is the result, and in update mode the last row of each of ``keys``.
     """
     spark = stream.sparkSession
     base = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="heavybox-")).rstrip("/") + f"/stream-{uuid.uuid4().hex}"
@@ -63,7 +71,12 @@ def run_to_table(stream: DataFrame, mode: str, keep: Callable[[DataFrame], DataF
     query.awaitTermination()
     where = f"{base}/out/batch={last[0]}" if mode == "complete" else f"{base}/out"
     schema = keep(stream).schema if keep else stream.schema
-    return spark.read.schema(schema).parquet(where).select(*schema.names)
+    if mode != "update":
+        return spark.read.schema(schema).parquet(where).select(*schema.names)
+    told = spark.read.schema(StructType([*schema.fields, StructField("batch", LongType())])).parquet(where)
+    rest = [c for c in schema.names if c not in keys]
+    last_row = told.groupBy(*keys).agg(F.max(F.struct("batch", *rest)).alias("row"))
+    return last_row.select(*keys, *(F.col(f"row.{c}").alias(c) for c in rest))
 
 
 def window_boxes(points: DataFrame, a: int, b: int, every: str = "7 days", late: str = "2 hours") -> DataFrame:
@@ -87,8 +100,8 @@ def late_rows(spark: SparkSession, sf_dir: str, late: str = "30 minutes") -> Dat
     return e.agg(F.sum((arrival > F.col("ts") + F.expr(f"interval {late}")).cast("bigint")).alias("late"), F.count("*").alias("n"))
 
 def running_densities(points: DataFrame, a: int, b: int) -> DataFrame:
-    """Cells of the four grids with their weights so far, and the heaviest of each grid, as state that goes on: for
-    each grid and cell a row is emitted whenever its weight has doubled, by a stateful operator with a state store."""
+    """Cells of the four grids with their weights so far, as state that goes on: in update mode, for each grid and
+    cell that a batch touches its current total, by a stateful operator with a state store."""
     import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -97,14 +110,11 @@ def running_densities(points: DataFrame, a: int, b: int) -> DataFrame:
     celled = with_cells(points.withColumn("u", tile_id("x", a)).withColumn("v", tile_id("y", b))).select(F.col("g").cast("int").alias("g"), "i", "j", "w")
 
     def step(key: tuple, batches, state: GroupState):
-        total, told = state.get if state.exists else (0, 0)
-        total += sum(int(b.w.sum()) for b in batches)
-        if total >= 2 * told:
-            told = total
-            yield pd.DataFrame({"g": [key[0]], "i": [key[1]], "j": [key[2]], "w": [total]})
-        state.update((total, told))
+        total = (state.get[0] if state.exists else 0) + sum(int(b.w.sum()) for b in batches)
+        state.update((total,))
+        yield pd.DataFrame({"g": [key[0]], "i": [key[1]], "j": [key[2]], "w": [total]})
 
-    return celled.groupBy("g", "i", "j").applyInPandasWithState(step, "g int, i bigint, j bigint, w bigint", "total bigint, told bigint", "append", GroupStateTimeout.NoTimeout)
+    return celled.groupBy("g", "i", "j").applyInPandasWithState(step, "g int, i bigint, j bigint, w bigint", "total bigint", "update", GroupStateTimeout.NoTimeout)
 
 
 def dense_stream_join(points: DataFrame, dense: DataFrame, a: int, b: int) -> DataFrame:
@@ -129,7 +139,7 @@ def register(add) -> None:
         f"""with e as (select *, case when ts >= lag(ts) over (partition by x order by ts) + interval 6 hours or lag(ts) over (partition by x order by ts) is null then 1 else 0 end as new from {sql}),
             g as (select *, sum(new) over (partition by x order by ts rows unbounded preceding) as k from e)
             select min(ts) as start, x, cast(sum(w) as bigint) as w, count(*) as n from g group by x, k""")
-    add("st_dedup", lambda s, d: run_to_table(deduplicated(points(s, d).union(points(s, d))), "append").select("event_id", "x", "y", "w"), f"select event_id, x, y, w from {sql}")
+    add("st_dedup", lambda s, d: run_to_table(deduplicated(points(s, d).union(points(s, d)), time_span(s, d)), "append").select("event_id", "x", "y", "w"), f"select event_id, x, y, w from {sql}")
     add("st_late_rows", late_rows, "select count(*) filter (event_id % 50 = 0) as late, count(*) as n from events")
     from heavybox import oracles as O  # noqa: N812
 
@@ -137,7 +147,7 @@ def register(add) -> None:
     add("st_window_box", lambda s, d: window_boxes(points(s, d), 10, 2000), f"select start, x0, y0, weight from ({O.best(week, 10, 2000, ('start',))})")
     cells = f"""select g, cast(case when g in (1, 2) then floor(u / 2.0) else floor((u + 1) / 2.0) end as bigint) as i,
         cast(case when g in (2, 3) then floor(v / 2.0) else floor((v + 1) / 2.0) end as bigint) as j, event_id, w from (select {uv}, * from {sql}) cross join (values (0), (1), (2), (3)) k(g)"""
-    add("st_running_densities", lambda s, d: run_to_table(running_densities(points(s, d), 10, 2000), "append"), f"select g, i, j, cast(sum(w) as bigint) as w from ({cells}) group by g, i, j")
+    add("st_running_densities", lambda s, d: run_to_table(running_densities(points(s, d), 10, 2000), "update", keys=["g", "i", "j"]), f"select g, i, j, cast(sum(w) as bigint) as w from ({cells}) group by g, i, j")
 
     def joined(spark: SparkSession, d: str) -> DataFrame:
         from heavybox.operators.grid import cell_weights, dense_cells
