@@ -131,6 +131,7 @@ def register(add, on, O, SIDES) -> None:  # noqa: N803
         f"select p.x as px, p.y as py, p.w as pw, q.x as qx, q.y as qy, q.w as qw from ({ps}) p join ({ps}) q on abs(p.x - q.x) <= 30 and abs(p.y - q.y) <= 2 and (p.x, p.y) < (q.x, q.y)")
     add("op_range_join_boxes", on("part_ps", lambda p: range_join(p, p.where("y = 7").select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b).select("x0", "y0", "x", "y")),
         f"select q.x as x0, q.y as y0, p.x, p.y from ({ps}) p join ({ps}) q on q.y = 7 and p.x between q.x and q.x + {a} and p.y between q.y and q.y + {b}")
+    add("op_range_join_all_boxes", on("part_ps", lambda p: range_join(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b).select("x0", "y0", "x", "y")))
 
     def last_purchase(spark, d):
         e = spark.read.parquet(f"{d}/events.parquet").select("user_id", "ts", "event_id", "event_type", "value")

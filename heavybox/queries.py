@@ -215,6 +215,19 @@ add("io_model_table", lambda s, d: s.createDataFrame([(m, n, round(io_model(m, n
        select unnest(['scan', 'exact_disk', 'grid_sort', 'grid_distribute', 'grid_resident', 'shifted_sort', 'shifted_one_scan']) as method, n,
               unnest([round(s, 3), round(srt, 3), round(srt + s, 3), round(3 * s, 3), round(s, 3), round(4 * (srt + s) + s, 3), round(2 * s, 3)]) as blocks from c""")
 
+# of the boxes at all locations; DuckDB's nested loop over them is too slow, so tests compare with brute force
+add("covered_weight_all_boxes", on("orders_dp", lambda p: measure.covered_weight(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), 30, 1_000_000)))
+
+
+def _all_gaps(p: DataFrame) -> DataFrame:
+    k = p.withColumn("k", F.lit(0))
+    s = sampling.draws_prefix(k, k.groupBy("k").agg(F.sum("w").alias("cw")), ["k"], 2000, 3)
+    gaps = measure.sample_discrepancy(p, s, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), _A2, _B2)
+    return gaps.agg(F.max("gap").alias("gap"), (F.max("gap") < 0.05).alias("within"), F.count("*").alias("boxes"))
+
+
+add("discrepancy_all_boxes", on("events_tv", _all_gaps))
+
 
 def _gaps(p: DataFrame) -> DataFrame:
     s = sampling.draws_prefix(p.withColumn("k", F.lit(0)), p.withColumn("k", F.lit(0)).groupBy("k").agg(F.sum("w").alias("cw")), ["k"], 2000, 3)
