@@ -93,12 +93,38 @@ def window_boxes(points: DataFrame, a: int, b: int, every: str = "7 days", late:
 
 
 def late_rows(spark: SparkSession, sf_dir: str, late: str = "30 minutes") -> DataFrame:
-    """How many rows come behind a watermark if every 50th is held back by two hours: one figure from an ordered
-    pass, for the batch that a file stream of one file is."""
+    """How many rows are held back for longer than ``late`` if every 50th is held back by two hours: one figure of
+    a batch. What a watermark drops of them is late_dropped."""
     e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
     arrival = F.when(F.pmod("event_id", F.lit(50)) == 0, F.col("ts") + F.expr("interval 2 hours")).otherwise(F.col("ts"))
     return e.agg(F.sum((arrival > F.col("ts") + F.expr(f"interval {late}")).cast("bigint")).alias("late"), F.count("*").alias("n"))
 
+
+def late_dropped(spark: SparkSession, sf_dir: str, late: str = "30 minutes", batches: int = 8) -> DataFrame:
+    """Rows that a watermark drops, by micro-batches, if every 50th event arrives two hours late: batch, n, late.
+
+    Events are cut by arrival into equal spans of time. Each span is added to a folder and the stream is taken up
+    again from its checkpoint, so that a row is late if its time isn't behind the largest time of the spans before
+    it, less the delay. The stateful operator counts the rows that it drops.
+    """
+    held = F.pmod("event_id", F.lit(50)) == 0
+    e = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    e = e.select("event_id", "ts", F.unix_micros(F.when(held, F.col("ts") + F.expr("interval 2 hours")).otherwise(F.col("ts"))).alias("arrival"))
+    first, last = e.agg(F.min("arrival"), F.max("arrival")).first()
+    base = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="heavybox-")).rstrip("/") + f"/late-{uuid.uuid4().hex}"
+    counts = []
+    if first is not None:
+        cut = F.least(F.floor((F.col("arrival") - first) * batches / (last - first + 1)), F.lit(batches - 1))
+        for batch in range(batches):
+            e.where(cut == batch).drop("arrival").write.mode("append").parquet(f"{base}/in")
+            stream = deduplicated(spark.readStream.schema("event_id bigint, ts timestamp").parquet(f"{base}/in"), late)
+            query = stream.writeStream.format("noop").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+            query.awaitTermination()
+            done = query.recentProgress
+            counts.append((batch, sum(p.numInputRows for p in done), sum(o.numRowsDroppedByWatermark for p in done for o in p.stateOperators)))
+    return spark.createDataFrame(counts, "batch int, n bigint, late bigint")
+
+
 def running_densities(points: DataFrame, a: int, b: int) -> DataFrame:
     """Cells of the four grids with their weights so far, as state that goes on: in update mode, for each grid and
     cell that a batch touches its current total, by a stateful operator with a state store."""
@@ -141,6 +167,7 @@ def register(add) -> None:
             select min(ts) as start, x, cast(sum(w) as bigint) as w, count(*) as n from g group by x, k""")
     add("st_dedup", lambda s, d: run_to_table(deduplicated(points(s, d).union(points(s, d)), time_span(s, d)), "append").select("event_id", "x", "y", "w"), f"select event_id, x, y, w from {sql}")
     add("st_late_rows", late_rows, "select count(*) filter (event_id % 50 = 0) as late, count(*) as n from events")
+    add("st_late_dropped", late_dropped)  # what is late depends on batches, which SQL hasn't
     from heavybox import oracles as O  # noqa: N812
 
     week = f"select cast(time_bucket(interval 7 days, ts, timestamp '1970-01-01') as varchar) as start, x, y, cast(sum(w) as bigint) as w, count(*) as n from {sql} group by 1, 2, 3"
