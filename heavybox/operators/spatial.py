@@ -142,6 +142,7 @@ def register(add, on, O, SIDES) -> None:  # noqa: N803
            asof left join (select * from events where event_type = 'purchase') p on e.user_id = p.user_id and e.ts >= p.ts""")
     add("op_topk_cells", on("events_tv", lambda p: cell_weights(p, ea, eb).orderBy(F.desc("cw"), "g", "i", "j").limit(10).select("g", "i", "j", "cw")), f"select g, i, j, cw from ({O.cells(ev, ea, eb)}) order by cw desc, g, i, j limit 10")
     add("op_topk_disjoint", on("part_ps", lambda p: top_disjoint_boxes(p, 500, 10, 1)), f"select 1 as rank, x0, y0, weight from ({O.best(ps, 500, 10)})")
+    add("op_topk_disjoint_5", on("part_ps", lambda p: top_disjoint_boxes(p, 500, 10, 5)))  # rounds aren't one SQL; tests compare with brute force
     add("op_rank_cells", on("part_ps", lambda p: rank_cells(cell_weights(p, a, b))),
         f"""select g, i, j, cw, row_number() over (partition by g order by cw desc, i, j) as rn, rank() over (partition by g order by cw desc) as rk,
             dense_rank() over (partition by g order by cw desc) as dr, ntile(4) over (partition by g order by cw desc, i, j) as quarter from ({O.cells(ps, a, b)})""")

@@ -4,6 +4,8 @@ import pytest
 from heavybox import queries
 from heavybox.sources import points as pts
 
+from .test_placement import brute
+
 
 @pytest.fixture
 def fixture_points(spark, monkeypatch):
@@ -54,3 +56,16 @@ def test_discrepancy_looks_at_the_boxes_of_all_points(fixture_points, spark):
     share = lambda m, q: sum(inside(m, *q, a, b).values()) / sum(m.values())
     worst = max(abs(share(drawn, q) - share(p, q)) for q in p)
     assert row.boxes == len(p) and row.gap == pytest.approx(worst) and row.within == (worst < 0.05)
+
+
+def test_five_disjoint_boxes_equal_brute_force(fixture_points):
+    rng = random.Random(8)
+    rows = [(rng.randrange(3000), rng.randrange(60), rng.randrange(1, 6)) for _ in range(90)]
+    left, want = merged(rows), []
+    for rank in range(1, 6):
+        weight, x0, y0 = brute([(*q, w) for q, w in left.items()], 500, 10)
+        want.append((rank, x0, y0, weight))
+        left = {q: w for q, w in left.items() if q not in inside(left, x0, y0, 500, 10)}
+    assert sorted(tuple(r) for r in fixture_points(rows)("op_topk_disjoint_5")) == want
+    few = [(0, 0, 2), (5000, 50, 1)]
+    assert sorted(tuple(r) for r in fixture_points(few)("op_topk_disjoint_5")) == [(1, 0, 0, 2), (2, 5000, 50, 1)]
