@@ -27,7 +27,8 @@ def _small_star(e: DataFrame) -> DataFrame:
 
 
 def connected_components(pairs: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """node, component (the smallest node of its component) for each node that some pair joins to another.
+    """node, component (the smallest node of its component) for each node that some pair joins to another, as a
+    saved table.
 
     Every round is two rounds of joins on nodes; minima are pre-aggregated, and a node with very many neighbours
     is a skewed join key with a single row on the other side, which Spark splits. Rounds are cut by tables in the
@@ -39,9 +40,10 @@ def connected_components(pairs: DataFrame, a: str = "a", b: str = "b") -> DataFr
     while True:
         mark = e.agg(F.count("*"), F.bit_xor(F.xxhash64("u", "v"))).first()
         if tuple(mark) == state:
-            return e.select(F.col("u").alias("node"), F.col("v").alias("component")).union(
-                e.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
-            )
+            roots = e.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
+            whole = save_table(e.select(F.col("u").alias("node"), F.col("v").alias("component")).union(roots), "components")
+            drop_table(e)
+            return whole
         state = tuple(mark)
         following = save_table(_small_star(_large_star(e)), "edges")
         drop_table(e)

@@ -1,8 +1,9 @@
 """Near duplicates: MinHash with banding, verification on full sets, connected components.
 
-1. Each document's set of word shingles (64-bit hashes) gives ``rows * bands`` universal hash minima and a key of
-   the whole set. Documents with equal sets collapse into one representative, the smallest id. The number of
-   bands follows from the threshold so that a pair at it shares no band with a chance of at most 1e-6.
+1. Each row's set of word shingles (64-bit hashes) gives ``rows * bands`` universal hash minima and a 128-bit key of
+   the whole set. Rows with equal sets collapse into one node, the row of the smallest id; nodes are rows' numbers
+   and not ids, so an id may have any number of texts. The number of bands follows from the threshold so that a
+   pair at it shares no band with a chance of at most 1e-6.
 2. Star round: in each bucket of a band the member with the most copies is the hub, and every member is compared
    with it: first by the share of equal minima (pairs five standard errors under the threshold go), then on the
    full sets. Most groups become one component here, at one comparison for each member and bucket.
@@ -10,14 +11,15 @@
    each pair of blocks is one task, which compares all pairs of different components whose first common band
    this is, on the full sets, and returns only links that join components anew. So no link between different
    texts is lost, no pair is compared twice, and the rows it returns are bounded by its members.
-4. Alternating large-star and small-star turns the links into components.
+4. Alternating large-star and small-star turns the links, and those between the sets of one id, into components;
+   a component's id is the smallest id of its rows.
 
 Texts are shingled twice, the second time only for members of buckets with more than one member, so that full
 sets never cross the network for all documents. Ids of those members are broadcast only below
 BROADCAST_IDS; beyond that it is a shuffled semi-join.
 
 Edge cases: null, empty and blank texts have an empty set and are linked with nothing; a text of fewer words
-than a shingle is one shingle; rows that share an id are one vertex; rows with a null id take no part, they come
+than a shingle is one shingle; rows that share an id are one vertex, whatever their texts; rows with a null id take no part, they come
 back with a null component and are kept; an empty table gives an empty result; further columns are ignored.
 """
 
@@ -37,8 +39,9 @@ from .textkit import U, distinct_by_row, lowered_words, mix, shingles, text_slic
 
 BROADCAST_IDS = 2_000_000
 BLOCK_ROWS, BLOCK_BYTES = 1024, 8 << 20
-SIGNED = "doc_id bigint, n_shingles bigint, set_high bigint, set_low bigint, bands array<bigint>, minima binary"
-SETS = "id bigint, shingles array<bigint>"
+SIGNED = "doc_id bigint, text_hash bigint, n_shingles bigint, set_high bigint, set_low bigint, bands array<bigint>, minima binary"
+SETS = "set_high bigint, set_low bigint, shingles array<bigint>"
+KEY = ["set_high", "set_low"]
 
 
 def bands_for(similarity: float, rows: int, miss: float = 1e-6) -> int:
@@ -51,13 +54,18 @@ def _universal(n: int) -> tuple[np.ndarray, np.ndarray]:
     return seeds[:n] | U(1), seeds[n:]
 
 
+def _set_keys(s: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two 64-bit sums over each set of hashes; ``at`` says where the sets begin."""
+    return np.add.reduceat(mix(s ^ U(0xA5A5)), at), np.add.reduceat(mix(s ^ U(0x5A5A) * U(7)), at)
+
+
 def _sign(shingle: int, rows: int, bands: int):
     a, b = _universal(rows * bands)
     powers = (np.arange(rows, dtype=U) * U(2) + U(1)) * U(0xD6E8FEB86659FD93)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column(0)
+            ids, hashes = batch.column(0), batch.column(2)
             for first, offsets, data in text_slices(batch.column(1)):
                 n = len(offsets) - 1
                 s, row = distinct_by_row(*shingles(*lowered_words(offsets, data), shingle))
@@ -69,7 +77,7 @@ def _sign(shingle: int, rows: int, bands: int):
                     at = np.concatenate([[0], np.cumsum(count[full])])[:-1]
                     for k in range(rows * bands):
                         minima[:, k] = np.minimum.reduceat(((s * a[k] + b[k]) >> U(32)).astype(np.uint32), at)
-                    high, low = np.add.reduceat(mix(s ^ U(0xA5A5)), at), np.add.reduceat(mix(s ^ U(0x5A5A) * U(7)), at)
+                    high, low = _set_keys(s, at)
                 keys = np.zeros((len(full), bands), U)
                 grouped = minima.reshape(len(full), bands, rows).astype(U)
                 for r in range(rows):
@@ -81,25 +89,32 @@ def _sign(shingle: int, rows: int, bands: int):
                 lists = pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(has * bands)]).astype(np.int32), pa.array(keys.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays(
                     [
-                        ids.slice(first, n).cast(pa.int64()), pa.array(count, pa.int64()),
+                        ids.slice(first, n).cast(pa.int64()), hashes.slice(first, n), pa.array(count, pa.int64()),
                         pa.array(np.where(has, high[place] if len(full) else 0, 0).astype(U).view(np.int64), mask=~has),
                         pa.array(np.where(has, low[place] if len(full) else 0, 0).astype(U).view(np.int64), mask=~has),
                         lists, pa.array([small[p].tobytes() if p >= 0 else None for p in place], pa.binary()),
                     ],
-                    ["doc_id", "n_shingles", "set_high", "set_low", "bands", "minima"],
+                    ["doc_id", "text_hash", "n_shingles", "set_high", "set_low", "bands", "minima"],
                 )
 
     return sign
 
 
 def _full_sets(shingle: int):
+    """The distinct sets of a batch with their keys."""
+
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for first, offsets, data in text_slices(batch.column(1)):
-                n = len(offsets) - 1
+            for _, offsets, data in text_slices(batch.column(0)):
                 s, row = distinct_by_row(*shingles(*lowered_words(offsets, data), shingle))
-                at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, n), pa.ListArray.from_arrays(at, pa.array(s.view(np.int64)))], ["id", "shingles"])
+                if not len(s):
+                    continue
+                at = np.flatnonzero(np.concatenate([[True], row[1:] != row[:-1]]))
+                high, low = _set_keys(s, at)
+                lists = pa.ListArray.from_arrays(np.append(at, len(s)).astype(np.int32), pa.array(s.view(np.int64)))
+                _, once = np.unique(np.stack([high, low]), axis=1, return_index=True)
+                whole = pa.RecordBatch.from_arrays([pa.array(high.view(np.int64)), pa.array(low.view(np.int64)), lists], [*KEY, "shingles"])
+                yield whole.take(pa.array(once))
 
     return sets
 
@@ -161,7 +176,7 @@ def _compare_blocks(num: int, den: int, least: float):
                 if a != b:
                     parent[max(a, b)] = min(a, b)
                     links.append((ids[i], ids[j]))
-            roots = np.array([root(int(c)) for c in comp]) if links else roots
+                    roots[roots == max(a, b)] = min(a, b)
         return pa.table({"a": pa.array([x[0] for x in links], pa.int64()), "b": pa.array([x[1] for x in links], pa.int64())})
 
     return compare
@@ -175,38 +190,47 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return both.where(den * F.col("_s") >= num * (F.size("_a") + F.size("_b") - F.col("_s"))).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: tuple[int, int] = (80, 100), rows: int = 5) -> DataFrame:
+def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: tuple[int, int] = (80, 100), rows: int = 5, by_text: bool = False) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row. Two documents are linked if
-    den * |intersection| >= num * |union| for similarity (num, den); kept is doc_id = component_id."""
+    den * |intersection| >= num * |union| for similarity (num, den); kept is doc_id = component_id.
+
+    With by_text, rows that share an id aren't linked by it: each text is in the component of texts like it, and
+    text_hash (xxhash64 of the text) tells the rows of an id apart.
+    """
     num, den = similarity
     bands = bands_for(num / den, rows)
     least = num / den - 5 * math.sqrt(num / den * (1 - num / den) / (rows * bands))
-    narrow = docs.select(F.col(key).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
-    signed = save_table(narrow.mapInArrow(_sign(shingle, rows, bands), SIGNED), "signatures")
+    narrow = docs.select(F.col(key).cast("bigint").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("text_hash"))
+    # rows are numbered as they are written, so that every later reader sees the same numbers
+    signed = save_table(narrow.mapInArrow(_sign(shingle, rows, bands), SIGNED).withColumn("row", F.monotonically_increasing_id()), "signatures")
 
     usable = signed.where(F.col("doc_id").isNotNull() & F.col("minima").isNotNull())
-    equal = usable.groupBy("set_high", "set_low").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies")).where("copies > 1")
-    marked = save_table(signed.join(equal, ["set_high", "set_low"], "left").select("doc_id", "n_shingles", "first", "copies"), "copies")
-    heads = usable.join(equal, ["set_high", "set_low"], "left").where(F.col("first").isNull() | (F.col("first") == F.col("doc_id")))
-    nodes = heads.select(F.col("doc_id").alias("id"), F.coalesce("copies", F.lit(1)).alias("copies"), "bands", "minima")
+    equal = usable.groupBy(*KEY).agg(F.min(F.struct("doc_id", "row")).alias("first"), F.count("*").alias("copies")).where("copies > 1")
+    linked = F.col("doc_id").isNotNull() & F.col("minima").isNotNull()
+    marked = signed.join(equal, KEY, "left").select(
+        "doc_id", "text_hash", "n_shingles", F.when(linked, F.coalesce("first.row", "row")).alias("node"), F.when(linked, F.coalesce("first.doc_id", "doc_id")).alias("least")
+    )
+    marked = save_table(marked, "copies")
+    heads = usable.join(equal, KEY, "left").where(F.col("first").isNull() | (F.col("first.row") == F.col("row")))
+    nodes = heads.select(F.col("row").alias("id"), "doc_id", *KEY, F.coalesce("copies", F.lit(1)).alias("copies"), "bands", "minima")
 
     dealt = nodes.select("id", "copies", F.posexplode("bands").alias("band", "key"))
     buckets = dealt.groupBy("band", "key").agg(F.count("*").alias("n"), F.max(F.struct("copies", (-F.col("id")).alias("m"))).alias("top")).where("n > 1")
     members = save_table(dealt.join(buckets.select("band", "key", "n", (-F.col("top.m")).alias("hub")), ["band", "key"]).select("band", "key", "id", "hub", "n"), "members")
 
-    wanted = members.select("id").distinct()
+    seen = save_table(nodes.join(members.select("id").distinct(), "id", "left_semi"), "seen")
+    wanted = seen.select("doc_id").distinct()
     if wanted.count() <= BROADCAST_IDS:
         wanted = F.broadcast(wanted)
-    again = narrow.withColumnRenamed("doc_id", "id").join(wanted, "id", "left_semi")
-    sets = save_table(again.select("id", "text").mapInArrow(_full_sets(shingle), SETS), "sets")
-    seen = save_table(nodes.join(wanted, "id", "left_semi"), "seen")
+    again = narrow.join(wanted, "doc_id", "left_semi").select("text").mapInArrow(_full_sets(shingle), SETS)
+    sets = save_table(again.join(seen.select("id", *KEY), KEY).dropDuplicates(KEY).select("id", "shingles"), "sets")
 
     stars = members.where("id <> hub").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b")).distinct()
     signs = [seen.select(F.col("id").alias(x), F.col("minima").alias(f"_{x}")) for x in "ab"]
     likely = stars.join(signs[0], "a").join(signs[1], "b").select("a", "b", "_a", "_b").mapInArrow(_likely(least), "a bigint, b bigint")
     links = save_table(_verified(likely, sets, num, den), "links")
 
-    first = save_table(connected_components(links), "components")
+    first = connected_components(links)
     placed = members.join(first, members.id == first.node, "left").select("band", "key", "id", "n", F.coalesce("component", "id").alias("component"))
     mixed = placed.groupBy("band", "key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("band", "key")
     open_ = placed.where("n > 2").join(mixed, ["band", "key"])
@@ -224,11 +248,17 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text",
     # dealt by pairs of blocks, not by buckets
     spread = placed_in.join(held, "id").select(*placed_in.columns, "bands", "minima", "shingles").repartition("band", "key", "i", "j")
     more = save_table(spread.groupBy("band", "key", "i", "j").applyInArrow(_compare_blocks(num, den, least), "a bigint, b bigint"), "links")
-    final = save_table(connected_components(links.union(more)), "components")
-    for t in (signed, members, sets, seen, links, more, first, heavy):
+    # an id with several sets joins them
+    graph = links.union(more)
+    several = marked.where("node is not null").groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("z")).where("a < z")
+    same = marked.join(several.select("doc_id", "a"), "doc_id").where("node <> a").select("a", F.col("node").alias("b")).distinct()
+    components = connected_components(graph if by_text else graph.union(same))
+    owners = marked.where("node is not null").groupBy("node").agg(F.min("least").alias("least"))
+    named = components.join(owners, "node").groupBy("component").agg(F.min("least").alias("component_id"))
+    final = save_table(components.join(named, "component").select("node", "component_id"), "components")
+    out = marked.join(final, "node", "left").withColumn("component_id", F.coalesce("component_id", "least", "doc_id"))
+    out = out.select("doc_id", "n_shingles", "component_id", *(["text_hash"] if by_text else []), F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
+    out = save_table(out, "near-duplicates")
+    for t in (signed, members, sets, seen, links, more, first, components, heavy, marked, final):
         drop_table(t)
-
-    head = F.when(F.col("doc_id").isNotNull(), F.coalesce("first", "doc_id"))
-    out = marked.withColumn("head", head).join(final, F.col("head") == final.node, "left")
-    component = F.coalesce("component", "head")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    return out

@@ -283,7 +283,7 @@ def brute_components(rows, k, num, den):
     for n, (i, t) in enumerate(rows):
         w = words(t)
         sets[n] = {tuple(w[j : j + k]) for j in range(max(1, len(w) - k + 1))} if w else set()
-    root = {r[0]: r[0] for r in rows if r[0] is not None}
+    root = {r[0]: r[0] for r in rows if r[0] is not None}  # an id is one vertex
 
     def find(x):
         while root[x] != x:
@@ -320,6 +320,21 @@ def test_near_duplicates_equal_brute_force(spark, k, num):
     assert near_duplicates(docs_frame(spark, []), shingle=k).count() == 0
 
 
+def test_an_id_with_several_texts_joins_their_components(spark):
+    rng = random.Random(4)
+    a, b, c = (sentence(rng, 60, 3000) for _ in range(3))
+    rows = [(3, a), (5, a), (5, b), (9, b), (9, b), (12, c), (11, c + " x"), (20, ""), (20, sentence(rng, 30)), (None, a), (30, a.upper()), (31, "q"), (31, None)]
+    rows += [(40 + rng.randrange(12), rng.choice([sentence(rng, 40, 9000), a, c])) for _ in range(40)]
+    want, _ = brute_components(rows, 3, 85, 100)
+    assert {w[2] for w in want if w[0] in (3, 5, 9)} == {3}
+    got = [tuple(r) for r in near_duplicates(docs_frame(spark, rows), shingle=3, similarity=(85, 100)).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    # by text: no text is lost when the rows that aren't kept go
+    alone = near_duplicates(docs_frame(spark, rows[:5]), shingle=3, similarity=(85, 100), by_text=True).collect()
+    assert sorted((r.doc_id, r.component_id, r.kept) for r in alone) == [(3, 3, True), (5, 3, False), (5, 5, True), (9, 5, False), (9, 5, False)]
+    assert len({r.text_hash for r in alone}) == 2
+
+
 def test_components_of_chains_and_stars(spark):
     pairs = [(i, i + 1) for i in range(40)] + [(100, 100 + i) for i in range(1, 30)] + [(129, 40), (7, 7), (None, 3), (500, 501), (501, 500)]
     got = {r.node: r.component for r in connected_components(spark.createDataFrame(pairs, "a long, b long")).collect()}
