@@ -5,13 +5,13 @@ Parquet and read again as the next one's docs. All but the last return the colum
 
 1. toxicity: documents that the passage scorer rejects (score of 0.5 or more) go.
 2. near_duplicates: of documents linked by a similarity of 0.8 or more over five-word shingles, the one with the
-   smallest id stays.
+   smallest id stays. Rows that share an id are judged each by its own text, so that no text is lost.
 3. decontamination: documents with a window like a benchmark item go.
 4. mixing: four fifths of the tokens stay, dealt evenly to domains, languages and sources; no document is repeated.
 5. token_files: what is left is encoded and written as token files; a row for each document, read from them.
 
 Rows without an id pass stages 2 and 3, whose decisions are about ids; rows that share an id go or stay together
-there. Further columns are carried along.
+in stage 3. Further columns are carried along.
 """
 
 from __future__ import annotations
@@ -40,8 +40,9 @@ def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 def near_duplicate_removal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship_package(spark)
-    marked = near_duplicates(docs, shingle=5, similarity=(80, 100))
-    return _without(docs, marked.where(~F.col("kept")).select("doc_id").distinct())
+    marked = near_duplicates(docs, shingle=5, similarity=(80, 100), by_text=True)
+    gone = marked.where(~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash")).distinct()
+    return docs.join(gone, (F.col("doc_id") == F.col("_id")) & (F.xxhash64("text") == F.col("_hash")), "left_anti").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
