@@ -2,12 +2,14 @@
 
 Merges never cross a pre-token, so a batch is cut into pre-tokens with array operations and the library encodes
 each distinct pre-token once for each worker; the ids of the texts are then gathered from that store. Strings of
-special tokens in a text count as ordinary text.
+added tokens (``<|endoftext|>``) in a text get those tokens' ids, as the library has it: texts are cut there first,
+and such a string is a pre-token of its own.
 """
 
 from __future__ import annotations
 
 import os
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -44,7 +46,11 @@ class PretokenEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(file)
-        self.library.encode_special_tokens = True
+        added = self.library.get_added_tokens_decoder().values()
+        if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added):
+            raise ValueError(f"{file}: added tokens that depend on what is around them")
+        self.added = tuple(sorted((t.content for t in added), key=len, reverse=True))
+        self._added = re.compile("|".join(map(re.escape, self.added))) if self.added else None
         self._clear()
 
     def _clear(self) -> None:
@@ -79,6 +85,16 @@ class PretokenEncoder:
             at = np.searchsorted(self.keys, keys)
         return self.slot[at][which]
 
+    def _added_spans(self, text: str, first: np.ndarray) -> list[tuple[int, int]]:
+        """Where added tokens stand in texts that lie end to end; a string across two texts is none."""
+        found, at = [], 0
+        while self._added and (m := self._added.search(text, at)):
+            a, b = m.span()
+            at = a + 1 if first[a + 1 : b].any() else b
+            if at == b:
+                found.append((a, b))
+        return found
+
     def _slices(self, column: pa.Array) -> Iterator[tuple]:
         for row, offsets, data in text_slices(column):
             text = data.tobytes().decode("utf-8", "surrogatepass")
@@ -86,7 +102,15 @@ class PretokenEncoder:
             before = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])[offsets]  # code points before each text
             first = np.zeros(len(cp) + 1, bool)
             first[before] = True
+            spans = self._added_spans(text, first)
+            for a, b in spans:
+                first[a] = first[b] = True
             start = pretoken_starts(cp, first[:-1])
+            if spans:
+                inside = np.zeros(len(cp) + 1, bool)
+                for a, b in spans:
+                    inside[a + 1 : b] = True
+                start = start[~inside[start]]
             slot = self.slots_of(cp, text, start) if len(start) else np.zeros(0, np.int64)
             yield row, text, before, start, slot, np.searchsorted(start, before)  # last: pre-tokens before each text
 

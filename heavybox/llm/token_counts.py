@@ -3,10 +3,11 @@
 Leaves hold blocks of pre-tokens (code points and ids of each), inner nodes the sums below them, so the count of
 a document is its root and a position is found in logarithmic time. An edit (position, code points to delete,
 text to insert) re-encodes only pre-tokens that it can change: from the start of the last one that begins
-CONTEXT code points or more before the edit, to the first old boundary behind it at which the new text splits too.
+``context`` code points or more before the edit, to the first old boundary behind it at which the new text splits too.
 Behind such a boundary the splits are the old ones, because the pattern never looks back; before the start they are,
-because it looks ahead CONTEXT code points at most beyond a pre-token's end. The sums on the paths from the
-changed leaves to the root are updated.
+because it looks ahead CONTEXT code points at most beyond a pre-token's end. An edit can also make or break the
+string of an added token (``<|endoftext|>``), so the context is at least as long as the longest of them. The sums
+on the paths from the changed leaves to the root are updated.
 
 Trees can be kept: ``token_trees`` returns the leaves as arrays, which ``count_edits`` takes back.
 
@@ -17,6 +18,7 @@ null ids and further columns don't matter; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,19 +37,24 @@ COUNTS = "doc_id bigint, n_tokens bigint, n_tokens_edited bigint, n_pretokens bi
 _pattern = None
 
 
-def _split(text: str) -> list[str]:
+def _split(text: str, added: tuple[str, ...] = ()) -> list[str]:
+    """The pre-tokens of a text; strings of added tokens (longest first) are cut out before."""
     global _pattern
     if _pattern is None:
         import regex
 
         # the pre-token pattern of the byte-level vocabulary: fixed values
         _pattern = regex.compile(r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+""")
-    return _pattern.findall(text)
+    if not any(a in text for a in added):
+        return _pattern.findall(text)
+    pieces = re.split("(" + "|".join(map(re.escape, added)) + ")", text)
+    return [w for i, x in enumerate(pieces) for w in ([x] if i % 2 else _pattern.findall(x))]
 
 
 class TokenTree:
-    def __init__(self, text: str, lengths: list[int], sizes: list[int], count):
+    def __init__(self, text: str, lengths: list[int], sizes: list[int], count, added: tuple[str, ...] = ()):
         self.text, self.count, self.reencoded = text, count, 0
+        self.added, self.context = added, max([CONTEXT, *map(len, added)])
         self._build(lengths, sizes)
 
     def _build(self, lengths: list[int], sizes: list[int]) -> None:
@@ -87,14 +94,14 @@ class TokenTree:
         end = min(len(self.text), position + max(0, remove))
         grown = len(insert) - (end - position)
         old, self.text = len(self.text), self.text[:position] + insert + self.text[end:]
-        first = self._find(max(0, position - CONTEXT)) if position > CONTEXT else (0, 0, 0)
+        first = self._find(max(0, position - self.context)) if position > self.context else (0, 0, 0)
         reach = 16
         while True:
             # the old boundary at or behind the edit's end, further away at each try
             goal = min(old, end + reach)
             last = self._find(goal)
-            whole = goal == old or last[2] + grown + CONTEXT >= len(self.text)
-            words = _split(self.text[first[2] :] if whole else self.text[first[2] : last[2] + grown + CONTEXT + 1])
+            whole = goal == old or last[2] + grown + self.context >= len(self.text)
+            words = _split(self.text[first[2] :] if whole else self.text[first[2] : last[2] + grown + self.context + 1], self.added)
             if whole:
                 last = self._find(old)
                 break
@@ -167,7 +174,7 @@ def count_edits(docs: DataFrame, edits: Column, *, key: str = "doc_id", text: st
                 after, redone = before, 0
                 todo = changes[row].as_py()
                 if todo:
-                    tree = TokenTree(body, lengths.tolist(), sizes.tolist(), bpe.count)
+                    tree = TokenTree(body, lengths.tolist(), sizes.tolist(), bpe.count, bpe.added)
                     for e in todo:
                         tree.edit(e["position"] or 0, e["remove"] or 0, e["insert"] or "")
                     after, redone = tree.tokens, tree.reencoded

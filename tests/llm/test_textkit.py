@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 from heavybox.llm import textkit as T
 from heavybox.llm.encoder import encoder, vocabulary
 
-ALPHABET = list("ab'stremdlvAé9  \n\t\r.!,-١中 　\x1c😀_<|>") + ["'s", "'re", "'ll", "  ", " '"]
+ALPHABET = list("ab'stremdlvAé9  \n\t\r.!,-١中 　\x1c😀_<|>") + ["'s", "'re", "'ll", "  ", " '", "<|endoftext|>", "endoftext"]
 
 
 def pieces(rng, n):
@@ -21,8 +21,8 @@ def test_ids_equal_the_library():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(vocabulary())
-    t.encode_special_tokens = True
-    texts = [*pieces(random.Random(1), 3000), "", None, " ", "'", "''s", "it's'll", "<|endoftext|> a", "x" * 5000]
+    added = ["a <|endoftext|> b", "<|endoftext|>", "<|endoftext|><|endoftext|>'s", "<|endoftext|", "><|endof", "text|>", "a  <|endoftext|>  <|endoftext|>\n", "<|<|endoftext|>|>"]
+    texts = [*pieces(random.Random(1), 3000), "", None, " ", "'", "''s", "it's'll", "<|endoftext|> a", "x" * 5000, *added]
     want = [t.encode(x or "", add_special_tokens=False).ids for x in texts]
     got = []
     for _, counts, ids in encoder().encode(pa.array(texts)):
@@ -37,7 +37,6 @@ def test_ids_equal_the_library_on_any_text(texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(vocabulary())
-    t.encode_special_tokens = True
     got = [int(c) for _, counts, _ in encoder().encode(pa.array(texts, pa.string())) for c in counts]
     assert got == [len(t.encode(x, add_special_tokens=False).ids) for x in texts]
 

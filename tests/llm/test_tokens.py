@@ -17,9 +17,7 @@ from .helpers import corpus, docs_frame
 def library():
     from tokenizers import Tokenizer
 
-    t = Tokenizer.from_file(vocabulary())
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(vocabulary())
 
 
 def test_random_access_equals_the_ids():
@@ -43,7 +41,7 @@ def test_random_access_equals_the_ids():
 
 @pytest.mark.parametrize("size", [100, 1 << 20])
 def test_token_documents_equal_brute_force(spark, library, size):
-    rows = corpus()
+    rows = [*corpus(), (500, "a <|endoftext|> b"), (501, "<|endoftext|>"), (502, "<|endof"), (503, "text|>  <|endoftext|>\n")]
     got = token_documents(docs_frame(spark, rows, extra=True), file_tokens=size).toPandas()
     order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
     start, want = 0, []
@@ -81,18 +79,19 @@ def test_pattern_is_the_vocabularys():
 
 def test_trees_equal_a_full_count(library):
     rng = random.Random(4)
-    signs = list("ab 'srevlt\n\t .,19é") + ["  ", "'re", " the"]
+    signs = list("ab 'srevlt\n\t .,19é") + ["  ", "'re", " the", "<|endoftext|>", "<|endof", "text|>", "|>"]
+    added = ("<|endoftext|>",)
     count = lambda ws: [len(e.ids) for e in library.encode_batch(ws, add_special_tokens=False)]
     for trial in range(150):
         text = "".join(rng.choices(signs, k=rng.choice([0, 3, 40, 3000])))
-        w = _split(text)
-        tree = TokenTree(text, [len(x) for x in w], count(w), count)
+        w = _split(text, added)
+        tree = TokenTree(text, [len(x) for x in w], count(w), count, added)
         for _ in range(8):
             p, r, s = rng.randrange(-2, len(tree.text) + 3), rng.choice([0, 1, 5, 200]), "".join(rng.choices(signs, k=rng.choice([0, 1, 6, 90])))
             want = brute(tree.text, [(p, r, s)])
             tree.edit(p, r, s)
             assert tree.text == want
-            assert [x for leaf in tree.leaves for x in leaf[0]] == [len(x) for x in _split(want)], trial
+            assert [x for leaf in tree.leaves for x in leaf[0]] == [len(x) for x in _split(want, added)], trial
             assert tree.tokens == len(library.encode(want, add_special_tokens=False).ids)
 
 
@@ -106,7 +105,7 @@ def test_an_edit_encodes_little(library):
 
 
 def test_count_edits(spark, library):
-    rows = corpus()
+    rows = [*corpus(), (500, "a <|endoftext|> b"), (501, "<|endoftext|>"), (502, "<|<|endoftext|> x")]
     script = "array(named_struct('position', 3, 'remove', 4, 'insert', 'xyz '), named_struct('position', 9999999, 'remove', 1, 'insert', null), named_struct('position', 0, 'remove', 0, 'insert', '\\n'))"
     edits = F.expr(f"if(pmod(doc_id, 3) = 0, null, {script})")
     docs = docs_frame(spark, rows, extra=True)
