@@ -3,15 +3,15 @@
 Fitting. Features are words and their proper prefixes of 3 to 8 bytes (inflected insults share a stem). Each gets
 the log-odds of its document frequencies in toxic and clean training documents under an informative Dirichlet
 prior (its share in both classes, times ``prior_weight`` of all counts), pulled towards zero by ``caution``
-standard deviations; features that this leaves at zero aren't kept, and of the others at most ``max_terms``, those
-with the largest scores. A word scores as that of its features which is farthest from zero. A drift of ``drift`` a word makes the expected score of clean text
+standard deviations; features that this leaves at zero aren't kept, all others are: their number is bounded by the
+training sample's. A word scores as that of its features which is farthest from zero. A drift of ``drift`` a word makes the expected score of clean text
 negative. The scale of the extreme-value law solves sum p(s) exp(lambda s) = 1 over the clean scores.
 
 Scoring. A linear scan (of the words with positive scores and the sums between them) finds all maximal segments
 of a document. A segment of score S in a text of N words has E = N exp(-lambda S) expected equals by chance;
 those with E < ``expected`` are significant. The evidence of a document is the sum of -ln E over its significant
 segments, or the largest -ln E if there is none. A logistic curve, fitted on counts of the training documents'
-evidence in bins, turns it into the score.
+evidence in bins (BINS_A_UNIT a unit between LOW and HIGH, beyond which the curve is flat), turns it into the score.
 
 Training labels may be a bounded sample: at most ``max_train`` labelled documents, those with the smallest seeded
 hashes of their ids. It is broadcast; nothing else that grows with the data is.
@@ -222,7 +222,7 @@ def _fit_logistic(x: np.ndarray, toxic: np.ndarray, clean: np.ndarray) -> tuple[
 
 def fit_toxicity(
     docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", usable: Column | None = None, max_train: int = 50_000,
-    max_terms: int = 200_000, prior_weight: float = 0.1, caution: float = 3.0, drift: float = 0.02, expected: float = 0.05,
+    prior_weight: float = 0.1, caution: float = 3.0, drift: float = 0.02, expected: float = 0.05,
 ) -> ToxicityModel:
     """Fits on the labels that ``usable`` (a condition on their key) admits."""
     known = labels.where(F.col(key).isNotNull() & F.col(label).isNotNull())
@@ -247,7 +247,7 @@ def fit_toxicity(
     delta = odds(F.col("toxic"), all_.t) - odds(F.col("clean"), all_.c)
     spread = F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
     score = F.signum(delta) * F.greatest(F.abs(delta) - caution * spread, F.lit(0.0))
-    terms = counts.withColumn("score", score).where("score <> 0").orderBy(F.desc(F.abs("score")), "word").limit(max_terms).select("word", "score", "clean").toPandas()
+    terms = counts.withColumn("score", score).where("score <> 0").select("word", "score", "clean").toPandas()
     drop_table(counts)
     terms = terms.assign(word=terms.word.to_numpy().view(np.uint64)).sort_values("word")
     m.words, m.scores = terms.word.to_numpy(), terms.score.to_numpy()
@@ -278,4 +278,5 @@ def score_toxicity(docs: DataFrame, m: ToxicityModel, *, text: str = "text", pas
 
 
 def held_out(key: str = "doc_id") -> Column:
-    return F.crc32(F.col(key).cast("string").cast("binary")) % 5 == 0
+    """Whether a document's labels are kept from training; false for a null id, which has no labels."""
+    return F.coalesce(F.crc32(F.col(key).cast("string").cast("binary")) % 5 == 0, F.lit(False))

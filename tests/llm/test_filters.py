@@ -2,6 +2,7 @@ import hashlib
 import io
 import math
 import random
+import re
 import zlib
 from collections import Counter, defaultdict
 
@@ -244,6 +245,86 @@ def test_toxicity_learns_and_marks_passages(spark):
             assert any(w in c for c in cut for w in ("idiot", "scum", "trash"))
 
 
+def brute_scores(rows, label, to_score):
+    """The model's definition in plain Python: every text's score."""
+
+    def split(t):
+        return re.findall(rb"[0-9a-z\x80-\xff]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), (t or "").encode()))
+
+    def features(w):
+        return [("w", w), *((n, w[:n]) for n in range(3, 9) if len(w) > n)]
+
+    count = defaultdict(lambda: [0, 0])
+    for i, t in rows:
+        if i in label:
+            for f in {f for w in split(t) for f in features(w)}:
+                count[f][1 - label[i]] += 1
+    t, c = (sum(x[k] for x in count.values()) for k in (0, 1))
+    weight = 0.1 * (t + c)
+    score = {}
+    for f, (x, y) in count.items():
+        prior = (x + y) * weight / (t + c)
+        delta = math.log((x + prior) / (t + weight - x - prior)) - math.log((y + prior) / (c + weight - y - prior))
+        left = abs(delta) - 3 * math.sqrt(1 / (x + prior) + 1 / (y + prior))
+        if left > 0:
+            score[f] = math.copysign(left, delta)
+    mass = [(s - 0.02, count[f][1] + 1 / len(score)) for f, s in score.items()]
+    mass.append((-0.02, max(1.0, c - sum(count[f][1] for f in score))))
+    whole = sum(m for _, m in mass)
+    lo, hi = 1e-9, 100.0
+    for _ in range(200):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if sum(m / whole * math.exp(min(700, mid * s)) for s, m in mass) < 1 else (lo, mid)
+
+    def evidence(text):
+        s = []
+        for w in split(text):
+            found = [score[f] for f in features(w) if f in score]
+            s.append((max(found, key=abs) if found else 0.0) - 0.02)
+        size = math.log(max(len(s), 1))
+        run = np.concatenate([[0], np.cumsum(s)])
+
+        def segments(a, b):
+            if a >= b or max(s[a:b]) <= 0:
+                return []
+            d = run[None, a + 1 : b + 1] - run[a:b, None]
+            d[np.tril_indices(b - a, -1)] = -np.inf
+            i, j = np.unravel_index(np.argmax(d), d.shape)
+            return [float(d[i, j]), *segments(a, a + i), *segments(a + j + 1, b)]
+
+        strong = [lo * x - size for x in segments(0, len(s))]
+        significant = [x for x in strong if -x < math.log(0.05)]
+        return max(-64.0, min(256.0, sum(significant) if significant else max([-size, *strong])))
+
+    x = np.array([(math.floor(evidence(t) * 8) + 0.5) / 8 for i, t in rows if i in label])
+    y = np.array([label[i] for i, _ in rows if i in label])
+    beta, ridge = np.array([math.log((y.sum() + 0.5) / ((1 - y).sum() + 0.5)), 0.0]), 1e-3
+    design = np.stack([np.ones(len(x)), x], 1)
+    for _ in range(200):
+        q = 1 / (1 + np.exp(-design @ beta))
+        step = np.linalg.solve(design.T @ (design * (q * (1 - q))[:, None]) + ridge * np.eye(2), design.T @ (y - q) - ridge * beta)
+        beta = beta + step * min(1.0, 5 / max(abs(step).max(), 1e-12))
+    return [1 / (1 + math.exp(-(beta[0] + beta[1] * evidence(t)))) for t in to_score]
+
+
+def test_toxicity_scores_equal_brute_force(spark):
+    rows, labels = toxic_corpus(240)
+    rng = random.Random(2)
+    rows = [(i, f"{t} {rng.choice(['nice', 'Kind', 'gut'])}-{rng.choice(['mild', 'idiots', 'friendly'])}" if i % 3 else t) for i, t in rows]
+    texts = [t for _, t in rows] + ["", None, "You IDIOT! trashing", "Grüße, Scum"]
+    label = {i: t for i, _, t in labels if i % 4}
+    m = X.fit_toxicity(docs_frame(spark, rows), spark.createDataFrame(list(label.items()), "doc_id long, toxic int"))
+    got = {r.doc_id: r.score for r in X.score_toxicity(docs_frame(spark, list(enumerate(texts))), m).collect()}
+    want = dict(enumerate(brute_scores(rows, label, texts)))
+    assert got == pytest.approx(want, abs=1e-6)
+    assert max(want.values()) > 0.9 and min(want.values()) < 0.1
+
+
+def test_rows_without_an_id_are_not_held_out(spark):
+    got = docs_frame(spark, [(None, "x"), (5, "y"), (6, "z"), (8, "z")]).select("doc_id", X.held_out().alias("h")).collect()
+    assert {(r.doc_id, r.h) for r in got} == {(i, i is not None and zlib.crc32(str(i).encode()) % 5 == 0) for i in (None, 5, 6, 8)}
+
+
 def test_toxicity_without_labels(spark):
     rows, labels = toxic_corpus(30)
     docs = docs_frame(spark, rows)
