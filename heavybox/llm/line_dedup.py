@@ -3,19 +3,19 @@
 A line's key is the line without blanks at its ends, A-Z lower-cased. Keys of at least ``min_chars`` code points
 in at least ``min_documents`` documents lose all their lines except in the document with the largest id.
 
-1. Each document gives the 64-bit hashes of its distinct long keys; a task drops what it has met before only by
-   marking it as met twice, and sends (segment, hash, twice) on. Segments are ranges of hashes of about
-   ``segment_keys`` keys.
+1. Each slice of texts gives the 64-bit hashes of its distinct long keys with their numbers of documents. Segments are
+   ranges of hashes of about ``segment_keys`` keys, and as many as the keys need; there is no bound on them.
 2. The owner of a segment streams its hashes through two Bloom filters: a hash found in the once-seen filter
-   goes into the twice-seen one. Both have 2^b bits for a segment, so a task's memory is fixed. Twice-seen
-   filters, at most ``filter_bytes`` for all segments together, are the only thing that is broadcast: the number
-   of segments follows from the keys, and beyond the bound each filter takes more keys than it is meant for, which
-   makes more false suspects and costs shuffle, never results.
-3. A second pass over the texts sends only suspected lines, with whole keys, to an exact count of documents.
-   Confirmed keys come back to the documents as lists of (document, key hash) to drop.
+   goes into the twice-seen one. Both have 2^b bits, fixed by the keys of a segment, so a task's memory and the rate
+   of false suspects are the same at any size. Twice-seen filters are a table; nothing is broadcast or collected.
+3. The documents' hashes go to their segment's filter, which answers with suspects. A segment with very many
+   sightings (a line that a third of all documents share) has its filter in as many places as it needs.
+4. Only suspected lines, with whole keys, go to an exact count of documents. Confirmed keys come back to the
+   documents as lists of key digests to drop.
 
 Counts are pre-aggregated for each key and document, so a line that a third of all documents share is one row a
-document on the exact path, split like any skewed join.
+document on the exact path, split like any skewed join. Rows are told apart by id and hash of their text, so that
+rows without an id, or with the same one, make no common list.
 
 Edge cases: a null or empty text is one empty line and comes back as the empty text; null ids count as one
 document below all others; rows that share an id are one document; an empty table gives an empty result; further
@@ -29,7 +29,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import drop_table, save_table
@@ -93,71 +94,121 @@ class BloomPair:
 
 
 def _sightings(min_chars: int, segments: int):
-    """Distinct keys of each document, one row for each key of a task's slice."""
+    """Distinct keys of each slice of texts with the number of its documents that hold them."""
 
     def sightings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for _, offsets, data in text_slices(batch.column(0)):
                 h, row, _, _ = line_keys(offsets, data, min_chars)
-                if not len(h):
-                    continue
-                # distinct within a document, then counted within the slice
-                order = np.lexsort((row, h))
-                h, row = h[order], row[order]
-                new = np.ones(len(h), bool)
-                new[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
-                keys, n = np.unique(h[new], return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(_segment(keys, segments)), pa.array(keys.view(np.int64)), pa.array(n > 1)], ["segment", "h", "again"])
+                if len(h):
+                    h, _ = _once_a_row(h, row)
+                    keys, n = np.unique(h, return_counts=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(_segment(keys, segments)), pa.array(keys.view(np.int64)), pa.array(n.astype(np.int64))], ["segment", "h", "n"])
 
     return sightings
 
 
+def _once_a_row(h: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    order = np.lexsort((row, h))
+    h, row = h[order], row[order]
+    new = np.ones(len(h), bool)
+    new[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
+    return h[new], row[new]
+
+
 def _segment(h: np.ndarray, segments: int) -> np.ndarray:
-    return ((mix(h) >> U(32)) % U(segments)).astype(np.int32)
+    return (mix(h) % U(segments)).astype(np.int64)
+
+
+def _runs(segment: np.ndarray) -> Iterator[tuple[int, int]]:
+    edges = np.concatenate([[0], np.flatnonzero(np.diff(segment)) + 1, [len(segment)]])
+    return ((a, b) for a, b in zip(edges[:-1], edges[1:], strict=True) if b > a)
 
 
 def _filters(bits: int):
-    """Twice-seen filters of the segments that a task owns; rows come sorted by segment."""
+    """Twice-seen filters of the segments that a task owns, and their sightings; rows come sorted by segment."""
 
     def filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, pair = None, None
+        now, pair, rows = None, None, 0
+
+        def told() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([pair.packed()], pa.binary()), pa.array([rows], pa.int64())], ["segment", "bits", "rows"])
+
         for batch in batches:
-            segment, h, again = batch.column(0).to_numpy(), batch.column(1).to_numpy().view(U), batch.column(2).to_numpy(zero_copy_only=False)
-            edges = np.concatenate([[0], np.flatnonzero(np.diff(segment)) + 1, [len(segment)]])
-            for a, b in zip(edges[:-1], edges[1:], strict=True):
-                if a == b:
-                    continue
+            segment, h, n = batch.column(0).to_numpy(), batch.column(1).to_numpy().view(U), batch.column(2).to_numpy()
+            for a, b in _runs(segment):
                 if segment[a] != now:
                     if pair:
-                        yield pa.RecordBatch.from_pydict({"segment": pa.array([now], pa.int32()), "bits": [pair.packed()]})
-                    now, pair = int(segment[a]), BloomPair(bits)
-                pair.add(h[a:b], again[a:b])
+                        yield told()
+                    now, pair, rows = int(segment[a]), BloomPair(bits), 0
+                pair.add(h[a:b], n[a:b] > 1)
+                rows += int(n[a:b].sum())
         if pair:
-            yield pa.RecordBatch.from_pydict({"segment": pa.array([now], pa.int32()), "bits": [pair.packed()]})
+            yield told()
 
     return filters
 
 
-def _suspects(min_chars: int, segments: int, bits: int, filters):
-    def suspects(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = filters.value
-        table = np.zeros((segments, 1 << (bits - 3)), np.uint8)
-        for segment, packed in rows:
-            table[segment] = np.frombuffer(packed, np.uint8)
+def _asked(min_chars: int, segments: int):
+    """The distinct keys of each document, for the filters of their segments."""
+
+    def asked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first, offsets, data in text_slices(batch.column(1)):
+                h, row, _, _ = line_keys(offsets, data, min_chars)
+                if len(h):
+                    h, row = _once_a_row(h, row)
+                    at = pa.array(first + row)
+                    yield pa.RecordBatch.from_arrays([pa.array(_segment(h, segments)), pa.array(h.view(np.int64)), batch.column(0).take(at), batch.column(2).take(at)], ["segment", "h", "doc_id", "text_hash"])
+
+    return asked
+
+
+def _answers(bits: int):
+    """Of rows sorted by segment, in each segment its filter first, the hashes that the filter holds."""
+
+    def answers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, table = None, None
+        for batch in batches:
+            segment, h = batch.column(0).to_numpy(), batch.column(1).fill_null(0).to_numpy().view(U)
+            hit, asks = np.zeros(len(h), bool), batch.column(4).is_null().to_numpy(zero_copy_only=False)
+            for a, b in _runs(segment):
+                if segment[a] != now:
+                    now, table = segment[a], np.frombuffer(batch.column(4)[a].as_py(), np.uint8)
+                    a += 1
+                found = np.ones(b - a, bool)
+                for p in _positions(h[a:b], bits):
+                    found &= (table[p >> 3] >> (p & 7).astype(np.uint8)) & 1 > 0
+                hit[a:b] = found
+            yield batch.select(["doc_id", "text_hash", "h"]).filter(pa.array(hit & asks))
+
+    return answers
+
+
+def _suspected(min_chars: int):
+    """The whole keys of the lines whose hashes are listed."""
+
+    def suspected(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column(0)
+            lists = batch.column(3)
+            many = pc.list_value_length(lists).to_numpy(zero_copy_only=False)
+            listed = lists.flatten().to_numpy().view(U)
+            start_of = np.concatenate([[0], np.cumsum(many)]).astype(np.int64)
             for first, offsets, data in text_slices(batch.column(1)):
                 h, row, start, end = line_keys(offsets, data, min_chars)
-                hit, segment = np.ones(len(h), bool), _segment(h, segments)
-                for p in _positions(h, bits):
-                    hit &= (table[segment, p >> 3] >> (p & 7).astype(np.uint8)) & 1 > 0
-                at = np.flatnonzero(hit)
+                here = np.repeat(np.arange(len(offsets) - 1), many[first : first + len(offsets) - 1])
+                part = listed[start_of[first] : start_of[first + len(offsets) - 1]]
+                kind = np.dtype([("row", np.int64), ("h", U)])
+                wanted, held = np.zeros(len(part), kind), np.zeros(len(h), kind)
+                wanted["row"], wanted["h"], held["row"], held["h"] = here, part, row, h
+                at = np.flatnonzero(np.isin(held, wanted))
                 if len(at):
                     low = _LOWER[data].tobytes()
                     keys = [low[a:b] for a, b in zip(start[at], end[at], strict=True)]
-                    yield pa.RecordBatch.from_arrays([ids.take(pa.array(first + row[at])), pa.array(keys, pa.binary())], ["doc_id", "key"])
+                    rows = pa.array(first + row[at])
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(2).take(rows), pa.array(keys, pa.binary())], ["doc_id", "text_hash", "key"])
 
-    return suspects
+    return suspected
 
 
 def _digest(key: bytes) -> bytes:
@@ -169,7 +220,7 @@ def _without(min_chars: int):
 
     def without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, texts, lists = (batch.column(i) for i in range(3))
+            ids, texts, lists = (batch.column(i) for i in (0, 1, 3))
             total, dropped, kept = [], [], []
             for i in range(batch.num_rows):
                 text, gone = texts[i].as_py() or "", lists[i].as_py()
@@ -195,30 +246,55 @@ def _key(line: str) -> bytes:
     return line.strip(" \t\n\v\f\r").encode("utf-8", "surrogatepass").translate(_LOWER_BYTES)
 
 
-def dedup_lines(
-    docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_chars: int = 20, min_documents: int = 3, segment_keys: int = 1 << 16, filter_bytes: int = 64 << 20,
-) -> DataFrame:
-    """doc_id, n_lines, n_dropped and kept (the text that stays) of every row."""
+def _rows(docs: DataFrame, key: str, text: str) -> DataFrame:
+    return docs.select(F.col(key).cast("bigint").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("text_hash"))
+
+
+def suspects(docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_chars: int = 20, segment_keys: int = 1 << 16) -> DataFrame:
+    """doc_id, text_hash, h: the hashes of lines that twice-seen filters hold, of each document."""
     spark = docs.sparkSession
-    narrow = docs.select(F.col(key).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
+    narrow = _rows(docs, key, text)
     # line breaks are an upper bound of the keys, from one aggregation
     lines = narrow.agg(F.sum(F.length("text") - F.length(F.replace(F.col("text"), F.lit("\n"), F.lit(""))) + 1)).first()[0] or 0
-    bits = int(segment_keys * BITS_A_KEY - 1).bit_length()
-    most = max(1, filter_bytes >> (bits - 3))
-    segments = int(min(most, max(1, -(-lines // segment_keys))))
-    seen = narrow.select("text").mapInArrow(_sightings(min_chars, segments), "segment int, h bigint, again boolean")
-    owned = seen.repartition(segments, "segment").sortWithinPartitions("segment")
-    twice = save_table(owned.mapInArrow(_filters(bits), "segment int, bits binary"), "filters")
-    filters = spark.sparkContext.broadcast([(r.segment, bytes(r.bits)) for r in twice.collect()])  # at most filter_bytes
-
-    suspects = narrow.mapInArrow(_suspects(min_chars, segments, bits, filters), "doc_id bigint, key binary")
+    segments = max(1, -(-lines // segment_keys), min(lines, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    bits = max(10, (-(-lines // segments) * BITS_A_KEY).bit_length())
+    seen = narrow.select("text").mapInArrow(_sightings(min_chars, segments), "segment bigint, h bigint, n bigint")
+    owned = seen.repartition("segment").sortWithinPartitions("segment")
+    twice = save_table(owned.mapInArrow(_filters(bits), "segment bigint, bits binary, rows bigint"), "filters")
+    # places of a filter: one for each 4 * segment_keys sightings
+    places = F.ceil(F.col("rows") / (4 * segment_keys)).cast("bigint")
+    wide = save_table(twice.select("segment", places.alias("places")).where("places > 1"), "wide-segments")
+    asked = narrow.mapInArrow(_asked(min_chars, segments), "segment bigint, h bigint, doc_id bigint, text_hash bigint").join(wide, "segment", "left")
+    asked = asked.withColumn("place", F.pmod("text_hash", F.coalesce("places", F.lit(1).cast("bigint")))).drop("places")
+    placed = twice.select("segment", F.explode(F.sequence(F.lit(0).cast("bigint"), places - 1)).alias("place"), "bits")
+    both = asked.unionByName(placed, allowMissingColumns=True).repartition("segment", "place")
+    # a row for a filter, then those that ask it; another place of the same segment has the same filter
+    ordered = both.sortWithinPartitions("segment", F.col("bits").isNull()).select("segment", "h", "doc_id", "text_hash", "bits")
+    found = save_table(ordered.mapInArrow(_answers(bits), "doc_id bigint, text_hash bigint, h bigint"), "suspects")
+    drop_table(twice)
+    drop_table(wide)
+    return found
+
+
+def dedup_lines(docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_chars: int = 20, min_documents: int = 3, segment_keys: int = 1 << 16) -> DataFrame:
+    """doc_id, n_lines, n_dropped and kept (the text that stays) of every row."""
+    narrow = _rows(docs, key, text)
+    suspected = suspects(docs, key=key, text=text, min_chars=min_chars, segment_keys=segment_keys)
+    lists = suspected.groupBy("doc_id", "text_hash").agg(F.collect_set("h").alias("hashes"))
+    keys = _with_lists(narrow, lists, "hashes", "inner").mapInArrow(_suspected(min_chars), "doc_id bigint, text_hash bigint, key binary")
+    found = save_table(keys.distinct(), "suspected-keys")
     # null ids are one document below all others
-    found = save_table(suspects.select("doc_id", F.unhex(F.md5("key")).alias("digest"), "key").distinct(), "suspects")
-    largest = found.groupBy("key").agg(F.max("doc_id").alias("last"), F.count("*").alias("n")).where(F.col("n") >= min_documents)
+    largest = found.select("key", "doc_id").distinct().groupBy("key").agg(F.max("doc_id").alias("last"), F.count("*").alias("n")).where(F.col("n") >= min_documents)
     largest = save_table(largest, "repeated")  # a join of two tables is one that Spark can split at a hot key
     gone = found.join(largest, "key").where(F.col("last").isNotNull() & (F.col("doc_id").isNull() | (F.col("doc_id") < F.col("last"))))
-    lists = save_table(gone.groupBy("doc_id").agg(F.collect_set("digest").alias("gone")), "dropped")
-    for t in (found, twice, largest):
+    dropped = save_table(gone.groupBy("doc_id", "text_hash").agg(F.collect_set(F.unhex(F.md5("key"))).alias("gone")), "dropped")
+    for t in (suspected, found, largest):
         drop_table(t)
-    joined = narrow.join(lists.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    return joined.select("doc_id", "text", "gone").mapInArrow(_without(min_chars), "doc_id bigint, n_lines bigint, n_dropped bigint, kept string")
+    return _with_lists(narrow, dropped, "gone", "left").mapInArrow(_without(min_chars), "doc_id bigint, n_lines bigint, n_dropped bigint, kept string")
+
+
+def _with_lists(narrow: DataFrame, lists: DataFrame, name: str, how: str) -> DataFrame:
+    """Rows with their lists, by id and text; a document's lists are no longer than its lines."""
+    own = lists.select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), name)
+    same = (F.col("text_hash") == F.col("_hash")) & F.col("doc_id").eqNullSafe(F.col("_id"))
+    return narrow.join(own, same, how).select("doc_id", "text", "text_hash", name)

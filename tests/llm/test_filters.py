@@ -13,7 +13,7 @@ from heavybox.llm import toxicity as X
 from heavybox.llm import warc as W
 from heavybox.llm.components import connected_components
 from heavybox.llm.decontaminate import contaminated
-from heavybox.llm.line_dedup import BloomPair, dedup_lines
+from heavybox.llm.line_dedup import BloomPair, dedup_lines, suspects
 from heavybox.llm.neardup import near_duplicates
 from heavybox.llm.queries import URL_RULES
 from heavybox.llm.topk import exact_top_k
@@ -489,15 +489,26 @@ def brute_lines(rows):
     return out
 
 
-@pytest.mark.parametrize("segment,total", [(1 << 16, 64 << 20), (64, 4096), (64, 32)])
-def test_lines_equal_brute_force(spark, segment, total):
+@pytest.mark.parametrize("segment", [1 << 16, 64, 4])
+def test_lines_equal_brute_force(spark, segment):
     rows = corpus()
-    out = dedup_lines(docs_frame(spark, rows, extra=True), segment_keys=segment, filter_bytes=total)
+    rows += [(None, f"{i}\nA line that MANY documents share with others") for i in range(9)] + [(411, f"a text of its own with the number {i % 3}") for i in range(6)]
+    out = dedup_lines(docs_frame(spark, rows, extra=True), segment_keys=segment)
     got = [(r.doc_id, r.n_lines, r.n_dropped, hashlib.sha256(r.kept.encode()).hexdigest()) for r in out.collect()]
     assert sorted(got, key=str) == sorted(brute_lines(rows), key=str)
     assert dedup_lines(docs_frame(spark, [])).count() == 0
 
 
+def test_false_suspects_stay_few_at_any_load(spark):
+    """As many keys as 4000 segments are made for; one line is in every document, so its segment is in many places."""
+    rng = random.Random(5)
+    rows = [(i, "\n".join([*(sentence(rng, 12, 10**6) for _ in range(100)), "the one line that all of the documents share"])) for i in range(300)]
+    found = suspects(docs_frame(spark, rows), segment_keys=8).collect()
+    by_hash = Counter(r.h for r in found)
+    assert max(by_hash.values()) == 300
+    assert len(found) - 300 < 0.05 * 300 * 100
+
+
 def test_blooms_miss_no_repeat():
     rng = np.random.default_rng(1)
     h = rng.integers(0, 2**63, 4000).astype(np.uint64)
