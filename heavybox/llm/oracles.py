@@ -15,6 +15,21 @@ ORACLES = {
         )
         select query_id, cast(rank as integer) as rank, vec_id, cast(score as bigint) as score from r where rank <= 5
     """,
+    "url_rules": """
+        with u as (
+            select page_id, case when contains(url, '://') then substr(url, instr(url, '://') + 3) else '' end as rest from pages
+        ), s as (
+            select page_id, translate(regexp_extract(rest, '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as host,
+                   regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) as path
+            from u
+        )
+        select page_id, host, path, (
+            select r from (values ('com/en/'), ('example.com/en/7'), ('net/de/'), ('example.net/de/8'), ('org/es/')) t(r)
+            where ('.' || host).ends_with('.' || split_part(r, '/', 1)) and starts_with(path, substr(r, instr(r, '/')))
+            order by length(r) desc limit 1
+        ) as rule
+        from s
+    """,
     "op7_warc": """
         with p as (
             select page_id, strlen(coalesce(html, '')) as n, sha1(coalesce(html, '')) as h from pages

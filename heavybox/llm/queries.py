@@ -17,6 +17,13 @@ def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filter_urls(table(spark, sf_dir, "pages"), URL_RULES)
 
 
+def url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of op1_url_filter that SQL can express: host, path and the rule that fits."""
+    from .url_templates import page_urls, with_rules
+
+    return with_rules(page_urls(table(spark, sf_dir, "pages")), URL_RULES).select("page_id", "host", "path", "rule")
+
+
 def op5_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .topk import exact_top_k
 
@@ -108,4 +115,5 @@ QUERIES = {
     "op8_token_counts": op8_token_counts,
     "op9_mixing": op9_mixing,
     "op10_line_dedup": op10_line_dedup,
+    "url_rules": url_rules,
 }

@@ -26,8 +26,11 @@ from .helpers import corpus, docs_frame, sentence, words
 # 1: URL filter
 
 
-def brute_tree(rows, rules, max_depth=4, min_share=0.02, min_support=3, z=1.96, reject_at=0.8, min_labels=4, strength=2.0):
-    """rows: (id, url) -> id: (host, path, rule, verdict)."""
+IDS = r"([0-9][0-9._-]*|[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|(?=[a-fA-F]*[0-9])[0-9a-fA-F]{8,})(\.[A-Za-z]+)?"
+
+
+def brute_tree(rows, rules, labels=None, min_support=3, many=10, z=1.96, reject_at=0.8, min_labels=4, strength=2.0):
+    """rows: (id, url) -> id: (host, path, rule, verdict, template, branch, purity)."""
     pages = []
     for i, url in rows:
         host = path = ""
@@ -42,47 +45,83 @@ def brute_tree(rows, rules, max_depth=4, min_share=0.02, min_support=3, z=1.96,
             h, _, p = r.partition("/")
             if (host == h or host.endswith("." + h)) and path.startswith("/" + p):
                 rule, act = r, a
-        segs = (path[1:] if path.startswith("/") else path).split("/")
-        segs = segs[:max_depth] + (["/".join(segs[max_depth:])] if len(segs) > max_depth else [])
-        pages.append([i, host, path, rule, act, segs, ""])
-    for d in range(max_depth + 1):
-        n, total = Counter(), Counter()
-        for p in pages:
-            if len(p[5]) > d:
-                n[p[1], p[6], p[5][d]] += 1
-                total[p[1], p[6]] += 1
-        for p in pages:
-            if len(p[5]) > d:
-                c = n[p[1], p[6], p[5][d]]
-                p[6] += "/" + (p[5][d] if c >= min_support and c >= min_share * total[p[1], p[6]] else "*")
-    stats = defaultdict(lambda: [0, 0])
-    for p in pages:
-        s = stats[p[1], p[6]]
-        if p[4]:
-            s[1] += 1
-            s[0] += p[4] == "block"
-    groups = defaultdict(list)
-    for host, t in stats:
-        parts = t.split("/")
-        groups[host, "/".join(parts[2:])].append((parts[1], t))
-    judged = {}
-    prior = sum(s[0] for s in stats.values()) / max(1, sum(s[1] for s in stats.values()))
-    for (host, _), members in groups.items():
-        known = sorted((stats[host, t][0] / stats[host, t][1], seg, t) for seg, t in members if stats[host, t][1])
+        bad = {"block": 1, "allow": 0, None: (labels or {}).get(i)}[act]
+        pages.append((i, host, path, rule, act, (path[1:] if path.startswith("/") else path).split("/"), bad))
+
+    def sums(ps):
+        known = [p[6] for p in ps if p[6] is not None]
+        return sum(known), len(known)
+
+    def apart(b, n, c, m):
+        if not n or not m:
+            return False
+        q = (b + c) / (n + m)
+        return abs(b / n - c / m) > z * math.sqrt(q * (1 - q) * (1 / n + 1 / m)) + 1e-12
+
+    out = {}
+
+    def below(ps, at, template, branch, purity, enough):
+        rests = [p[5][at:] for p in ps]
+        shared = 0
+        while shared < min(map(len, rests)) - 1 and len({r[shared] for r in rests}) == 1:
+            template += "/*" if re.fullmatch(IDS, rests[0][shared]) else "/" + rests[0][shared]
+            shared += 1
+        at += shared
+        if len(ps) < min_support:
+            for p in ps:
+                end(p, template + "/*" * (len(p[5]) - at), branch, purity, enough)
+            return
+        values = defaultdict(list)
+        for p in ps:
+            values[p[5][at]].append(p)
+        children, (all_b, all_n) = defaultdict(list), sums(ps)
+        for v, mine in values.items():
+            b, n = sums(mine)
+            wide = len(mine) < many and len(values) >= 20 and len(ps) < many * len(values)
+            named = len(mine) >= min_support and (not (wide or re.fullmatch(IDS, v)) or apart(b, n, all_b - b, all_n - n))
+            children[template + "/" + (v if named else "*")] += mine
         classes = []
-        for p, _, t in known:
-            b, n = stats[host, t]
-            if classes:
-                cb, cn, ts = classes[-1]
-                q = (cb + b) / (cn + n)
-                if abs(p - cb / cn) <= z * math.sqrt(q * (1 - q) * (1 / cn + 1 / n)) + 1e-12:
-                    classes[-1] = (cb + b, cn + n, [*ts, t])
-                    continue
-            classes.append((b, n, [t]))
-        for b, n, ts in classes:
-            for t in ts:
-                judged[host, t] = n >= min_labels and (b + strength * prior) / (n + strength) >= reject_at
-    return {p[0]: (p[1], p[2], p[3], p[4] or ("block" if judged.get((p[1], p[6])) else "allow")) for p in pages}
+        for purity_, name in sorted((sums(c)[0] / sums(c)[1], k) for k, c in children.items() if sums(c)[1]):
+            if classes and classes[-1][3] == purity_:
+                classes[-1][2].append(name)
+                continue
+            tied = [k for k, c in children.items() if sums(c)[1] and sums(c)[0] / sums(c)[1] == purity_]
+            b, n = (sum(sums(children[k])[x] for k in tied) for x in (0, 1))
+            if classes and not apart(b, n, classes[-1][0], classes[-1][1]):
+                classes[-1] = [classes[-1][0] + b, classes[-1][1] + n, [*classes[-1][2], name], purity_]
+            else:
+                classes.append([b, n, [name], purity_])
+        judged = {}
+        for b, n, names, _ in classes:
+            names.sort()
+            label = names[0] if len(names) == 1 else "{" + names[0] + "|" + (names[1] if len(names) == 2 else f"+{len(names) - 1}") + "}"
+            for k in names:
+                judged[k] = label, (b + strength * purity) / (n + strength)
+        for k, mine in children.items():
+            label, p_ = judged.get(k, (k, purity))
+            for p in mine:
+                if len(p[5]) == at + 1:
+                    end(p, k, label, p_, enough)
+            if more := [p for p in mine if len(p[5]) > at + 1]:
+                below(more, at + 1, k, label, p_, enough)
+
+    def end(p, template, branch, purity, enough):
+        verdict = p[4] or ("block" if enough and purity >= reject_at else "allow")
+        out.setdefault(p[0], []).append((p[1], p[2], p[3], verdict, template, branch, round(purity, 9)))
+
+    all_b, all_n = sums(pages)
+    for host in {p[1] for p in pages}:
+        mine = [p for p in pages if p[1] == host]
+        b, n = sums(mine)
+        below(mine, 0, "", "", (b + strength * all_b / max(1, all_n)) / (n + strength), n >= min_labels)
+    return out
+
+
+def found_tree(out):
+    got = defaultdict(list)
+    for r in out.collect():
+        got[r.page_id].append((r.host, r.path, r.rule, r.verdict, r.template, r.branch, round(r.purity, 9)))
+    return got
 
 
 def test_url_filter_equals_brute_force(spark):
@@ -93,9 +132,15 @@ def test_url_filter_equals_brute_force(spark):
         path = rng.choice(["/en/%d", "/de/%d.html", "/fr/x/%d", "/en/special/y/z/q/r/s%d", "/es/%d", "/%d"]) % rng.randrange(900)
         rows.append((i, f"https://{host}{path}{rng.choice(['', '?q=1', '#top', '/'])}"))
     rows += [(1000, None), (1001, "no scheme"), (1002, "://"), (1003, "http://x.com"), (1004, "http://y.com?u=http://z/"), (1005, "http://com/en/1"), (1006, "http://notcom/en/1"), (1007, "http://é.net/de/8")]
+    rows += [(2000 + i, f"http://deep.example.net/{rng.choice(['x', 'y'])}/{rng.choice('pqr')}/{rng.choice(['de', 'en'])}/{rng.choice(['k', 'k/m', 'k/m/n'])}") for i in range(80)]
+    rows += [(3000 + i, "http://long.example.com/en/" + "/".join(["z", "77"] * 900) + f"/{i % 2}") for i in range(5)] + [(4000, "http://one.example.com/" + "/".join("ab" * 5000))]
     frame = spark.createDataFrame([(*r, "x", "y") for r in rows], "page_id long, url string, host string, template string")
-    got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in filter_urls(frame, URL_RULES).collect()}
-    assert got == brute_tree(rows, URL_RULES)
+    labels = {i: int(u.count("/p/") > 0) for i, u in rows if 2000 <= i < 2060}
+    given = spark.createDataFrame(list(labels.items()), "page_id long, bad int")
+    assert found_tree(filter_urls(frame, URL_RULES, labels=given)) == brute_tree(rows, URL_RULES, labels)
+    # the same rules as a table
+    more = [*URL_RULES, *(("block", f"h{i}.org/") for i in range(600))]
+    assert found_tree(filter_urls(frame, more)) == brute_tree(rows, more)
     assert filter_urls(frame.limit(0), URL_RULES).count() == 0
     twice = filter_urls(spark.createDataFrame([(None, "http://a.net/de/1"), (None, "http://a.net/de/1")], "page_id long, url string"), URL_RULES)
     assert [r.verdict for r in twice.collect()] == ["block", "block"]
