@@ -5,15 +5,14 @@ import numpy as np
 
 import corpus_pipeline
 from heavybox.llm.encoder import vocabulary
-from heavybox.llm.mixing import budgets
-from heavybox.llm.toxicity import fit_toxicity, score_toxicity
 
 from .helpers import docs_frame, sentence, words
-from .test_filters import brute_components, toxic_corpus, window_similarity
+from .test_filters import brute_components, brute_scores, toxic_corpus, window_similarity
+from .test_mixing import brute_quotas
 
 
 def test_run_equals_brute_force(spark, tmp_path):
-    """Stages 2, 3 and 5 against plain Python, stage 1 against its scorer's decisions, stage 4 against its quotas."""
+    """Every stage against plain Python; of stage 4 the quotas, its prefixes are replayed in test_mixing."""
     from tokenizers import Tokenizer
 
     rng = random.Random(21)
@@ -29,10 +28,9 @@ def test_run_equals_brute_force(spark, tmp_path):
     label_frame.write.parquet(f"{d}/labels.parquet")
     spark.createDataFrame(list(enumerate(items)), "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
 
-    docs = spark.read.parquet(f"{d}/documents.parquet")
-    m = fit_toxicity(docs, label_frame)
-    left = sorted((r.doc_id, r.text) for r in score_toxicity(docs, m, passages=False).where("score < 0.5").collect())
     truth = {i: t for i, _, t in labels}
+    scores = brute_scores(rows, truth, [t for _, t in rows])
+    left = sorted(((i, t) for (i, t), x in zip(rows, scores) if x < 0.5), key=lambda r: r[0])
     assert sum(truth.get(i, 0) for i, _ in left) < 5 and sum(1 - truth[i] for i, _ in left if i in truth) > 240
 
     parts, _ = brute_components(left, 5, 80, 100)
@@ -46,7 +44,7 @@ def test_run_equals_brute_force(spark, tmp_path):
     supply: dict = {}
     for i, t in left:
         supply[source[i]] = supply.get(source[i], 0) + len(words(t))
-    quotas = {q.path: q.quota for q in budgets(supply, {}, int(sum(supply.values()) * 0.8), 1)}
+    quotas = brute_quotas(supply, {}, int(sum(supply.values()) * 0.8), 1)
 
     got = sorted(tuple(r) for r in corpus_pipeline.run(spark, d).select("doc_id", "start", "n_tokens", "ids_crc32").collect())
     text = dict(left)
@@ -76,3 +74,26 @@ def test_stages_return_the_columns_of_documents(spark, tmp_path):
         assert out.columns == docs.columns, name
         assert out.count() == 0
     assert corpus_pipeline.run(spark, d).count() == 0
+
+
+def test_null_and_repeated_ids_and_clashing_columns(spark, tmp_path):
+    d = str(tmp_path)
+    rng = random.Random(8)
+    a, b, item = sentence(rng, 60, 3000), sentence(rng, 60, 3000), sentence(rng, 30, 5000)
+    rows = [(3, a), (5, a), (5, b), (9, b), (None, a), (None, f"{item} x"), (12, f"y {item}"), (12, "alone"), (13, ""), (14, None), (15, sentence(rng, 30000, 9000)), (15, "two words"), (16, "q"), (16, "q")]
+    docs_frame(spark, rows, extra=True).write.parquet(f"{d}/documents.parquet")
+    spark.createDataFrame([(16, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
+    spark.createDataFrame([(1, item), (None, item), (2, None), (3, "")], "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    left = corpus_pipeline.toxicity(spark, docs, d)
+    assert left.count() == len(rows) and left.columns == docs.columns
+    left = corpus_pipeline.near_duplicate_removal(spark, left, d)
+    kept = sorted(((r.doc_id, r.text) for r in left.collect()), key=str)
+    assert kept == sorted((r for r in rows if r not in [(5, a), (9, b)]), key=str)  # no text is lost
+    left = corpus_pipeline.decontamination(spark, left, d)
+    kept = [r for r in kept if r[0] != 12]
+    assert sorted(((r.doc_id, r.text) for r in left.collect()), key=str) == kept
+    assert left.columns == docs.columns
+    mixed = corpus_pipeline.mixing(spark, left, d)
+    assert mixed.columns == docs.columns and 0 < mixed.count() <= len(kept)
+    assert corpus_pipeline.token_files(spark, mixed, d).count() == mixed.count()
