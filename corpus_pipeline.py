@@ -41,8 +41,9 @@ def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
 def near_duplicate_removal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship_package(spark)
     marked = near_duplicates(docs, shingle=5, similarity=(80, 100), by_text=True)
-    gone = marked.where(~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash")).distinct()
-    return docs.join(gone, (F.col("doc_id") == F.col("_id")) & (F.xxhash64("text") == F.col("_hash")), "left_anti").select(*docs.columns)
+    gone = marked.where(~F.col("kept")).select("doc_id", "text_hash").distinct().alias("g")
+    same = (F.col("d.doc_id") == F.col("g.doc_id")) & (F.xxhash64("d.text") == F.col("g.text_hash"))
+    return docs.alias("d").join(gone, same, "left_anti").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
