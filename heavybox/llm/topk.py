@@ -1,18 +1,19 @@
 """Exact top-k inner-product search: every query against every row, term at a time, in blocks.
 
-Queries are kept as sparse rows (their non-zero components), candidates as blocks with a posting list for each
-component: the rows where it is non-zero and their weights. A task takes a block of queries and a block of
-candidates, and for each component adds query weight times posting weights into a dense array of scores; a
-partition selection finds each query's k best of the block. A merge over blocks gives the result.
+A block holds rows as postings, stored once: for each component that some row has, the rows where it isn't zero and
+their weights. A task takes a block of queries and a block of candidates, and for each component that both have
+scatters the products of its two posting lists into a dense array of scores; a partition selection finds each query's
+k best of the block. A merge over blocks gives the result.
 
-Candidates are packed into blocks in the scan's own tasks and are dealt to ``groups``; each block of queries goes
-to every group by an equi-join on the group's number, so no side is broadcast, whatever its size, and no pair of
-single rows is ever built. Each task keeps k rows a query, so the merge reads queries * blocks * k rows at most.
+Candidates are packed into blocks in the scan's own tasks, by rows and by postings, so a block's memory follows from
+what it holds and not from its longest vector. Blocks are dealt to ``groups``; each block of queries goes to every
+group by an equi-join on the group's number, so no side is broadcast, whatever its size, and no pair of single rows
+is ever built. Each task keeps k rows a query, so the merge reads queries * blocks * k rows at most.
 
 Edge cases: vectors that are null, empty, or hold null or non-finite components take no part, neither as query
 nor as candidate; vectors of different lengths are compared over the components that both have; a candidate with
-its query's own id is the query itself and is left out; ties go to the smaller id; an empty table gives no rows.
-Scores are 64-bit integers.
+its query's own id is the query itself and is left out; rows that share an id are candidates of their own, and as
+queries they share one list; ties go to the smaller id; an empty table gives no rows. Scores are 64-bit integers.
 """
 
 from __future__ import annotations
@@ -24,7 +25,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-BLOCK = "ids binary, weights binary, dims int"
+POSTINGS = 1 << 22  # of a block, if it has more than one row
+BLOCK = "ids binary, terms binary, starts binary, rows binary, weights binary, dims int"
 
 
 def integer_vectors(df: DataFrame, key: str, vector: str, scale: int = 256) -> DataFrame:
@@ -34,57 +36,78 @@ def integer_vectors(df: DataFrame, key: str, vector: str, scale: int = 256) -> D
     return df.where(F.col(key).isNotNull() & whole).select(F.col(key).cast("bigint").alias("id"), ints.alias("v"))
 
 
-def _pack(rows: int):
-    """Rows to blocks of at most ``rows`` rows, ordered by id."""
+def _pack(most: int):
+    """Rows to blocks of at most ``most`` rows, ordered by id, as postings."""
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept, n = [], 0
+        kept, n, size = [], 0, 0
 
-        def block():
+        def blocks():
             whole = pa.Table.from_batches(kept).combine_chunks()
             ids = whole.column("id").to_numpy()
-            lists = whole.column("v").chunk(0) if whole.column("v").num_chunks else pa.array([], pa.list_(pa.int64()))
+            lists = whole.column("v").chunk(0)
             flat, at = lists.flatten().to_numpy(), lists.offsets.to_numpy() - lists.offsets[0].as_py()
-            dims = int(np.diff(at).max())
-            m = np.zeros((len(ids), dims), np.int64)
-            row = np.repeat(np.arange(len(ids)), np.diff(at))
-            m[row, np.arange(len(flat)) - at[row]] = flat
             order = np.argsort(ids, kind="stable")
-            return ids[order], m[order], dims
-
-        def out():
-            ids, m, dims = block()
-            for i in range(0, len(ids), rows):
-                yield pa.RecordBatch.from_pydict({"ids": [ids[i : i + rows].tobytes()], "weights": [np.ascontiguousarray(m[i : i + rows]).tobytes()], "dims": pa.array([dims], pa.int32())})
+            length = np.diff(at)[order]
+            row = np.repeat(np.arange(len(ids)), length)
+            term = np.arange(len(row)) - np.repeat(np.cumsum(length) - length, length)
+            value = flat[np.repeat(at[order], length) + term]
+            used = value != 0
+            row, term, value = row[used], term[used], value[used]
+            for first in range(0, len(ids), most):
+                last = min(first + most, len(ids))
+                a, b = np.searchsorted(row, [first, last])
+                by_term = np.argsort(term[a:b], kind="stable")
+                terms, starts = np.unique(term[a:b][by_term], return_index=True)
+                longest = int(np.bincount(row[a:b] - first, minlength=1).max())
+                yield pa.RecordBatch.from_pydict({
+                    "ids": [ids[order][first:last].tobytes()], "terms": [terms.astype(np.int32).tobytes()], "starts": [np.append(starts, b - a).astype(np.int64).tobytes()],
+                    "rows": [(row[a:b][by_term] - first).astype(np.int32).tobytes()], "weights": [value[a:b][by_term].tobytes()], "dims": pa.array([longest], pa.int32()),
+                })
 
         for batch in batches:
-            if batch.num_rows:
-                kept.append(batch)
-                n += batch.num_rows
-            if n >= rows:
-                yield from out()
-                kept, n = [], 0
+            for i in range(0, batch.num_rows, 256):
+                part = batch.slice(i, 256)
+                kept.append(part)
+                n += part.num_rows
+                size += len(part.column(1).flatten())
+                if n >= most or size >= POSTINGS:
+                    yield from blocks()
+                    kept, n, size = [], 0, 0
         if n:
-            yield from out()
+            yield from blocks()
 
     return pack
 
 
-def _scores(q: np.ndarray, c: np.ndarray) -> np.ndarray:
-    """Term at a time: each component's postings are scattered into all queries' score rows."""
-    dims = min(q.shape[1], c.shape[1])
-    top = float(np.abs(q).max(initial=0)) * float(np.abs(c).max(initial=0)) * dims
+class Postings:
+    """A block: its ids and, for each term, rows and weights."""
+
+    def __init__(self, row: dict, prefix: str = ""):
+        self.ids = np.frombuffer(row[f"{prefix}ids"], np.int64)
+        self.terms, self.starts = np.frombuffer(row[f"{prefix}terms"], np.int32), np.frombuffer(row[f"{prefix}starts"], np.int64)
+        self.rows, self.weights, self.dims = np.frombuffer(row[f"{prefix}rows"], np.int32), np.frombuffer(row[f"{prefix}weights"], np.int64), row[f"{prefix}dims"]
+
+    def of(self, k: int) -> tuple[np.ndarray, np.ndarray]:
+        a, b = self.starts[k], self.starts[k + 1]
+        return self.rows[a:b], self.weights[a:b]
+
+
+def _scores(q: Postings, c: Postings) -> np.ndarray:
+    """Term at a time: the products of both posting lists are scattered into all queries' score rows."""
+    top = float(np.abs(q.weights).max(initial=0)) * float(np.abs(c.weights).max(initial=0)) * min(q.dims, c.dims)
     kind = np.float32 if top < 2**24 else np.float64 if top < 2**53 else np.int64  # exact in each case
-    acc = np.zeros((len(q), len(c)), kind)
+    acc = np.zeros((len(q.ids), len(c.ids)), kind)
+    _, mine, theirs = np.intersect1d(q.terms, c.terms, assume_unique=True, return_indices=True)
     part = np.empty_like(acc)
-    for d in range(dims):
-        users, posted = np.flatnonzero(q[:, d]), np.flatnonzero(c[:, d])
-        if not len(users) or not len(posted):
-            continue
-        a, b = q[users, d].astype(kind), c[posted, d].astype(kind)
-        if 4 * len(users) * len(posted) > 3 * acc.size:  # nearly all cells: the scatter is a plain sum
-            np.multiply.outer(q[:, d].astype(kind), c[:, d].astype(kind), out=part)
+    for i, j in zip(mine, theirs, strict=True):
+        (users, a), (posted, b) = q.of(i), c.of(j)
+        a, b = a.astype(kind), b.astype(kind)
+        if len(users) == len(q.ids) and len(posted) == len(c.ids):  # both lists name every row in order
+            np.multiply.outer(a, b, out=part)
             acc += part
+        elif len(posted) == len(c.ids):
+            acc[users] += np.multiply.outer(a, b)
         else:
             acc[np.ix_(users, posted)] += np.multiply.outer(a, b)
     return acc.astype(np.int64)
@@ -110,12 +133,11 @@ def _best(score: np.ndarray, ids: np.ndarray, own: np.ndarray, k: int) -> tuple[
 def _search(k: int):
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
-                own, ids = (np.frombuffer(row[x], np.int64) for x in ("q_ids", "ids"))
-                q = np.frombuffer(row["q_weights"], np.int64).reshape(len(own), row["q_dims"])
-                c = np.frombuffer(row["weights"], np.int64).reshape(len(ids), row["dims"])
-                r, found, score = _best(_scores(q, c), ids, own, k)
-                yield pa.RecordBatch.from_pydict({"query_id": own[r], "vec_id": found, "score": score})
+            for i in range(batch.num_rows):
+                row = {n: c[i].as_py() for n, c in zip(batch.schema.names, batch.columns, strict=True)}
+                q, c = Postings(row, "q_"), Postings(row)
+                r, found, score = _best(_scores(q, c), c.ids, q.ids, k)
+                yield pa.RecordBatch.from_pydict({"query_id": q.ids[r], "vec_id": found, "score": score})
 
     return search
 
@@ -135,10 +157,10 @@ def exact_top_k(
     vectors = integer_vectors(df, key, vector, scale)
     asked = integer_vectors(df.where(is_query), key, vector, scale)
     blocks = vectors.mapInArrow(_pack(block_rows), BLOCK).withColumn("group", F.pmod(F.xxhash64("ids"), F.lit(groups)))
-    queries = asked.mapInArrow(_pack(query_rows), BLOCK).select(
-        F.col("ids").alias("q_ids"), F.col("weights").alias("q_weights"), F.col("dims").alias("q_dims"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(groups - 1).cast("bigint"))).alias("group")
-    )
-    pairs = blocks.join(queries, "group").select("q_ids", "q_weights", "q_dims", "ids", "weights", "dims")
+    parts = [c.split()[0] for c in BLOCK.split(", ")]
+    every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(groups - 1).cast("bigint")))
+    queries = asked.mapInArrow(_pack(query_rows), BLOCK).select(*(F.col(c).alias(f"q_{c}") for c in parts), every.alias("group"))
+    pairs = blocks.join(queries, "group").select(*(f"q_{c}" for c in parts), *parts)
     found = pairs.mapInArrow(_search(k), "query_id bigint, vec_id bigint, score bigint")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     best = found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)

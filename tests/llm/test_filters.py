@@ -401,6 +401,20 @@ def test_top_k_equals_brute_force(spark, dims):
     assert exact_top_k(frame.where("vec_id < 3"), F.col("vec_id") == 1).count() == 2
 
 
+def test_top_k_of_repeated_ids_and_unequal_lengths(spark):
+    rng = random.Random(1)
+    rows = [(i % 90, [rng.choice([0.0, rng.uniform(-3, 3)]) for _ in range(rng.randrange(1, 30))]) for i in range(140)]
+    rows += [(200, [0.0] * 100_000 + [1.0]), (250, [2.0] * 100_001), (300, [0.0, 0.0])]
+    ints = [(i, [math.floor(256 * x) for x in v]) for i, v in rows]
+    want = []
+    for q in sorted({i for i, _ in ints if i % 50 == 0}):
+        scores = sorted((-sum(a * b for a, b in zip(v, w)), c) for i, v in ints if i == q for c, w in ints if c != q)[:5]
+        want += [(q, r + 1, c, -x) for r, (x, c) in enumerate(scores)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = exact_top_k(frame, F.col("vec_id") % 50 == 0, block_rows=32, query_rows=2, groups=3)
+    assert sorted(tuple(r) for r in got.collect()) == sorted(want)
+
+
 # 6: near duplicates
 
 
