@@ -32,7 +32,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import save_table
+from .shared import drop_table, save_table
 from .url_templates import ascii_lower
 
 BLOCKS, BLOCK_BITS, WITHIN = 8, 8, 2
@@ -70,12 +70,17 @@ def _variants(value: Column) -> Column:
     return F.transform(F.lit(flips).cast("array<bigint>"), lambda f: value.bitwiseXOR(f))
 
 
-def _common(a: Column, b: Column) -> Column:
-    """The sum of the smaller counts of two arrays' values."""
-    count = lambda xs, v: F.size(F.filter(xs, lambda x: x == v))
-    shared = F.array_intersect(a, b)
+def _common_sizes(pairs: DataFrame) -> DataFrame:
+    """pairs (doc_id, item_id, start, fingerprint, hashes, item_hashes) with ``common``, the sum of the smaller counts
+    of both arrays' values. Where one of them repeats no value that is the size of their intersection; values of the
+    other pairs are counted by a grouping, in time linear in their sizes."""
     once = lambda xs: F.size(F.array_distinct(xs)) == F.size(xs)
-    return F.when(once(a) | once(b), F.size(shared)).otherwise(F.aggregate(shared, F.lit(0), lambda s, v: s + F.least(count(a, v), count(b, v))))
+    sized = pairs.withColumns({"size": F.size("hashes"), "item_size": F.size("item_hashes"), "_once": once("hashes") | once("item_hashes")})
+    keys = ["doc_id", "item_id", "start", "fingerprint", "size", "item_size"]
+    simple = sized.where("_once").select(*keys, F.size(F.array_intersect("hashes", "item_hashes")).alias("common"))
+    values = [sized.where("not _once").select(*keys, F.explode(x).alias("h"), F.lit(int(x == "hashes")).alias("_w")) for x in ("hashes", "item_hashes")]
+    counts = values[0].union(values[1]).groupBy(*keys, "h").agg(F.least(F.sum("_w"), F.sum(1 - F.col("_w"))).alias("_c"))
+    return simple.union(counts.groupBy(*keys).agg(F.sum("_c").cast("int").alias("common")))
 
 
 def contaminated(
@@ -85,8 +90,8 @@ def contaminated(
     """doc_id, item_id, start (word of the best window), similarity of every document and item in it."""
     num, den = similarity
     items = _with_shingles(benchmark.select(F.col(item_key).alias("item_id"), F.col(item_text).alias("_t")), "_t", shingle).drop("_t")
-    items = save_table(items.where(F.col("item_id").isNotNull()).distinct(), "item_shingles").where(F.size("hashes") > 0)
-    items = save_table(items.withColumn("n", F.size("hashes")).withColumn("fingerprint", simhash(F.col("hashes"))), "items")
+    shingled = save_table(items.where(F.col("item_id").isNotNull()).distinct(), "item_shingles")
+    items = save_table(shingled.where(F.size("hashes") > 0).withColumn("n", F.size("hashes")).withColumn("fingerprint", simhash(F.col("hashes"))), "items")
     places = items.select("item_id", "n", F.explode("hashes").alias("h"))
     common = places.groupBy("h").agg(F.countDistinct("item_id").alias("df"))
     ranked = places.join(common, "h").groupBy("item_id", "n").agg(F.array_sort(F.collect_list(F.struct("df", F.xxhash64("h").alias("mixed"), "h"))).alias("places"))
@@ -99,19 +104,23 @@ def contaminated(
         some = anchors if parts == 1 else anchors.where(F.pmod(F.xxhash64("item_id", "h"), F.lit(parts)) == part)
         hits = _stretches(docs.select(F.col(key).alias("doc_id"), F.col(text).alias("_t")), some, shingle)
         found = hits if found is None else found.unionByName(hits)
-    found = _windows(save_table(found, "stretches"), items, num, den)
-    windows = save_table(found.withColumn("fingerprint", simhash(F.col("hashes"))), "windows")
+    stretches = save_table(found, "stretches")
+    windows = save_table(_windows(stretches, items, num, den).withColumn("fingerprint", simhash(F.col("hashes"))), "windows")
 
     entries = items.select("item_id", "n", "fingerprint", F.explode(_blocks(F.col("fingerprint"))).alias("b"))
     entries = entries.select("item_id", "n", F.col("fingerprint").alias("item_print"), F.col("b.block").alias("block"), F.explode(_variants(F.col("b.value"))).alias("value"))
     looked = windows.select("doc_id", "n", "start", "hashes", "fingerprint", F.explode(_blocks(F.col("fingerprint"))).alias("b")).select("*", "b.block", "b.value").drop("b")
     close = looked.join(entries, ["n", "block", "value"]).where(F.bit_count(F.col("fingerprint").bitwiseXOR(F.col("item_print"))) <= RADIUS)
     pairs = close.groupBy("doc_id", "item_id", "start", "fingerprint").agg(F.first("hashes").alias("hashes"))
-    both = pairs.join(items.select("item_id", F.col("hashes").alias("item_hashes")), "item_id").withColumn("common", _common(F.col("hashes"), F.col("item_hashes")))
-    union = F.size("hashes") + F.size("item_hashes") - F.col("common")
+    both = _common_sizes(pairs.join(items.select("item_id", F.col("hashes").alias("item_hashes")), "item_id"))
+    union = F.col("size") + F.col("item_size") - F.col("common")
     exact = both.where(F.col("common") * den >= num * union).withColumn("similarity", F.col("common") / union)
     best = F.max(F.struct("similarity", (-F.col("start")).alias("s"))).alias("best")
-    return exact.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", (-F.col("best.s")).alias("start"), F.col("best.similarity").alias("similarity"))
+    out = exact.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", (-F.col("best.s")).alias("start"), F.col("best.similarity").alias("similarity"))
+    out = save_table(out, "contaminated")
+    for t in (shingled, items, anchors, stretches, windows):
+        drop_table(t)
+    return out
 
 
 def _stretches(docs: DataFrame, anchors: DataFrame, shingle: int) -> DataFrame:

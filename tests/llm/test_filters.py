@@ -188,16 +188,22 @@ def test_trees_go_to_the_last_segment_and_siblings_merge_at_every_level(spark):
 
 
 def window_similarity(doc, item, k=5):
+    return best_window(doc, item, k)[0]
+
+
+def best_window(doc, item, k=5):
+    """(similarity, first word) of the best window, of equal ones the first."""
     a, b = words(doc), words(item)
     shingles = lambda w: [tuple(w[i : i + k]) for i in range(len(w) - k + 1)]
     target = Counter(shingles(b))
-    best = 0.0
+    best = (0.0, None)
     m = len(b)
     for s in range(max(1, len(a) - m + 1)):
         w = Counter(shingles(a[s : s + m]))
         common = sum((w & target).values())
         union = sum(w.values()) + sum(target.values()) - common
-        best = max(best, common / union if union else 0)
+        if union and common / union > best[0]:
+            best = (common / union, s)
     return best
 
 
@@ -212,12 +218,11 @@ def test_contaminated_equals_brute_force(spark):
             what = rng.random()
             item[at : at + 1] = [] if what < 0.3 else ["new", item[at]] if what < 0.6 else ["changed"]
         docs.append((i, f"{sentence(rng, rng.randrange(0, 60))}\n{' '.join(item).upper()}\t{sentence(rng, rng.randrange(0, 60))}"))
-    docs += [(500, None), (501, ""), (502, "again " * 40), (503, items[0][1][:-1]), (504, sentence(rng, 5000) + " " + items[3][1]), (505, items[4][1]), (505, items[4][1]), (None, items[5][1])]
+    docs += [(500, None), (501, ""), (502, "again " * 40), (506, f"{items[6][1]} {items[6][1]} {items[6][1]}"), (503, items[0][1][:-1]), (504, sentence(rng, 5000) + " " + items[3][1]), (505, items[4][1]), (505, items[4][1]), (None, items[5][1])]
     bench = spark.createDataFrame(items, "item_id long, text string")
-    found = {(r.doc_id, r.item_id): r.similarity for r in contaminated(docs_frame(spark, docs, extra=True), bench).collect()}
-    want = {(i, j): s for i, t in docs for j, x in items if t and x and j is not None and len(words(x)) >= 5 for s in [window_similarity(t, x)] if s >= 0.8}
-    assert found.keys() == want.keys()
-    assert all(abs(found[k] - want[k]) < 0.05 for k in found)
+    found = {(r.doc_id, r.item_id): (round(r.similarity, 9), r.start) for r in contaminated(docs_frame(spark, docs, extra=True), bench).collect()}
+    want = {(i, j): (round(s, 9), at) for i, t in docs for j, x in items if t and x and j is not None and len(words(x)) >= 5 for s, at in [best_window(t, x)] if s >= 0.8}
+    assert found == want
     assert contaminated(docs_frame(spark, []), bench).count() == 0
     assert contaminated(docs_frame(spark, docs[:3]), bench.limit(0)).count() == 0
     some = {(r.doc_id, r.item_id) for r in contaminated(docs_frame(spark, docs), bench, anchor_rows=40).collect()}
