@@ -4,62 +4,19 @@ from __future__ import annotations
 
 import contextlib
 import os
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from heavybox.storage import delete_folder, drop_table, new_folder, save_table, shared_dir, ship_package
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a folder of our own only where that is unset (tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="heavybox-"))
-    return sc.getCheckpointDir().rstrip("/")
-
-
-def new_folder(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-
-
-def save_table(df: DataFrame, name: str) -> DataFrame:
-    """Writes df as Parquet in the shared folder and returns a frame that reads it: the lineage ends here,
-    lost executors cost nothing that was written, and later readers prune columns."""
-    spark = df.sparkSession
-    path = new_folder(spark, name)
-    df.write.parquet(path)
-    back = spark.read.schema(df.schema).parquet(path)
-    back._heavybox_path = path
-    return back
-
-
-def drop_table(df: DataFrame) -> None:
-    """Deletes a table made by save_table, once nothing reads it any more."""
-    path = getattr(df, "_heavybox_path", None)
-    if path:
-        delete_folder(df.sparkSession, path)
-
-
-def delete_folder(spark: SparkSession, path: str) -> None:
-    p = spark._jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+__all__ = ["delete_folder", "drop_table", "new_file", "new_folder", "open_random", "open_stream", "save_table", "shared_dir", "ship_package", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def ship_package(spark: SparkSession) -> None:
-    """Lets Python workers started from now on import this package from where the driver has it."""
-    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    env = spark.sparkContext.environment
-    if root not in env.get("PYTHONPATH", "").split(os.pathsep):
-        env["PYTHONPATH"] = root + (os.pathsep + env["PYTHONPATH"] if env.get("PYTHONPATH") else "")
-
-
 # Files: written by executors under a name of the attempt's own, moved into place when whole.
 
 
