@@ -261,8 +261,8 @@ def suspects(docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_ch
     seen = narrow.select("text").mapInArrow(_sightings(min_chars, segments), "segment bigint, h bigint, n bigint")
     owned = seen.repartition("segment").sortWithinPartitions("segment")
     twice = save_table(owned.mapInArrow(_filters(bits), "segment bigint, bits binary, rows bigint"), "filters")
-    # places of a filter: one for each 4 * segment_keys sightings
-    places = F.ceil(F.col("rows") / (4 * segment_keys)).cast("bigint")
+    # places of a filter: one for each four times the sightings that a segment has by the mean
+    places = F.ceil(F.col("rows") / max(1000, 4 * -(-lines // segments))).cast("bigint")
     wide = save_table(twice.select("segment", places.alias("places")).where("places > 1"), "wide-segments")
     asked = narrow.mapInArrow(_asked(min_chars, segments), "segment bigint, h bigint, doc_id bigint, text_hash bigint").join(wide, "segment", "left")
     asked = asked.withColumn("place", F.pmod("text_hash", F.coalesce("places", F.lit(1).cast("bigint")))).drop("places")
