@@ -117,7 +117,8 @@ def _labels(bad: str) -> list[Column]:
 def _children(counts: DataFrame, min_support: int, many: int, z: float, strength: float) -> DataFrame:
     """Of the values (host, template, _segment) below nodes: _child (the node they become), its branch and purity."""
     node = ["host", "template"]
-    totals = counts.groupBy(*node).agg(F.sum("_n").alias("_all"), F.count("*").alias("_values"), F.sum("_l").alias("_all_l"), F.sum("_b").alias("_all_b"))
+    # a table, so that the join with it isn't dealt by nodes, of which one may have most values
+    totals = save_table(counts.groupBy(*node).agg(F.sum("_n").alias("_all"), F.count("*").alias("_values"), F.sum("_l").alias("_all_l"), F.sum("_b").alias("_all_b")), "totals")
     wide = (F.col("_n") < many) & (F.col("_values") >= WIDE) & (F.col("_all") < many * F.col("_values"))
     own = _told_apart(F.col("_b"), F.col("_l"), F.col("_all_b") - F.col("_b"), F.col("_all_l") - F.col("_l"), z)
     named = F.when((F.col("_n") >= min_support) & (~(wide | F.col("_segment").rlike(IDS)) | own), F.col("_segment")).otherwise(F.lit("*"))
@@ -137,7 +138,9 @@ def _children(counts: DataFrame, min_support: int, many: int, z: float, strength
     judged = members.join(branches, [*node, "class"]).select(*node, "_child", "branch", "_purity")
     found = values.join(judged, [*node, "_child"], "left")
     # a node without labels is a branch of its own with its parent's purity
-    return save_table(found.select(*node, "_segment", "_child", F.coalesce("branch", "_child").alias("_branch"), F.coalesce("_purity", "purity").alias("_purity")), "children")
+    out = save_table(found.select(*node, "_segment", "_child", F.coalesce("branch", "_child").alias("_branch"), F.coalesce("_purity", "purity").alias("_purity")), "children")
+    drop_table(totals)
+    return out
 
 
 def template_tree(pages: DataFrame, bad: str = "bad", *, min_support: int = 3, many: int = 10, merge_z: float = 1.96, strength: float = 2.0) -> DataFrame:
