@@ -5,7 +5,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from heavybox.functions.geometry import scaled_draw, u48
@@ -13,6 +13,11 @@ from heavybox.functions.geometry import scaled_draw, u48
 BUCKETS = 64
 
 
+def sample_bucket(buckets: int = BUCKETS) -> Column:
+    """The part of its cell that a point is in."""
+    return F.pmod(u48("x", "y"), F.lit(buckets))
+
+
 def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: int, seed: int, buckets: int = BUCKETS) -> DataFrame:
     """points that are drawn, with ``mult``: exactly s draws for each row of totals (keys, cw), with replacement
     and in proportion to w.
@@ -22,7 +27,7 @@ def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: i
     cell with a third of all points is work for ``buckets`` tasks; draws meet points in a window over both,
     ordered by position, which is a merge and no join of all with all.
     """
-    placed = points.withColumn("bucket", F.pmod(u48("x", "y"), F.lit(buckets)))
+    placed = points.withColumn("bucket", sample_bucket(buckets))
     sums = placed.groupBy(*keys, "bucket").agg(F.sum("w").alias("bw"))
     before = Window.partitionBy(*keys).orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # at most ``buckets`` rows
     bases = sums.withColumn("end", F.sum("bw").over(before)).withColumn("base", F.col("end") - F.col("bw")).select(*keys, "bucket", "base", "end")
@@ -46,26 +51,45 @@ def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: i
     return hit.groupBy(*keys, "owner").agg(F.sum("m").alias("mult")).select(*keys, "owner.*", "mult")
 
 
-def draws_poisson(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: int, seed: int, most: int = 64) -> DataFrame:
+def draws_poisson(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: int, seed: int) -> DataFrame:
     """As draws_prefix in expectation: each point's multiplicity is Poisson with mean s * w / cw, by inversion of one
-    hashed uniform. No shuffle of points; the size of a sample is random with mean s. Multiplicities reach ``most`` for
-    small means and are rounded normal values beyond a mean of 32, where inversion would underflow."""
+    hashed uniform. No shuffle of points; the size of a sample is random with mean s."""
     joined = points.join(totals.select(*keys, "cw"), list(keys))
-    mean = F.lit(float(s)) * F.col("w") / F.col("cw")
+    return joined.withColumn("mult", poisson_draws(F.lit(float(s)) * F.col("w") / F.col("cw"), seed, keys)).where("mult > 0").drop("cw")
+
+
+def poisson_draws(mean: Column, seed: int, keys: Sequence[str]) -> Column:
+    """A Poisson number with a mean, from the hash of (seed, keys, x, y): the number of terms of the distribution that
+    a uniform exceeds. Most points of a large cell get 0, which takes one comparison; for means beyond 32 it is a rounded
+    normal number, since the first term would underflow."""
     u = (u48(seed, *keys, "x", "y").cast("double") + 0.5) / float(1 << 48)
+    most = F.ceil(mean + 12 * F.sqrt(mean) + 12).cast("int")  # beyond it lies less than 2^-48
     state = F.struct(F.exp(-mean).alias("p"), F.exp(-mean).alias("c"), F.lit(0).alias("k"))
     grown = F.aggregate(
-        F.sequence(F.lit(1), F.lit(most)), state,
+        F.sequence(F.lit(1), most), state,
         lambda a, k: F.when(u < a.c, a).otherwise(F.struct((a.p * mean / k).alias("p"), (a.c + a.p * mean / k).alias("c"), k.alias("k"))),
     )
-    normal = F.greatest(F.round(mean + F.sqrt(mean) * F.sqrt(-2 * F.log(u)) * F.cos(2 * 3.141592653589793 * u48(seed, *keys, "y", "x").cast("double") / float(1 << 48))), F.lit(0.0)).cast("bigint")
-    mult = F.when(mean > 32, normal).otherwise(grown.k.cast("bigint"))
-    return joined.withColumn("mult", mult).where("mult > 0").drop("cw")
+    other = u48(seed, *keys, "y", "x").cast("double") / float(1 << 48)
+    normal = F.greatest(F.round(mean + F.sqrt(mean) * F.sqrt(-2 * F.log(u)) * F.cos(2 * 3.141592653589793 * other)), F.lit(0.0)).cast("bigint")
+    return F.when(u < F.exp(-mean), F.lit(0).cast("bigint")).when(mean > 32, normal).otherwise(grown.k.cast("bigint"))
 
 
-def draws_uniform(points: DataFrame, s: int, seed: int) -> DataFrame:
-    """s points without replacement: those with the least hashes."""
-    return points.withColumn("_u", u48(seed, "pid")).orderBy("_u", "x", "y").limit(s).drop("_u")
+def draws_uniform(points: DataFrame, s: int, seed: int, by: Sequence[str] = ()) -> DataFrame:
+    """s points without replacement (of each group of ``by``): those with the least hashes of (seed, by, pid).
+
+    The s-th hash is found by counting the hashes' leading 16 bits; all points with smaller ones are taken as they
+    stand, and only those of the bucket in which the count is reached, a 65536th, are ordered. Points don't move.
+    """
+    keyed = points.withColumn("_u", u48(seed, *by, "pid")).withColumn("_b", F.shiftright("_u", 32)).withColumn("_all", F.lit(0))
+    keys = ["_all", *by]
+    along = Window.partitionBy(*keys).orderBy("_b").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # at most 65536 rows a group
+    counts = keyed.groupBy(*keys, "_b").agg(F.count("*").alias("_n")).withColumn("_upto", F.sum("_n").over(along))
+    cut = counts.where((F.col("_upto") >= s) & (F.col("_upto") - F.col("_n") < s)).select(*keys, F.col("_b").alias("_cut"), (F.lit(s) - F.col("_upto") + F.col("_n")).alias("_rest"))
+    placed = keyed.join(cut, keys, "left")
+    whole = placed.where(F.col("_cut").isNull() | (F.col("_b") < F.col("_cut")))
+    rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_u", "x", "y"))
+    edge = placed.where(F.col("_b") == F.col("_cut")).withColumn("_r", rank).where(F.col("_r") <= F.col("_rest"))
+    return whole.select(*points.columns).unionByName(edge.select(*points.columns))
 
 
 def draws_bernoulli(points: DataFrame, share: float, seed: int) -> DataFrame:
@@ -82,8 +106,12 @@ def draws_with_replacement(points: DataFrame, s: int, seed: int) -> DataFrame:
 
 def reservoir_kernel(keys: list[str], s: int, seed: int):
     """For mapInArrow over (keys, pid, x, y, w): one pass that keeps, for each cell, s slots of one weighted draw each,
-    so that the weight of a cell needn't be known before. Each slot holds the point with the largest of
-    log(u) / w over its own hashed uniforms; such partial reservoirs merge by taking the larger value a slot.
+    so that the weight of a cell needn't be known before. A slot holds the point with the largest log(u) / w over
+    uniforms of its own; such partial reservoirs merge by taking the larger value a slot.
+
+    Points aren't tried one by one: of a batch's points of a cell the winner of a slot is one weighted draw, and its
+    value log(u) / (their weight), since the largest value doesn't depend on which point has it. So a batch costs its
+    points and s draws a cell, and a cell of few points is sent as it is met.
     """
     import hashlib
 
@@ -91,25 +119,33 @@ def reservoir_kernel(keys: list[str], s: int, seed: int):
     import pyarrow as pa
 
     def run(batches):
-        best: dict[tuple, tuple[np.ndarray, list]] = {}
+        best: dict[tuple, list] = {}
         for batch in batches:
-            for r in batch.to_pylist():
-                key = tuple(r[k] for k in keys)
-                text = f"{seed}|{'|'.join(map(str, key))}|{r['x']}|{r['y']}"
+            if not batch.num_rows:
+                continue
+            names = [batch.column(k).to_pylist() for k in keys]
+            place: dict[tuple, int] = {}
+            group = np.array([place.setdefault(t, len(place)) for t in zip(*names, strict=True)])
+            x, y, w = (batch.column(c).to_numpy() for c in ("x", "y", "w"))
+            order = np.lexsort((y, x, group))
+            edges = np.concatenate([np.flatnonzero(np.diff(group[order], prepend=-1)), [len(order)]])
+            for key, (a, b) in zip(place, zip(edges[:-1], edges[1:], strict=True), strict=True):
+                rows = order[a:b]
+                text = f"{seed}|{'|'.join(map(str, key))}|{x[rows[0]]}|{y[rows[0]]}|{len(rows)}"
                 rng = np.random.Generator(np.random.PCG64(int.from_bytes(hashlib.md5(text.encode(), usedforsecurity=False).digest()[:8], "big")))
-                value = np.log(rng.random(s)) / r["w"]
+                upto = np.cumsum(w[rows])
+                pick = rows[np.searchsorted(upto, rng.random(s) * upto[-1], "right").clip(0, len(rows) - 1)]
+                value = np.log(rng.random(s)) / upto[-1]
                 if key not in best:
-                    best[key] = (value, [(r["pid"], r["x"], r["y"], r["w"])] * s)
+                    best[key] = [value, x[pick], y[pick], w[pick]]
                     continue
-                top, slots = best[key]
-                for i in np.flatnonzero(value > top):
-                    top[i] = value[i]
-                    slots[i] = (r["pid"], r["x"], r["y"], r["w"])
-        rows = [(*key, i, float(top[i]), *slots[i]) for key, (top, slots) in best.items() for i in range(s)]
-        names = [*keys, "slot", "value", "pid", "x", "y", "w"]
-        for at in range(0, len(rows), 10_000):
-            part = rows[at : at + 10_000]
-            yield pa.RecordBatch.from_pydict({n: [r[k] for r in part] for k, n in enumerate(names)})
+                new = value > best[key][0]
+                for held, fresh in zip(best[key], (value, x[pick], y[pick], w[pick]), strict=True):
+                    held[new] = fresh[new]
+        for key, (value, x, y, w) in best.items():
+            slots = pa.array(np.arange(s))
+            fixed = [pa.array([k] * s) for k in key]
+            yield pa.RecordBatch.from_arrays([*fixed, slots, pa.array(value), pa.array(x), pa.array(y), pa.array(w)], [*keys, "slot", "value", "x", "y", "w"])
 
     return run
 
@@ -119,8 +155,9 @@ def draws_reservoir(points: DataFrame, keys: Sequence[str], s: int, seed: int) -
     keys = list(keys)
     kinds = {f.name: f.dataType.simpleString() for f in points.schema.fields}
     wide = {k: "bigint" if kinds[k] in ("tinyint", "smallint", "int") else kinds[k] for k in keys}  # as Arrow has Python's integers
-    narrow = points.select(*(F.col(k).cast(wide[k]).alias(k) for k in keys), "pid", "x", "y", "w")
-    schema = ", ".join(f"{k} {wide[k]}" for k in keys) + ", slot bigint, value double, pid string, x bigint, y bigint, w bigint"
+    narrow = points.select(*(F.col(k).cast(wide[k]).alias(k) for k in keys), "x", "y", "w")
+    schema = ", ".join(f"{k} {wide[k]}" for k in keys) + ", slot bigint, value double, x bigint, y bigint, w bigint"
     partial = narrow.mapInArrow(reservoir_kernel(keys, s, seed), schema)
-    slot = partial.groupBy(*keys, "slot").agg(F.max_by(F.struct("pid", "x", "y", "w"), "value").alias("p"))
-    return slot.groupBy(*keys, "p").agg(F.count("*").alias("mult")).select(*(F.col(k).cast(kinds[k]).alias(k) for k in keys), "p.*", "mult")
+    slot = partial.groupBy(*keys, "slot").agg(F.max(F.struct("value", "x", "y", "w")).alias("p"))
+    drawn = slot.groupBy(*keys, "p.x", "p.y", "p.w").agg(F.count("*").alias("mult"))
+    return drawn.select(*(F.col(k).cast(kinds[k]).alias(k) for k in keys), F.concat_ws("|", "x", "y").alias("pid"), "x", "y", "w", "mult")

@@ -8,10 +8,13 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from heavybox.functions.geometry import tile_id
+
 from .grid import ALL, cells_from_tiles, dense_cells, tiles, with_cells, with_tile
 from .solve import solve_groups
 
 By = Sequence[str]
+SLAB_ROWS = 1 << 17
 
 
 def _result(boxes: DataFrame, a: int, b: int, by: By, weight: str = "solved") -> DataFrame:
@@ -65,10 +68,17 @@ def exact_tiled(points: DataFrame, a: int, b: int, by: By = (), grids: Sequence[
     return _result(solve_groups(keyed, [*by, "g", "i", "j"], a, b), a, b, by)
 
 
-def exact_slabs(points: DataFrame, a: int, b: int, slabs: int = 16) -> DataFrame:
-    """Baseline for data beyond memory: equal shares along x, each with a halo of one box behind its end; a slab
-    sweeps for low edges that start within it. The borders are approximate quantiles: only balance depends on them."""
-    cuts = points.agg(F.array_distinct(F.percentile_approx("x", [k / slabs for k in range(1, slabs)], 10_000)).alias("_cuts"))
+def exact_slabs(points: DataFrame, a: int, b: int, slabs: int | None = None, slab_rows: int = SLAB_ROWS) -> DataFrame:
+    """Baseline for data beyond memory: divide along x, sweep along y. The x axis is cut into slabs of about
+    ``slab_rows`` points, as many as there are points for. Of a point's rectangle (the low corners that cover it) a
+    slab gets the two parts that end within it, for its tree; a slab that the rectangle spans gets it as a step of the
+    sum that is added to the slab's depth, at its place on the sweep's line (kernels: rectangles that span a tree).
+    The borders are approximate quantiles: only balance depends on them."""
+    if slabs is None:
+        slabs = max(1, -(-points.count() // slab_rows))
+    cuts = points.agg(F.array_distinct(F.percentile_approx("x", [k / slabs for k in range(1, slabs)], 100 * slabs)).alias("_cuts")) if slabs > 1 else None
+    if cuts is None:
+        return exact_sweep(points, a, b)
     slab = lambda v: F.size(F.filter("_cuts", lambda c: c < v))
     placed = points.join(F.broadcast(cuts)).select("x", "y", "w", slab(F.col("x") - a).alias("_first"), slab(F.col("x")).alias("_own"))  # one row of cuts
     spread = placed.withColumn("slab", F.explode(F.sequence("_first", "_own")))
@@ -85,11 +95,17 @@ def exact_brute(points: DataFrame, a: int, b: int) -> DataFrame:
 
 
 def all_optima(points: DataFrame, a: int, b: int, by: By = ()) -> DataFrame:
-    """Every canonical box of the largest weight, with its slack: it may move right by up to slack_x (then the
-    first covered point would leave) and up by slack_y."""
+    """Every canonical box of the largest weight with its slack: it may move left by up to slack_x and down by up to
+    slack_y (until its last covered points touch its high edges) and cover the same points."""
     boxes = anchored_boxes(points, a, b, by).distinct()
     tied = boxes.withColumn("r", F.rank().over(Window.partitionBy(*by).orderBy(F.desc("weight")))).where("r = 1").drop("r") if by else boxes.where(F.col("weight") == boxes.agg(F.max("weight")).scalar())
-    return tied.select(*by, "x0", "y0", "weight")
+    u, v = tile_id("x0", a), tile_id("y0", b)
+    reach = F.array(*(F.struct((u + i).alias("u"), (v + j).alias("v")) for i in (0, 1) for j in (0, 1)))
+    asked = tied.withColumn("t", F.explode(reach)).select(*by, "x0", "y0", "weight", "t.u", "t.v")
+    met = with_tile(points.drop("w"), a, b).join(asked, [*by, "u", "v"])
+    inside = met.where(F.col("x").between(F.col("x0"), F.col("x0") + a) & F.col("y").between(F.col("y0"), F.col("y0") + b))
+    ends = inside.groupBy(*by, "x0", "y0", "weight").agg(F.max("x").alias("_x"), F.max("y").alias("_y"))
+    return ends.select(*by, "x0", "y0", "weight", (F.col("x0") + a - F.col("_x")).alias("slack_x"), (F.col("y0") + b - F.col("_y")).alias("slack_y"))
 
 
 def exact_solve(points: DataFrame, a: int, b: int, method: str = "auto", by: By = ()) -> DataFrame:

@@ -61,7 +61,7 @@ def dense_cells(cells: DataFrame, rule: str = "ge", threshold: str = "per_grid",
     grid, or of all grids ('global'), which some cell around an optimal box still reaches."""
     most = max_cell_weight(cells, by) if threshold == "per_grid" else cells.groupBy(*by).agg(F.max("cw").alias("t"))
     keys = [*by, "g"] if threshold == "per_grid" else list(by)
-    marked = cells.join(F.broadcast(most), keys) if keys else cells.withColumn("t", most.scalar())  # four rows for each group
+    marked = cells.join(most if by else F.broadcast(most), keys) if keys else cells.withColumn("t", most.scalar())  # without groups four rows
     quarter = F.col("cw") * 4
     return marked.where(quarter >= F.col("t") if rule == "ge" else quarter > F.col("t"))
 

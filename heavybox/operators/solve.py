@@ -9,64 +9,52 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .kernels import heaviest_box
+from .kernels import heaviest_boxes
+
+BATCH = 1 << 16  # points that are solved together, if they are of more than one group
 
 
 def _solver(keys: list[str], a: int, b: int, weight: str, schema: pa.Schema):
-    """Rows come sorted by keys; a group may span batches. Groups are cut with array comparisons, so a million
-    groups of a few points cost no Python call of Spark's each."""
+    """Rows come sorted by keys; a group may span batches. Groups are cut with array comparisons and solved
+    together, so a million groups of a few points cost no Python call each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        out: list[tuple] = []
-
-        def solve(table: pa.Table) -> None:
-            cols = [table.column(c).to_numpy() for c in ("x", "y", weight)]
+        def solve(table: pa.Table) -> pa.RecordBatch:
+            x, y, w = (table.column(c).to_numpy() for c in ("x", "y", weight))
             marks = table.column("anchor").to_numpy(zero_copy_only=False) if "anchor" in table.schema.names else None
-            change = np.zeros(table.num_rows, bool)
-            change[0] = True
-            for k in keys:
-                v = table.column(k)
-                v = np.array(v.to_pylist(), object) if pa.types.is_string(v.type) else v.to_numpy()
-                change[1:] |= v[1:] != v[:-1]
-            edges = np.append(np.flatnonzero(change), table.num_rows)
-            names = [table.column(k) for k in keys]
-            for p, q in zip(edges[:-1], edges[1:], strict=True):
-                found = heaviest_box(*(c[p:q] for c in cols), a, b, None if marks is None else marks[p:q])
-                if found:
-                    out.append((*(n[p].as_py() for n in names), found[1], found[2], found[0]))
+            first = starts(table)
+            group = np.repeat(np.arange(len(first)), np.diff(np.append(first, table.num_rows)))
+            known, best, x0, y0 = heaviest_boxes(group, x, y, w, a, b, marks)
+            named = table.select(keys).take(pa.array(first[known]))
+            found = [*(c.combine_chunks() for c in named.columns), pa.array(x0), pa.array(y0), pa.array(best)]
+            return pa.RecordBatch.from_arrays([c.cast(f.type) if not pa.types.is_null(c.type) else pa.nulls(len(c), f.type) for c, f in zip(found, schema, strict=True)], schema=schema)
 
-        def rows() -> pa.RecordBatch:
-            batch = pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(schema)], schema=schema)
-            out.clear()
-            return batch
-
-        def last_key(batch: pa.RecordBatch, row: int) -> tuple:
-            return tuple(batch.column(k)[row].as_py() for k in keys)
+        def starts(table: pa.Table) -> np.ndarray:
+            """Where groups begin in sorted rows."""
+            new = np.zeros(table.num_rows, bool)
+            new[0] = True
+            for k in keys:
+                v = table.column(k).combine_chunks()
+                v = (v.chunk(0) if isinstance(v, pa.ChunkedArray) else v).dictionary_encode(null_encoding="encode").indices.to_numpy()
+                new[1:] |= v[1:] != v[:-1]
+            return np.flatnonzero(new)
 
+        held, rows, reach = [], 0, BATCH
         for batch in batches:
             if not batch.num_rows:
                 continue
-            end = last_key(batch, batch.num_rows - 1)
-            if held and last_key(held[0], 0) != last_key(batch, 0):
-                solve(pa.Table.from_batches(held))
-                held = []
-            if held and end == last_key(held[0], 0):
-                held.append(batch)
+            held.append(batch)
+            rows += batch.num_rows
+            if rows < reach:
                 continue
-            # whole groups now, the last one when it has ended
-            lo, hi = 0, batch.num_rows - 1  # the first row of the last group, by bisection: rows are sorted
-            while lo < hi:
-                mid = (lo + hi) // 2
-                lo, hi = (lo, mid) if last_key(batch, mid) == end else (mid + 1, hi)
-            if lo or held:
-                solve(pa.Table.from_batches([*held, batch.slice(0, lo)]) if lo else pa.Table.from_batches(held))
-            held = [batch.slice(lo)]
-            if len(out) > 5000:
-                yield rows()
+            table = pa.Table.from_batches(held)
+            cut = int(starts(table)[-1])  # the last group may go on
+            if cut:
+                yield solve(table.slice(0, cut))
+            held, rows = table.slice(cut).to_batches(), rows - cut
+            reach = max(BATCH, 2 * rows)  # a long group is looked at a few times only
         if held:
-            solve(pa.Table.from_batches(held))
-        yield rows()
+            yield solve(pa.Table.from_batches(held))
 
     return run
 

@@ -31,12 +31,25 @@ def stab_depth(rects: DataFrame, probes: DataFrame, a: int, b: int) -> DataFrame
     return probes.join(sums, ["ox2", "oy2"], "left").withColumn("depth", F.coalesce("depth", F.lit(0).cast("bigint")))
 
 
+def deepest_stab(rects: DataFrame, a: int, b: int) -> DataFrame:
+    """ox2, oy2, depth: the point, in half units, that stabs the most weight of rectangles; of several the one with the
+    least ox2, then oy2. Solved on the rectangles' edges alone: some deepest point lies on the right edge of one of them
+    and on the high edge of another, so each right edge meets the rectangles whose right edges are within 2a behind it,
+    and a window along their high edges gives the depths."""
+    here = rects.select("w", "right2", "high2").withColumn("u", tile_id("right2", 2 * a)).withColumn("v", tile_id("high2", 2 * b))
+    reach = F.array(*(F.struct((F.col("u") + du).alias("u"), (F.col("v") + dv).alias("v")) for du in (0, 1) for dv in (-1, 0, 1)))
+    asked = here.select(F.col("right2").alias("ox2"), F.col("high2").alias("top"), F.explode(reach).alias("t")).select("ox2", "top", "t.u", "t.v")
+    met = here.join(asked, ["u", "v"]).where(F.col("right2").between(F.col("ox2"), F.col("ox2") + 2 * a) & F.col("high2").between(F.col("top") - 2 * b, F.col("top") + 2 * b))
+    along = Window.partitionBy("ox2", "top").orderBy("high2").rangeBetween(0, 2 * b)
+    stabs = met.withColumn("depth", F.sum("w").over(along)).where("high2 <= top")
+    best = stabs.agg(F.max(F.struct("depth", (-F.col("ox2")).alias("x"), (-F.col("high2")).alias("y"))).alias("best")).where("best is not null")
+    return best.select((-F.col("best.x")).alias("ox2"), (-F.col("best.y")).alias("oy2"), F.col("best.depth").alias("depth"))
+
+
 def solve_dual(points: DataFrame, a: int, b: int) -> DataFrame:
-    """The deepest stabbing point of the dual, and whether the box around it covers as much: depth, same."""
-    box = exact_solve(points, a, b)
-    centre = box.select((F.col("x0") * 2 + a).alias("ox2"), (F.col("y0") * 2 + b).alias("oy2"), "weight")
-    depth = stab_depth(vicinity_rects(points, a, b), centre, a, b)
-    return depth.join(centre, ["ox2", "oy2"]).select("depth", (F.col("depth") == F.col("weight")).alias("same"))
+    """The placement by way of its dual: x0, y0, weight of the box around the deepest stabbing point."""
+    deep = deepest_stab(vicinity_rects(points, a, b), a, b)
+    return deep.select(F.expr(f"(ox2 - {a}) div 2").alias("x0"), F.expr(f"(oy2 - {b}) div 2").alias("y0"), F.col("depth").alias("weight"))
 
 
 def sweep_status(points: DataFrame, a: int, b: int, y: int) -> DataFrame:
@@ -115,7 +128,8 @@ def neighbour_tiles(tiled: DataFrame) -> DataFrame:
 def rank_cells(cells: DataFrame) -> DataFrame:
     w = Window.partitionBy("g").orderBy(F.desc("cw"), "i", "j")
     tied = Window.partitionBy("g").orderBy(F.desc("cw"))
-    return cells.select("g", "i", "j", "cw", F.row_number().over(w).alias("rn"), F.rank().over(tied).alias("rk"), F.dense_rank().over(tied).alias("dr"), F.ntile(4).over(w).alias("quarter"))
+    ranks = {"rn": F.row_number().over(w), "rk": F.rank().over(tied), "dr": F.dense_rank().over(tied), "quarter": F.ntile(4).over(w), "share": F.percent_rank().over(tied)}
+    return cells.select("g", "i", "j", "cw", *(c.alias(n) for n, c in ranks.items()))
 
 
 def register(add, on, O, SIDES) -> None:  # noqa: N803
@@ -145,7 +159,7 @@ def register(add, on, O, SIDES) -> None:  # noqa: N803
     add("op_topk_disjoint_5", on("part_ps", lambda p: top_disjoint_boxes(p, 500, 10, 5)))  # rounds aren't one SQL; tests compare with brute force
     add("op_rank_cells", on("part_ps", lambda p: rank_cells(cell_weights(p, a, b))),
         f"""select g, i, j, cw, row_number() over (partition by g order by cw desc, i, j) as rn, rank() over (partition by g order by cw desc) as rk,
-            dense_rank() over (partition by g order by cw desc) as dr, ntile(4) over (partition by g order by cw desc, i, j) as quarter from ({O.cells(ps, a, b)})""")
+            dense_rank() over (partition by g order by cw desc) as dr, percent_rank() over (partition by g order by cw desc) as share, ntile(4) over (partition by g order by cw desc, i, j) as quarter from ({O.cells(ps, a, b)})""")
     tiled = f"select {O.ceil_div('x', ea)} as u, {O.ceil_div('y', eb)} as v, cast(sum(w) as bigint) as w from ({ev}) group by 1, 2"
     add("op_window_neighbours", on("events_tv", lambda p: neighbour_tiles(tiles(p, ea, eb))), f"select t.*, l.w as before, r.w as behind from ({tiled}) t left join ({tiled}) l on l.u = t.u - 1 and l.v = t.v left join ({tiled}) r on r.u = t.u + 1 and r.v = t.v")
     add("op_rollup_tiles", on("events_tv", lambda p: tiles(p, ea, eb).rollup("u", "v").agg(F.sum("w").alias("w"), F.grouping_id().alias("level"))), f"select u, v, cast(sum(w) as bigint) as w, grouping_id(u, v) as level from ({tiled}) group by rollup(u, v)")

@@ -99,7 +99,9 @@ for ps, sides in SIDES.items():
     a, b = sides[1]
     add(f"exact_count_{ps}", on(ps, lambda p, a=a, b=b: exact.exact_solve(exact.unit_weights(p), a, b)), O.best(O.points(ps, unit=True), a, b))
 add("exact_tiled_lineitem", on("lineitem_pd", lambda p: exact.exact_tiled(p, 100_000, 25)), O.best(O.points("lineitem_pd"), 100_000, 25))
-add("exact_ties_part", on("part_ps", lambda p: exact.all_optima(p, 100, 3)), f"select x0, y0, weight from ({O.boxes(O.points('part_ps'), 100, 3)}) qualify rank() over (order by weight desc) = 1")
+add("exact_ties_part", on("part_ps", lambda p: exact.all_optima(p, 100, 3)),
+    f"""with t as (select x0, y0, weight from ({O.boxes(O.points('part_ps'), 100, 3)}) qualify rank() over (order by weight desc) = 1)
+        select x0, y0, weight, x0 + 100 - max(x) as slack_x, y0 + 3 - max(y) as slack_y from t join ({O.points('part_ps')}) p on x between x0 and x0 + 100 and y between y0 and y0 + 3 group by x0, y0, weight""")
 _LINE = "select *, row_number() over (order by weight desc, x0, y0) as r from (select x as x0, y as y0, cast(sum(w) over (partition by x order by y range between current row and 50000 following) as bigint) as weight from ({p}))"
 add("exact_line_customer", on("cust_na", lambda p: exact.exact_solve(p, 0, 50_000)), f"select x0, y0, x0 as x1, y0 + 50000 as y1, weight from ({_LINE.format(p=O.points('cust_na'))}) where r = 1")
 add("exact_point_documents", on("docs_len", lambda p: exact.exact_solve(p, 0, 0)), f"select x as x0, y as y0, x as x1, y as y1, w as weight from ({O.points('docs_len')}) order by w desc, x, y limit 1")
@@ -112,7 +114,8 @@ add("peak_density_embeddings", on("emb_01", lambda p: exact.peak_density(p, 100_
 add("exact_brute_benchmark", on("bench_len", lambda p: exact.exact_brute(p, 60, 10)), O.best(O.points("bench_len"), 60, 10))
 add("dual_depth_events", on("events_tv", lambda p: spatial.stab_depth(spatial.vicinity_rects(p, A, B), p.select((F.col("x") * 2).alias("ox2"), (F.col("y") * 2).alias("oy2")), A, B)),
     f"select q.x * 2 as ox2, q.y * 2 as oy2, cast(sum(p.w) as bigint) as depth from ({P}) q join ({P}) p on 2 * abs(p.x - q.x) <= {A} and 2 * abs(p.y - q.y) <= {B} group by q.x, q.y")
-add("dual_equals_primal", on("part_ps", lambda p: spatial.solve_dual(p, 500, 10)), f"select weight as depth, true as same from ({O.best(O.points('part_ps'), 500, 10)})")
+add("dual_equals_primal", on("part_ps", lambda p: spatial.solve_dual(p, 500, 10)), f"select x0, y0, weight from ({O.best(O.points('part_ps'), 500, 10)})")
+add("dual_solve_events", on("events_tv", lambda p: spatial.solve_dual(p, A, B)), f"select x0, y0, weight from ({O.best(P, A, B)})")
 add("sweep_status_part", on("part_ps", lambda p: spatial.sweep_status(p, 500, 10, 25)),
     f"""with e as (select x as pos, sum(w) as d from ({O.points('part_ps')}) where 25 between y and y + 10 group by x union all
         select x + 500, -sum(w) from ({O.points('part_ps')}) where 25 between y and y + 10 group by x),
@@ -173,7 +176,7 @@ add("finalists_events", on("events_tv", lambda p: approx.finalists_covered(p, ap
 def _candidates(p: DataFrame, s: int = 80) -> tuple[DataFrame, DataFrame, DataFrame]:
     dense = grid.dense_cells(grid.cell_weights(p, _A2, _B2))
     drawn = approx.cell_samples(p, dense, _A2, _B2, s)
-    return dense, drawn, approx.solve_cells(drawn, _A2, _B2).persist()
+    return dense, drawn, approx.solve_cells(drawn, _A2, _B2)
 
 
 add("cell_quality_events", on("events_tv", lambda p: approx.cell_quality(p, _candidates(p)[2], _A2, _B2).select("g", "i", "j", "x0", "y0", "solved", "quality")),

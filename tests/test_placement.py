@@ -45,8 +45,21 @@ def test_kernels_equal_brute_force(seed):
     x, y, w = (np.array(c, np.int64) for c in zip(*rows, strict=True))
     for a, b in ((1, 1), (span // 3, span // 2), (2 * span, 3), (0, 4)):
         want = brute(rows, a, b)
-        assert K._by_strips(x, y, w, a, b, None) == want
-        assert K._by_status(x, y, w, a, b, None) == want
+        assert K.heaviest_box(x, y, w, a, b) == want
+    # many groups at once, some of them without an anchor
+    group, anchors = np.array([rng.randrange(25) for _ in rows]), np.array([rng.random() < 0.7 for _ in rows])
+    a, b = span // 2, span // 3
+    found = {int(g): (int(m), int(x0), int(y0)) for g, m, x0, y0 in zip(*K.heaviest_boxes(group, x, y, w, a, b, anchors))}
+    for g in range(25):
+        mine = [(r, anchors[i]) for i, r in enumerate(rows) if group[i] == g]
+        places = {r[0] for r, anchor in mine if anchor}
+        best = None
+        for x0 in places:
+            for y0 in {r[1] for r, _ in mine}:
+                inside = [(r, k) for r, k in mine if x0 <= r[0] <= x0 + a and y0 <= r[1] <= y0 + b]
+                if inside and min(r[1] for r, _ in inside) == y0 and any(r[0] == x0 and k for r, k in inside):
+                    best = max(best or (0, 0, 0), (sum(r[2] for r, _ in inside), -x0, -y0))
+        assert found.get(g) == (best and (best[0], -best[1], -best[2]))
 
 
 @pytest.mark.parametrize("rows,a,b,weight", [(F1, 4, 3, 5), (F2, 2, 2, 7), (F5, 2, 2, 3), (F6, 1, 1, 97), (F7, 2, 2, 8)])
