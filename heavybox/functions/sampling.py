@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from heavybox.functions.geometry import scaled_draw, u48
 
-BUCKETS = 64
+BUCKETS, MOST_BUCKETS = 64, 1 << 16
 
 
 def sample_bucket(buckets: int = BUCKETS) -> Column:
@@ -18,21 +18,25 @@ def sample_bucket(buckets: int = BUCKETS) -> Column:
     return F.pmod(u48("x", "y"), F.lit(buckets))
 
 
+def buckets_for(largest: int | None) -> int:
+    """The number of parts of cells: one for 16 points of the largest one, from 64 to 65536, a power of two."""
+    return min(MOST_BUCKETS, max(BUCKETS, 1 << (-(-(largest or 1) // 16) - 1).bit_length()))
+
+
 def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: int, seed: int, buckets: int = BUCKETS) -> DataFrame:
     """points that are drawn, with ``mult``: exactly s draws for each row of totals (keys, cw), with replacement
     and in proportion to w.
 
     The points of a cell stand in the order (bucket, x, y), bucket being a hash; draw k falls at
-    floor(u(seed, key, k) * cw). Running sums are taken first over the totals of buckets, then within a bucket, so a
-    cell with a third of all points is work for ``buckets`` tasks; draws meet points in a window over both,
-    ordered by position, which is a merge and no join of all with all.
+    floor(u(seed, key, k) * cw). Running sums are taken first over the totals of buckets; only points of buckets that a
+    draw falls in are ordered, in a window of a bucket, so a cell with a third of all points is work for as many tasks
+    as it has buckets. Draws meet points in a window over both, ordered by position, which is a merge and no join of
+    all with all. ``points`` may bring their ``bucket``.
     """
-    placed = points.withColumn("bucket", sample_bucket(buckets))
+    placed = points if "bucket" in points.columns else points.withColumn("bucket", sample_bucket(buckets))
     sums = placed.groupBy(*keys, "bucket").agg(F.sum("w").alias("bw"))
-    before = Window.partitionBy(*keys).orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # at most ``buckets`` rows
+    before = Window.partitionBy(*keys).orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # a row for each bucket
     bases = sums.withColumn("end", F.sum("bw").over(before)).withColumn("base", F.col("end") - F.col("bw")).select(*keys, "bucket", "base", "end")
-    inner = Window.partitionBy(*keys, "bucket").orderBy("x", "y").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    run = placed.withColumn("upto", F.sum("w").over(inner))
 
     # s, said with a column: a sequence of constants would be worked out, and kept, in the plan
     upto = F.least(F.lit(s), F.greatest(F.col("cw"), F.lit(s))).cast("int")
@@ -40,6 +44,8 @@ def draws_prefix(points: DataFrame, totals: DataFrame, keys: Sequence[str], s: i
     draws = draws.withColumn("tau", scaled_draw(u48(seed, *keys, "_draw"), F.col("cw")))
     landed = draws.join(bases, list(keys)).where((F.col("tau") >= F.col("base")) & (F.col("tau") < F.col("end")))
     marks = landed.groupBy(*keys, "bucket", (F.col("tau") - F.col("base")).alias("at")).agg(F.count("*").alias("m"))
+    inner = Window.partitionBy(*keys, "bucket").orderBy("x", "y").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    run = placed.join(marks.select(*keys, "bucket").distinct(), [*keys, "bucket"], "left_semi").withColumn("upto", F.sum("w").over(inner))
     # a point owns [upto - w, upto): the owner of a draw is the first point after it, at a strictly greater sum
     rest = [c for c in run.columns if c not in (*keys, "bucket", "upto")]
     both = run.select(*keys, "bucket", F.col("upto").alias("at"), F.lit(0).alias("kind"), F.lit(0).cast("bigint").alias("m"), F.struct(*rest).alias("p")).unionByName(
@@ -55,23 +61,29 @@ def draws_poisson(points: DataFrame, totals: DataFrame, keys: Sequence[str], s:
     """As draws_prefix in expectation: each point's multiplicity is Poisson with mean s * w / cw, by inversion of one
     hashed uniform. No shuffle of points; the size of a sample is random with mean s."""
     joined = points.join(totals.select(*keys, "cw"), list(keys))
-    return joined.withColumn("mult", poisson_draws(F.lit(float(s)) * F.col("w") / F.col("cw"), seed, keys)).where("mult > 0").drop("cw")
-
-
-def poisson_draws(mean: Column, seed: int, keys: Sequence[str]) -> Column:
-    """A Poisson number with a mean, from the hash of (seed, keys, x, y): the number of terms of the distribution that
-    a uniform exceeds. Most points of a large cell get 0, which takes one comparison; for means beyond 32 it is a rounded
-    normal number, since the first term would underflow."""
-    u = (u48(seed, *keys, "x", "y").cast("double") + 0.5) / float(1 << 48)
-    most = F.ceil(mean + 12 * F.sqrt(mean) + 12).cast("int")  # beyond it lies less than 2^-48
-    state = F.struct(F.exp(-mean).alias("p"), F.exp(-mean).alias("c"), F.lit(0).alias("k"))
+    return with_poisson(joined, F.lit(float(s)) * F.col("w") / F.col("cw"), seed, keys).drop("cw")
+
+
+def with_poisson(rows: DataFrame, mean: Column, seed: int, keys: Sequence[str], also: Column | None = None) -> DataFrame:
+    """The rows that get a Poisson number above 0, as ``mult``, for their mean and the hash of (seed, keys, x, y); rows
+    for which ``also`` holds get 1. Most points of a large cell go at the first comparison of their uniform; those that
+    stay count the terms of the distribution that it exceeds. Beyond a mean of 32, where the first term would
+    underflow, it is a rounded normal number."""
+    whole = F.lit(False) if also is None else also
+    hashed = lambda c: F.shiftrightunsigned(c, 16).cast("double") / float(1 << 48)
+    own = F.xxhash64(F.lit(seed), *keys, "x", "y")
+    made = rows.withColumn("_m", mean).withColumn("_u", hashed(own) + 0.5 / float(1 << 48))
+    made = made.where(whole | (F.col("_u") >= F.exp(-F.col("_m"))))
+    u, m = F.col("_u"), F.col("_m")
+    most = F.ceil(m + 12 * F.sqrt(m) + 12).cast("int")  # beyond it lies less than 2^-48
+    state = F.struct(F.exp(-m).alias("p"), F.exp(-m).alias("c"), F.lit(0).alias("k"))
     grown = F.aggregate(
         F.sequence(F.lit(1), most), state,
-        lambda a, k: F.when(u < a.c, a).otherwise(F.struct((a.p * mean / k).alias("p"), (a.c + a.p * mean / k).alias("c"), k.alias("k"))),
+        lambda a, k: F.when(u < a.c, a).otherwise(F.struct((a.p * m / k).alias("p"), (a.c + a.p * m / k).alias("c"), k.alias("k"))),
     )
-    other = u48(seed, *keys, "y", "x").cast("double") / float(1 << 48)
-    normal = F.greatest(F.round(mean + F.sqrt(mean) * F.sqrt(-2 * F.log(u)) * F.cos(2 * 3.141592653589793 * other)), F.lit(0.0)).cast("bigint")
-    return F.when(u < F.exp(-mean), F.lit(0).cast("bigint")).when(mean > 32, normal).otherwise(grown.k.cast("bigint"))
+    normal = F.greatest(F.round(m + F.sqrt(m) * F.sqrt(-2 * F.log(u)) * F.cos(2 * 3.141592653589793 * hashed(F.xxhash64(own)))), F.lit(0.0)).cast("bigint")
+    mult = F.when(whole, F.lit(1).cast("bigint")).when(m > 32, normal).otherwise(grown.k.cast("bigint"))
+    return made.withColumn("mult", mult).where("mult > 0").drop("_m", "_u")
 
 
 def draws_uniform(points: DataFrame, s: int, seed: int, by: Sequence[str] = ()) -> DataFrame:

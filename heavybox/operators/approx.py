@@ -14,7 +14,8 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from heavybox.functions.sampling import draws_bernoulli, draws_prefix, draws_poisson, draws_reservoir, draws_uniform, draws_with_replacement, poisson_draws, sample_bucket
+from heavybox.functions.geometry import tile_id
+from heavybox.functions.sampling import buckets_for, draws_bernoulli, draws_prefix, draws_poisson, draws_reservoir, draws_uniform, draws_with_replacement, sample_bucket, with_poisson
 from heavybox.functions.sizes import choose_grouping
 from heavybox.storage import drop_table, save_table
 
@@ -63,19 +64,19 @@ def cell_samples(points: DataFrame, dense: DataFrame, a: int, b: int, s: int, se
     keys = [*by, "g", "i", "j"]
     size = F.col("cn" if size_rule == "points" else "rows")
     marked = dense.select(*keys, "cw", (size <= s).alias("full"))
-    placed = with_cells(with_tile(points, a, b), grids).drop("u", "v").join(marked, keys)
+    # the part of a point is hashed once, not in each grid
+    hashed = points if sampler == "poisson" else points.withColumn("bucket", sample_bucket(buckets_for(dense.agg(F.max("cn")).first()[0])))
+    placed = with_cells(with_tile(hashed, a, b), grids).drop("u", "v").join(marked, keys)
     columns = [*keys, "pid", "x", "y", "w"]
     whole = placed.where("full").select(*columns, F.lit(1).cast("bigint").alias("mult"), "full")
-    large = placed.where(~F.col("full")).select(*columns)
+    large = placed.where(~F.col("full")).select(*columns, *([] if sampler == "poisson" else ["bucket"]))
     if grouping == "sort":
-        part = sample_bucket()
-        large = large.repartitionByRange(*keys, part).sortWithinPartitions(*keys, part, "x", "y")
+        large = large.repartitionByRange(*keys, "bucket").sortWithinPartitions(*keys, "bucket", "x", "y")
     elif grouping == "distribute":
-        large = large.repartition(*keys, sample_bucket())
+        large = large.repartition(*keys, "bucket")
     totals = marked.where(~F.col("full"))
     if sampler == "poisson" and grouping is None:  # one pass over the points: complete cells and draws alike
-        mult = F.when(F.col("full"), 1).otherwise(poisson_draws(F.lit(float(s)) * F.col("w") / F.col("cw"), seed, keys))
-        return placed.select(*columns, mult.cast("bigint").alias("mult"), "full").where("mult > 0")
+        return with_poisson(placed, F.lit(float(s)) * F.col("w") / F.col("cw"), seed, keys, F.col("full")).select(*columns, "mult", "full")
     drawn = draws_reservoir(large, keys, s, seed) if sampler == "reservoir" else SAMPLERS[sampler](large, totals, keys, s, seed)
     return whole.unionByName(drawn.select(*columns, F.col("mult").cast("bigint").alias("mult")).withColumn("full", F.lit(False)))
 
@@ -150,9 +151,13 @@ def grid_sample(points: DataFrame, a: int, b: int, s: int, grid: int = 0, **opti
 
 
 def finalists_covered(points: DataFrame, finalists: DataFrame, a: int, b: int, by: By = ()) -> DataFrame:
-    """finalists with ``weight``: all that they cover, in one scan of the points."""
-    weighed = covered_weight(points, finalists.select(*by, "x0", "y0"), a, b, by)
-    return finalists.join(weighed, [*by, "x0", "y0"])
+    """finalists with ``weight``: all that they cover, in one scan of the points. Each covers a point, its corner's."""
+    u, v = tile_id("x0", a), tile_id("y0", b)
+    reach = F.array(*(F.struct((u + i).alias("u"), (v + j).alias("v")) for i in (0, 1) for j in (0, 1)))
+    asked = finalists.withColumn("_t", F.explode(reach)).select("*", "_t.u", "_t.v").drop("_t")
+    inside = F.col("x").between(F.col("x0"), F.col("x0") + a) & F.col("y").between(F.col("y0"), F.col("y0") + b)
+    met = with_tile(points.select(*by, "x", "y", "w"), a, b).join(asked, [*by, "u", "v"]).where(inside)
+    return met.groupBy(*finalists.columns).agg(F.sum("w").alias("weight"))
 
 
 def shifted_grid_sample(points: DataFrame, a: int, b: int, s: int, *, by: By = (), **options) -> DataFrame:

@@ -77,10 +77,11 @@ def optimum(p: str, a: int, b: int) -> str:
     return f"(select max(weight) from ({boxes(p, a, b)}))"
 
 
-def samples(p: str, a: int, b: int, s: int, seed: int = 1, grids=(0, 1, 2, 3), rule: str = ">=", buckets: int = 64) -> str:
+def samples(p: str, a: int, b: int, s: int, seed: int = 1, grids=(0, 1, 2, 3), rule: str = ">=", threshold: str = "per_grid") -> str:
     """The draws, replayed: g, i, j, x, y, w, mult, cf (whether the cell is complete)."""
+    buckets = "(select greatest(64, least(65536, cast(pow(2, ceil(log2(greatest(1, ceil(max(cn) / 16.0))))) as bigint))) from dn)"
     return f"""
-        with dn as ({dense(p, a, b, grids, rule)}), gp as ({grid_points(p, a, b, grids)}),
+        with dn as ({dense(p, a, b, grids, rule, threshold)}), gp as ({grid_points(p, a, b, grids)}),
         m as (select gp.*, dn.cw, dn.cn <= {s} as cf from gp join dn using (g, i, j)),
         r as (select *, sum(w) over (partition by g, i, j order by {u48('x', 'y')} % {buckets}, x, y rows between unbounded preceding and current row) as upto from m where not cf),
         dr as (select g, i, j, cast((cast({u48(str(seed), 'g', 'i', 'j', 'k')} as hugeint) * cw) // 281474976710656 as bigint) as tau
