@@ -86,13 +86,13 @@ def with_poisson(rows: DataFrame, mean: Column, seed: int, keys: Sequence[str],
     return made.withColumn("mult", mult).where("mult > 0").drop("_m", "_u")
 
 
-def draws_uniform(points: DataFrame, s: int, seed: int, by: Sequence[str] = ()) -> DataFrame:
+def draws_uniform(points: DataFrame, s: int, seed: int | None, by: Sequence[str] = ()) -> DataFrame:
     """s points without replacement (of each group of ``by``): those with the least hashes of (seed, by, pid).
 
     The s-th hash is found by counting the hashes' leading 16 bits; all points with smaller ones are taken as they
     stand, and only those of the bucket in which the count is reached, a 65536th, are ordered. Points don't move.
     """
-    keyed = points.withColumn("_u", u48(seed, *by, "pid")).withColumn("_b", F.shiftright("_u", 32)).withColumn("_all", F.lit(0))
+    keyed = points.withColumn("_u", u48(*([] if seed is None else [seed]), *by, "pid")).withColumn("_b", F.shiftright("_u", 32)).withColumn("_all", F.lit(0))
     keys = ["_all", *by]
     along = Window.partitionBy(*keys).orderBy("_b").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # at most 65536 rows a group
     counts = keyed.groupBy(*keys, "_b").agg(F.count("*").alias("_n")).withColumn("_upto", F.sum("_n").over(along))

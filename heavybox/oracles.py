@@ -129,3 +129,30 @@ def shifted(p: str, a: int, b: int, s: int, **k) -> str:
         select x0, y0, x0 + {a} as x1, y0 + {b} as y1, weight, cast({s} as bigint) as sample_size, (select bool_and(complete) from f) as is_exact
         from c order by weight desc, x0, y0 limit 1
     """
+
+
+def global_curve(ps: str, a: int, b: int, shares: tuple[float, ...], runs: int) -> str:
+    """dataset, method, s, run, covered, m_star of global samples of shares of the locations, replayed."""
+    p = points(ps)
+    parts = [
+        f"""
+        select * from (with sp as (select unnest(range(1, {runs + 1})) as run, p.* from ({p}) p), z as (select greatest(1, cast(floor(count(*) * {f}) as bigint)) as s from ({p})),
+            sm as (select * from sp qualify row_number() over (partition by run order by {u48('run', "x || '|' || y")}, x, y) <= (select s from z)),
+            k as ({best('select * from sm', a, b, ('run',)).strip()})
+            select '{ps}' as dataset, 'global' as method, (select s from z) as s, cast(k.run as integer) as run, cast(sum(p.w) as bigint) as covered, {optimum(p, a, b)} as m_star
+            from k join ({p}) p on p.x between k.x0 and k.x0 + {a} and p.y between k.y0 and k.y0 + {b} group by k.run)"""
+        for f in shares
+    ]
+    return " union all ".join(parts)
+
+
+def grid_curve(ps: str, a: int, b: int, multiples: tuple[int, ...], runs: int) -> str:
+    """dataset, method, s, run, covered, m_star of the four-grid method with k * log2(n) samples a cell, replayed."""
+    p = points(ps)
+    parts = []
+    for k in multiples:
+        s = f"(select greatest(1, cast(ceil(round({k} * log2(count(*)), 9)) as bigint)) from ({p}))"
+        for run in range(1, runs + 1):
+            found = shifted(p, a, b, s, seed=f"'1|{run}'")
+            parts.append(f"select '{ps}' as dataset, 'shifted' as method, {s} as s, cast({run} as integer) as run, weight as covered, {optimum(p, a, b)} as m_star from ({found})")
+    return " union all ".join(parts)
