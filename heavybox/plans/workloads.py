@@ -19,6 +19,7 @@ from heavybox.functions.sizes import choose_grouping, io_model, sample_size
 from heavybox.operators import approx, exact, grid, measure
 from heavybox.operators.kernels import heaviest_box
 from heavybox.sources import points as pts
+from heavybox.storage import drop_table, save_table
 
 EPS_BP = (25, 50, 100, 200, 400, 800)
 TARGETS = (256, 512, 1024, 2048, 4096, 8192, 16384)
@@ -133,18 +134,15 @@ def timed(f: Callable[[], DataFrame], repeat: int = 1) -> float:
 
 def moved_blocks(spark: SparkSession, f: Callable[[], DataFrame]) -> int:
     """Blocks of 4 KB that a plan reads, shuffles and spills, from Spark's own stage figures."""
-    def total() -> int:
+    def stages() -> list:
         spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
-        stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
-        found = 0
-        for i in range(stages.size()):
-            s = stages.apply(i)
-            found += s.inputBytes() + s.shuffleReadBytes() + s.shuffleWriteBytes() + s.diskBytesSpilled()
-        return found
-
-    before = total()
+        found = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+        return [found.apply(i) for i in range(found.size())]
+
+    last = max((s.stageId() for s in stages()), default=-1)  # older ones may be forgotten meanwhile
     f().write.format("noop").mode("overwrite").save()
-    return (total() - before) // BLOCK_BYTES
+    new = [s for s in stages() if s.stageId() > last]
+    return sum(s.inputBytes() + s.shuffleReadBytes() + s.shuffleWriteBytes() + s.diskBytesSpilled() for s in new) // BLOCK_BYTES
 
 
 def match_runtime(points: DataFrame, a: int, b: int, seconds: float, n: int) -> int:
@@ -178,7 +176,7 @@ def sweep(spark: SparkSession, sf_dir: str, *, sets: Sequence[str], eps: Sequenc
     model's figure stands beside."""
     rows = []
     for ps in sets:
-        whole = pts.rescale(pts.load_points(spark, sf_dir, ps)).persist()
+        whole = save_table(pts.rescale(pts.load_points(spark, sf_dir, ps)), "points")
         found = [(r.m_star, r.side) for r in calibrate_sides(whole, targets).collect()] if targets else []
         for share in shares:
             p = miniature(whole, share) if share < 1 else whole
@@ -190,7 +188,7 @@ def sweep(spark: SparkSession, sf_dir: str, *, sets: Sequence[str], eps: Sequenc
                     base = made[0][3]
                     model = {"exact": "exact_disk", "shifted": "shifted_one_scan", "global": "global_sample"}
                     rows += [(ps, m, e, target, side, n, s, c, round(base / c, 3) if c else None, round(io_model(model[m], n, s=s), 1)) for m, _, s, c in made]
-        whole.unpersist()
+        drop_table(whole)
     return spark.createDataFrame(rows, f"{MEASURED}, {'blocks' if transfers else 'seconds'} double, gain double, model_blocks double")
 
 
