@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, Window
@@ -143,9 +144,8 @@ def register(add, on, O, SIDES) -> None:  # noqa: N803
         f"select count(*) as locations, cast(coalesce(sum(w), 0) as bigint) as weight, min(w) as least, max(w) as most, cast(coalesce(sum(n), 0) as bigint) as rows from ({O.points('orders_dp')}) where x between 400 and 500 and y between 10000000 and 15000000")
     add("op_near_pairs", on("part_ps", lambda p: near_pairs(p, p, 30, 2).where("(px, py) < (qx, qy)")),
         f"select p.x as px, p.y as py, p.w as pw, q.x as qx, q.y as qy, q.w as qw from ({ps}) p join ({ps}) q on abs(p.x - q.x) <= 30 and abs(p.y - q.y) <= 2 and (p.x, p.y) < (q.x, q.y)")
-    add("op_range_join_boxes", on("part_ps", lambda p: range_join(p, p.where("y = 7").select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b).select("x0", "y0", "x", "y")),
-        f"select q.x as x0, q.y as y0, p.x, p.y from ({ps}) p join ({ps}) q on q.y = 7 and p.x between q.x and q.x + {a} and p.y between q.y and q.y + {b}")
-    add("op_range_join_all_boxes", on("part_ps", lambda p: range_join(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b).select("x0", "y0", "x", "y")))
+    add("op_range_join_all_boxes", on("part_ps", lambda p: range_join(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b).select("x0", "y0", "x", "y")),
+        f"select q.x as x0, q.y as y0, p.x, p.y from ({ps}) p join ({ps}) q on p.x between q.x and q.x + {a} and p.y between q.y and q.y + {b}")
 
     def last_purchase(spark, d):
         e = spark.read.parquet(f"{d}/events.parquet").select("user_id", "ts", "event_id", "event_type", "value")
@@ -194,3 +194,65 @@ def register(add, on, O, SIDES) -> None:  # noqa: N803
     add("op_box_json", on("part_ps", lambda p: exact_solve(p, 500, 10).select(F.to_json(F.struct("x0", "y0", "weight")).alias("box"))),
         f"""select '{{"x0":' || x0 || ',"y0":' || y0 || ',"weight":' || weight || '}}' as box from ({O.best(ps, 500, 10)})""")
     add("op_covered_many", on("part_ps", lambda p: covered_weight(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), a, b)), O.covered(ps, f"select x as x0, y as y0 from ({ps})", a, b))
+
+    # sources and sinks
+    from heavybox.sources import sinks
+    from heavybox.sources.points import read_points
+    from heavybox.storage import new_folder
+
+    cells_sql = f"select g, i, j, cw, cn from ({O.cells(ps, a, b)})"
+    cells_ddl = "i bigint, j bigint, cw bigint, cn bigint, g tinyint"
+
+    def some_cells(s, d):
+        return cell_weights(load_points(s, d, "part_ps"), a, b).drop("rows")
+
+    def partitioned(s, d):
+        path = new_folder(s, "cells")
+        sinks.write_cells(some_cells(s, d), path)
+        return sinks.read_back(s, path, cells_ddl).where("g = 2").select("g", "i", "j", "cw", "cn")
+
+    def bucketed(s, d):
+        """A join of two bucketed tables on the cell."""
+        number = uuid.uuid4().hex  # a name that no earlier run's folder has
+        one = sinks.save_cells(some_cells(s, d), f"heavybox_cells_{number}")
+        other = sinks.save_cells(dense_cells(cell_weights(load_points(s, d, "part_ps"), a, b)), f"heavybox_dense_{number}")
+        return one.join(other.select("g", "i", "j", "t"), ["g", "i", "j"]).select("g", "i", "j", "cw", "t")
+
+    def round_trip(fmt):
+        def run(s, d):
+            path = new_folder(s, f"cells-{fmt}")
+            sinks.write_runs(some_cells(s, d).select("i", "j", "cw", "cn", "g"), path, fmt)
+            return sinks.read_back(s, path, cells_ddl, fmt).select("g", "i", "j", "cw", "cn")
+
+        return run
+
+    def clustered(s, d):
+        path = new_folder(s, "points")
+        sinks.write_clustered(load_points(s, d, "orders_dp"), path, 30, 1_000_000)
+        return points_in_box(read_points(s, path, x="x", y="y", w="w"), 400, 10_000_000, 100, 5_000_000)
+
+    add("op_sink_partitioned", partitioned, f"select * from ({cells_sql}) where g = 2")
+    add("op_sink_bucketed", bucketed, f"select g, i, j, cw, t from ({O.dense(ps, a, b)})")
+    for fmt in ("json", "csv", "orc"):
+        add(f"op_sink_{fmt}", round_trip(fmt), cells_sql)
+    add("op_sink_clustered", clustered, f"select x, y, w from ({O.points('orders_dp')}) where x between 400 and 500 and y between 10000000 and 15000000")
+    add("op_read_points", lambda s, d: read_points(s, f"{d}/lineitem.parquet", x="l_quantity", y="datediff(l_shipdate, date'1995-01-01')", w="l_linenumber", where="l_returnflag = 'R'"),
+        "select cast(l_quantity as bigint) as x, date_diff('day', timestamp '1995-01-01', l_shipdate) as y, cast(l_linenumber as bigint) as w from lineitem where l_returnflag = 'R'")
+
+    # common table expressions, hints, approximate counts, maps
+    def recursive(s, d):
+        """Tiles that points take at sides that double: the sides come from a recursive expression."""
+        text = """with recursive sides(k, side) as (select 0, 50L union all select k + 1, side * 2 from sides where k < 6),
+                  tiled as (select side, ceil(x / side) as u, ceil(y / side) as v from sides cross join {p}) select side, count(distinct u, v) as tiles from tiled group by side"""
+        return s.sql(text, p=load_points(s, d, "part_ps").select("x", "y"))
+
+    add("op_cte_recursive", recursive,
+        f"""with recursive sides(k, side) as (select 0, cast(50 as bigint) union all select k + 1, side * 2 from sides where k < 6)
+            select side, count(distinct (ceil(x / side), ceil(y / side))) as tiles from sides cross join ({ps}) group by side""")
+    for hint in ("broadcast", "shuffle_hash", "merge"):
+        add(f"op_hint_{hint}", on("events_tv", lambda p, hint=hint: (lambda c: c.join(dense_cells(c).select("g", "i", "j", "t").hint(hint), ["g", "i", "j"]).select("g", "i", "j", "cw", "t"))(cell_weights(p, ea, eb))), f"select g, i, j, cw, t from ({O.dense(ev, ea, eb)})")
+    add("op_approx_cells", on("docs_len", lambda p: cell_weights(p, 200, 40).agg((F.abs(F.approx_count_distinct(F.struct("g", "i", "j"), 0.02) / F.count("*") - 1) < 0.1).alias("close"), F.count("*").alias("cells"))), f"select true as close, count(*) as cells from ({O.cells(O.points('docs_len'), 200, 40)})")
+    add("op_map_of_maxima", on("part_ps", lambda p: cell_weights(p, a, b).groupBy("g").agg(F.max("cw").alias("t")).agg(F.map_from_entries(F.collect_list(F.struct("g", "t"))).alias("m")).select(*(F.element_at("m", F.lit(g).cast("tinyint")).alias(f"t{g}") for g in range(4)))),
+        "select " + ", ".join(f"max(cw) filter (g = {g}) as t{g}" for g in range(4)) + f" from ({O.cells(ps, a, b)})")
+    add("op_persisted_tiles", on("part_ps", lambda p: (lambda t: t.join(t.groupBy("v").agg(F.max("w").alias("top")), "v").where("w = top").select("u", "v", "w"))(tiles(p, a, b).persist())),
+        f"with t as (select {O.ceil_div('x', a)} as u, {O.ceil_div('y', b)} as v, cast(sum(w) as bigint) as w from ({ps}) group by 1, 2) select u, v, w from t qualify w = max(w) over (partition by v)")

@@ -123,6 +123,15 @@ def covered(p: str, boxes_sql: str, a: int, b: int) -> str:
     """
 
 
+def covered_at_points(p: str, a: int, b: int) -> str:
+    """All that the boxes with their low corners at the points cover; boxes and points meet on tiles."""
+    return f"""
+        with p as (select *, {ceil_div('x', a)} as u, {ceil_div('y', b)} as v from ({p})), d as (select du, dv from (values (0), (1)) a(du), (values (0), (1)) b(dv))
+        select q.x as x0, q.y as y0, cast(sum(p.w) as bigint) as weight from p q cross join d join p on p.u = q.u + d.du and p.v = q.v + d.dv
+        where p.x between q.x and q.x + {a} and p.y between q.y and q.y + {b} group by q.x, q.y
+    """
+
+
 def shifted(p: str, a: int, b: int, s: int, **k) -> str:
     return f"""
         with f as ({finalists(p, a, b, s, **k)}), c as ({covered(p, 'select * from f', a, b)})

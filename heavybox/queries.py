@@ -146,7 +146,7 @@ def _sizes(sampler: str) -> Query:
 _SIZES = f"select g, i, j, cast(60 as bigint) as draws from ({O.dense(P, _A2, _B2)}) where cn > 60"
 add("draw_sizes_prefix", _sizes("prefix"), _SIZES)
 add("draw_sizes_reservoir", _sizes("reservoir"), _SIZES)
-add("draw_sizes_poisson", _sizes("poisson"))
+add("draw_sizes_poisson", _sizes("poisson"))  # its hash (xxhash64) isn't in SQL; tests check mean and spread
 _EPS = (25, 50, 100, 200, 400, 800)
 add("sample_size_table", lambda s, d: s.createDataFrame([(n, e, sample_size(n, e / 1e4), sample_size(n, e / 1e4, kappa=0.08)) for n in (10_000, 60_000, 2_200_000, 20_000_000) for e in _EPS], "n bigint, eps_bp bigint, s bigint, s_safe bigint"),
     "select n, eps_bp, cast(ceil(round(0.01 * log2(n) / (eps_bp / 10000.0) ** 2, 9)) as bigint) as s, cast(ceil(round(0.08 * log2(n) / (eps_bp / 10000.0) ** 2, 9)) as bigint) as s_safe from (values (10000::bigint), (60000), (2200000), (20000000)) a(n), (values (25::bigint), (50), (100), (200), (400), (800)) b(eps_bp)")
@@ -205,9 +205,6 @@ add("shifted_grid_per_type", on("events_type", lambda p: approx.shifted_grid_sam
 
 # Measures
 
-_BOXES = "select x as x0, y as y0 from ({p}) where x % 5 = 0"
-add("covered_weight_boxes", on("orders_dp", lambda p: measure.covered_weight(p, p.where("x % 5 = 0").select(F.col("x").alias("x0"), F.col("y").alias("y0")), 30, 1_000_000)),
-    f"select b.x0, b.y0, cast(sum(p.w) as bigint) as weight from (select distinct x0, y0 from ({_BOXES.format(p=O.points('orders_dp'))})) b join ({O.points('orders_dp')}) p on p.x between x0 and x0 + 30 and p.y between y0 and y0 + 1000000 group by b.x0, b.y0")
 add("ratio_table", on("part_ps", lambda p: (lambda boxes: boxes.select("x0", "y0", *measure.error_columns(F.col("weight"), boxes.agg(F.max("weight")).scalar(), 2000)))(exact.anchored_boxes(p, 500, 10).distinct())),
     f"""with b as ({O.boxes(O.points('part_ps'), 500, 10).strip()}), m as (select *, max(weight) over () as m from b)
         select x0, y0, m - weight as error, cast((m - weight) * 10000 // m as bigint) as error_bp, cast(m * 2000 // 10000 as bigint) as permitted,
@@ -218,8 +215,8 @@ add("io_model_table", lambda s, d: s.createDataFrame([(m, n, round(io_model(m, n
        select unnest(['scan', 'exact_disk', 'grid_sort', 'grid_distribute', 'grid_resident', 'shifted_sort', 'shifted_one_scan']) as method, n,
               unnest([round(s, 3), round(srt, 3), round(srt + s, 3), round(3 * s, 3), round(s, 3), round(4 * (srt + s) + s, 3), round(2 * s, 3)]) as blocks from c""")
 
-# of the boxes at all locations; DuckDB's nested loop over them is too slow, so tests compare with brute force
-add("covered_weight_all_boxes", on("orders_dp", lambda p: measure.covered_weight(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), 30, 1_000_000)))
+# of the boxes at all locations
+add("covered_weight_all_boxes", on("orders_dp", lambda p: measure.covered_weight(p, p.select(F.col("x").alias("x0"), F.col("y").alias("y0")), 30, 1_000_000)), O.covered_at_points(O.points("orders_dp"), 30, 1_000_000))
 
 
 def _all_gaps(p: DataFrame) -> DataFrame:
@@ -232,14 +229,6 @@ def _all_gaps(p: DataFrame) -> DataFrame:
 add("discrepancy_all_boxes", on("events_tv", _all_gaps))
 
 
-def _gaps(p: DataFrame) -> DataFrame:
-    s = sampling.draws_prefix(p.withColumn("k", F.lit(0)), p.withColumn("k", F.lit(0)).groupBy("k").agg(F.sum("w").alias("cw")), ["k"], 2000, 3)
-    boxes = p.where("x % 97 = 0").select(F.col("x").alias("x0"), F.col("y").alias("y0"))
-    return measure.sample_discrepancy(p, s, boxes, _A2, _B2).agg((F.max("gap") < 0.05).alias("within"), F.count("*").alias("boxes"))
-
-
-add("discrepancy_boxes", on("events_tv", _gaps), f"select true as within, count(*) as boxes from ({P}) where x % 97 = 0")
-
 spatial.register(add, on, O, SIDES)
 workloads.register(add, O, SIDES)
 sqlsurface.register(add, on, O)
