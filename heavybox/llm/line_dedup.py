@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import drop_table, save_table
-from .textkit import _LOWER, U, mix, span_hashes, text_slices, word_spans
+from .textkit import _LOWER, U, frugal, mix, span_hashes, text_slices, word_spans
 
 PROBES = 4
 BITS_A_KEY = 10
@@ -96,6 +96,7 @@ class BloomPair:
 def _sightings(min_chars: int, segments: int):
     """Distinct keys of each slice of texts with the number of its documents that hold them."""
 
+    @frugal
     def sightings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for _, offsets, data in text_slices(batch.column(0)):
@@ -128,6 +129,7 @@ def _runs(segment: np.ndarray) -> Iterator[tuple[int, int]]:
 def _filters(bits: int):
     """Twice-seen filters of the segments that a task owns, and their sightings; rows come sorted by segment."""
 
+    @frugal
     def filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, pair, rows = None, None, 0
 
@@ -152,6 +154,7 @@ def _filters(bits: int):
 def _asked(min_chars: int, segments: int):
     """The distinct keys of each document, for the filters of their segments."""
 
+    @frugal
     def asked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for first, offsets, data in text_slices(batch.column(1)):
@@ -167,6 +170,7 @@ def _asked(min_chars: int, segments: int):
 def _answers(bits: int):
     """Of rows sorted by segment, in each segment its filter first, the hashes that the filter holds."""
 
+    @frugal
     def answers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, table = None, None
         for batch in batches:
@@ -188,6 +192,7 @@ def _answers(bits: int):
 def _suspected(min_chars: int):
     """The whole keys of the lines whose hashes are listed."""
 
+    @frugal
     def suspected(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lists = batch.column(3)
@@ -218,6 +223,7 @@ def _digest(key: bytes) -> bytes:
 def _without(min_chars: int):
     """Texts without the lines whose key digests are listed."""
 
+    @frugal
     def without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, texts, lists = (batch.column(i) for i in (0, 1, 3))

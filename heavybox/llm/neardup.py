@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .shared import drop_table, save_table
-from .textkit import U, distinct_by_row, lowered_words, mix, shingles, text_slices
+from .textkit import U, distinct_by_row, frugal, lowered_words, mix, shingles, text_slices
 
 BROADCAST_IDS = 2_000_000
 BLOCK_ROWS, BLOCK_BYTES = 1024, 8 << 20
@@ -63,6 +63,7 @@ def _sign(shingle: int, rows: int, bands: int):
     a, b = _universal(rows * bands)
     powers = (np.arange(rows, dtype=U) * U(2) + U(1)) * U(0xD6E8FEB86659FD93)
 
+    @frugal
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, hashes = batch.column(0), batch.column(2)
@@ -103,6 +104,7 @@ def _sign(shingle: int, rows: int, bands: int):
 def _full_sets(shingle: int):
     """The distinct sets of a batch with their keys."""
 
+    @frugal
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for _, offsets, data in text_slices(batch.column(0)):
@@ -122,6 +124,7 @@ def _full_sets(shingle: int):
 def _likely(least: float):
     """Keeps pairs whose minima agree often enough."""
 
+    @frugal
     def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:

@@ -6,6 +6,8 @@ a word. A slice holds about SLICE bytes, and at least one text, however long tha
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,6 +27,21 @@ _INVERSE = U(pow(0x9E3779B97F4A7C15, -1, 2**64))
 _powers: dict[str, np.ndarray] = {}
 
 
+def frugal(run):
+    """For functions over batches: when a task has ended, its worker gives what it freed back to the system, so that
+    idle workers don't hold an executor's memory."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            with contextlib.suppress(Exception):
+                pa.default_memory_pool().release_unused()
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return wrapped
+
+
 def text_slices(column: pa.Array, limit: int = SLICE) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(first row, offsets, bytes) of consecutive rows; a null text counts as empty."""
     if isinstance(column, pa.ChunkedArray):

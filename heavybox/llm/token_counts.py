@@ -27,6 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .encoder import encoder
+from .textkit import frugal
 
 CONTEXT = 3
 BLOCK = 64
@@ -142,6 +143,7 @@ class TokenTree:
 def token_trees(docs: DataFrame, *, key: str = "doc_id", text: str = "text", tokenizer: str | None = None) -> DataFrame:
     """doc_id, n_tokens and the leaves of each document's tree."""
 
+    @frugal
     def trees(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = encoder(tokenizer)
         for batch in batches:
@@ -160,6 +162,7 @@ def count_edits(docs: DataFrame, edits: Column, *, key: str = "doc_id", text: st
     ``token_trees``, and nothing but what the edits touch is encoded.
     """
 
+    @frugal
     def counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = encoder(tokenizer)
         for batch in batches:

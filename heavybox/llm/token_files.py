@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 
 from .encoder import encoder
 from .shared import new_file, new_folder, open_random, save_table
+from .textkit import frugal
 
 MAGIC = b"HBDAC001"
 BLOCK_BITS = 512
@@ -140,6 +141,7 @@ class TokenFile:
 
 
 def _write(folder: str, tokenizer: str | None, end_id: int, file_tokens: int):
+    @frugal
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         bpe = encoder(tokenizer)
@@ -198,6 +200,7 @@ def read_token_files(spark: SparkSession, manifest: DataFrame) -> DataFrame:
     """doc_id, path, local_start, n_tokens, ids_crc32, base of every document, from the files; its global start
     is base + local_start."""
 
+    @frugal
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for path, base in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):

@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .textkit import frugal
+
 POSTINGS = 1 << 22  # of a block, if it has more than one row
 BLOCK = "ids binary, terms binary, starts binary, rows binary, weights binary, dims int"
 
@@ -39,6 +41,7 @@ def integer_vectors(df: DataFrame, key: str, vector: str, scale: int = 256) -> D
 def _pack(most: int):
     """Rows to blocks of at most ``most`` rows, ordered by id, as postings."""
 
+    @frugal
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept, n, size = [], 0, 0
 
@@ -131,6 +134,7 @@ def _best(score: np.ndarray, ids: np.ndarray, own: np.ndarray, k: int) -> tuple[
 
 
 def _search(k: int):
+    @frugal
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):

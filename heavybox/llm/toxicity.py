@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .shared import drop_table, save_table
-from .textkit import _LOWER, SpanHasher, U, distinct_by_row, text_slices, word_spans
+from .textkit import _LOWER, SpanHasher, U, distinct_by_row, frugal, text_slices, word_spans
 
 _APART = np.array([b < 0x80 and not chr(b).isalnum() for b in range(256)])  # ASCII signs and blanks part words
 PASSAGES = T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("expected", T.DoubleType())]))
@@ -139,6 +139,7 @@ def evidence(segments: list[tuple[int, int, float]], n: int, m: ToxicityModel) -
 def _evidence(m: ToxicityModel, text_at: int, passages: bool):
     """Adds evidence (and passages, as byte ranges of the text) to batches."""
 
+    @frugal
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x, spans = np.zeros(batch.num_rows), []
@@ -172,6 +173,7 @@ def _with_evidence(docs: DataFrame, text: str, m: ToxicityModel, passages: bool)
     return docs.mapInArrow(_evidence(m, docs.columns.index(text), passages), schema)
 
 
+@frugal
 def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(feature, toxic, clean) document counts of slices of (text, label)."""
     for batch in batches:

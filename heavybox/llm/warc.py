@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import new_file, new_folder, open_stream, save_table
+from .textkit import frugal
 
 MANIFEST = "path string, records bigint, bytes bigint"
 RECORD = "page_id bigint, url string, record_type string, payload_bytes bigint, payload_digest string, refers_to bigint, payload binary"
@@ -172,6 +173,7 @@ def read_archive(stream) -> Iterator[dict]:
 
 
 def _writer(folder: str, archive_bytes: int, level: int):
+    @frugal
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import uuid
 
@@ -218,6 +220,7 @@ def read_warc(spark: SparkSession, manifest: DataFrame, with_payload: bool = Tru
     """Every record of the manifest's archives. An archive is one task's work and of bounded size."""
     columns = [x.split()[0] for x in RECORD.split(", ")]
 
+    @frugal
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("record_type", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("refers_to", pa.int64()), ("payload", pa.binary())])
         for batch in batches:
