@@ -209,6 +209,7 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text",
 
     usable = signed.where(F.col("doc_id").isNotNull() & F.col("minima").isNotNull())
     equal = usable.groupBy(*KEY).agg(F.min(F.struct("doc_id", "row")).alias("first"), F.count("*").alias("copies")).where("copies > 1")
+    equal = save_table(equal, "equal")  # a join of two tables is one that Spark can split at a set with very many copies
     linked = F.col("doc_id").isNotNull() & F.col("minima").isNotNull()
     marked = signed.join(equal, KEY, "left").select(
         "doc_id", "text_hash", "n_shingles", F.when(linked, F.coalesce("first.row", "row")).alias("node"), F.when(linked, F.coalesce("first.doc_id", "doc_id")).alias("least")
@@ -262,6 +263,6 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text",
     out = marked.join(final, "node", "left").withColumn("component_id", F.coalesce("component_id", "least", "doc_id"))
     out = out.select("doc_id", "n_shingles", "component_id", *(["text_hash"] if by_text else []), F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
     out = save_table(out, "near-duplicates")
-    for t in (signed, members, sets, seen, links, more, first, components, heavy, marked, final):
+    for t in (signed, equal, members, sets, seen, links, more, first, components, heavy, marked, final):
         drop_table(t)
     return out
