@@ -92,6 +92,8 @@ def draws_uniform(points: DataFrame, s: int, seed: int | None, by: Sequence[str]
     The s-th hash is found by counting the hashes' leading 16 bits; all points with smaller ones are taken as they
     stand, and only those of the bucket in which the count is reached, a 65536th, are ordered. Points don't move.
     """
+    if s < 1:
+        return points.where(F.lit(False))
     keyed = points.withColumn("_u", u48(*([] if seed is None else [seed]), *by, "pid")).withColumn("_b", F.shiftright("_u", 32)).withColumn("_all", F.lit(0))
     keys = ["_all", *by]
     along = Window.partitionBy(*keys).orderBy("_b").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # at most 65536 rows a group

@@ -114,6 +114,59 @@ def test_weighted_draws_follow_the_weights(spark):
         assert abs(got[1, 1] / 2000 - 0.50) < 0.04 and abs(got[2, 2] / 2000 - 0.47) < 0.04
 
 
+@pytest.mark.parametrize("mean", [0.05, 1.5, 20.0, 50.0])
+def test_poisson_numbers_have_their_mean_and_spread(spark, mean):
+    from heavybox.functions.sampling import with_poisson
+
+    k = spark.range(20_000).select(F.col("id").alias("x"), (F.col("id") * 3).alias("y"))
+    r = with_poisson(k, F.lit(mean), 5, []).agg(F.sum("mult").alias("s"), F.sum(F.col("mult") * F.col("mult")).alias("q")).first()
+    got, n = r.s / 20_000, 20_000
+    assert abs(got - mean) < 5 * (mean / n) ** 0.5 + 0.01
+    assert abs(r.q / n - got**2 - mean) < 0.1 * mean + 0.02
+
+
+def test_uniform_samples_are_those_of_the_least_hashes(spark):
+    from heavybox.functions.geometry import u48
+    from heavybox.functions.sampling import draws_uniform
+
+    p = frame(spark, [(i, i * i % 97) for i in range(500)]).withColumn("run", F.explode(F.array(F.lit(1), F.lit(2))))
+    for s in (0, 1, 7, 300, 500, 900):
+        got = {(r.run, r.x, r.y) for r in draws_uniform(p, s, 3, by=["run"]).collect()}
+        hashed = p.select("run", "x", "y", u48(3, "run", "pid").alias("u")).collect()
+        want = {(r.run, r.x, r.y) for run in (1, 2) for r in sorted((h for h in hashed if h.run == run), key=lambda h: h.u)[:s]}
+        assert got == want
+
+
+def test_sides_are_the_least_that_reach_their_targets(spark):
+    from heavybox.plans.workloads import calibrate_side, calibrate_sides, required_global
+
+    rng = random.Random(3)
+    rows = [(rng.randrange(1000), rng.randrange(1000), rng.randrange(1, 5)) for _ in range(150)]
+    p = frame(spark, rows)
+    found = {r.m_star: r for r in calibrate_sides(p, [1, 20, 100, 10**6], top=4000).collect()}
+    assert set(found) == {1, 20, 100}
+    for t, r in found.items():
+        assert brute(rows, r.side, r.side)[0] == r.reached >= t and (r.side == 1 or brute(rows, r.side - 1, r.side - 1)[0] == r.under < t)
+    assert calibrate_side(p, 20, top=4000) == found[20].side and calibrate_side(p, 10**6) is None
+    assert 1 <= required_global(p, 200, 200, 5000, p.count(), runs=2) <= p.count()
+
+
+def test_slabs_and_chosen_solvers_agree(spark):
+    rng = random.Random(12)
+    rows = [(rng.randrange(300), rng.randrange(300), rng.randrange(1, 9)) for _ in range(600)] + [(150, rng.randrange(300), 3) for _ in range(200)]
+    p = frame(spark, rows)
+    want = brute(rows, 60, 40)
+    for slabs in (None, 1, 2, 13, 60):
+        assert only(exact.exact_slabs(p, 60, 40, slabs), "weight", "x0", "y0") == want
+    assert only(exact.exact_slabs(p, 60, 40, slab_rows=37), "weight", "x0", "y0") == want
+    for how in ("sweep", "slabs", "auto"):
+        assert only(approx.global_sample(p, 60, 40, 10**6, solve=how, memory_rows=50), "weight", "x0", "y0") == want
+    for grouping in ("sort", "distribute", "resident", "auto"):
+        assert only(approx.shifted_grid_sample(p, 60, 40, 10**6, grouping=grouping, memory=100), "weight", "x0", "y0") == want
+    draws = {g: sorted(map(tuple, approx.cell_samples(p, grid.dense_cells(grid.cell_weights(p, 60, 40)), 60, 40, 20, grouping=g).collect())) for g in (None, "sort", "distribute")}
+    assert draws[None] == draws["sort"] == draws["distribute"]
+
+
 def test_negative_cells(spark):
     cells = grid.cell_weights(frame(spark, F7), 2, 2, [0])
     assert {(r.i, r.j): r.cw for r in cells.collect()} == {(-1, -1): 5, (0, 0): 2, (1, 0): 8}
@@ -153,7 +206,7 @@ def test_invariants_on_random_points(spark):
     assert {r.s for r in cells.groupBy("g").agg(F.sum("cw").alias("s")).collect()} == {sum(r[2] for r in rows)}
     assert only(exact.exact_tiled(pts.shifted(p, 2 * a * 3, -2 * b * 5), a, b), "weight") == (m,)
     assert only(exact.exact_tiled(p.withColumn("w", F.col("w") * 3), a, b), "weight") == (3 * m,)
-    assert only(spatial.solve_dual(p, a, b), "depth", "same") == (m, True)
+    assert only(spatial.solve_dual(p, a, b), "weight", "x0", "y0") == brute(rows, a, b)
     assert only(approx.global_sample(p, a, b, p.count()), "weight") == (m,)
     box = only(exact.exact_tiled(p, a, b), "x0", "y0")
     c = p.select(grid.covering_grid(F.lit(box[0]).cast("bigint"), F.lit(box[1]).cast("bigint"), a, b).alias("c")).first().c
