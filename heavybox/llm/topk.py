@@ -106,11 +106,11 @@ def _scores(q: Postings, c: Postings) -> np.ndarray:
     for i, j in zip(mine, theirs, strict=True):
         (users, a), (posted, b) = q.of(i), c.of(j)
         a, b = a.astype(kind), b.astype(kind)
-        if len(users) == len(q.ids) and len(posted) == len(c.ids):  # both lists name every row in order
-            np.multiply.outer(a, b, out=part)
+        if 4 * len(users) * len(posted) > 3 * acc.size:  # most rows are named: lists are spread to whole rows, whose sums need no places
+            whole = [np.zeros(n, kind) for n in acc.shape]
+            whole[0][users], whole[1][posted] = a, b
+            np.multiply.outer(*whole, out=part)
             acc += part
-        elif len(posted) == len(c.ids):
-            acc[users] += np.multiply.outer(a, b)
         else:
             acc[np.ix_(users, posted)] += np.multiply.outer(a, b)
     return acc.astype(np.int64)
