@@ -2,9 +2,10 @@
 
 import random
 
+import numpy as np
 import pytest
 from heavybox.functions import sampling
-from heavybox.operators import measure
+from heavybox.operators import bounds, exact, kernels, measure, spatial
 from heavybox.sources import points as pts
 from pyspark.sql import functions as F
 
@@ -37,3 +38,35 @@ def test_draws_look_through_frames_that_only_grow(spark):
     p = frame(spark, [(i, i * 7 % 50, 1 + i % 3) for i in range(50)]).withColumn("k", F.lit(0))
     drawn = sampling.draws_prefix(p, p.groupBy("k").agg(F.sum("w").alias("cw")), ["k"], 30, 3)
     assert "unboundedfollowing" not in plan(drawn).lower() and drawn.agg(F.sum("mult")).first()[0] == 30
+
+
+def some_points(n=600, seed=12):
+    rng = random.Random(seed)
+    return [(rng.randrange(-90, 90), rng.randrange(-900, 900), rng.randrange(1, 9)) for _ in range(n)]
+
+
+def best(spark, rows, a, b):
+    at = [(r.x, r.y, r.w) for r in frame(spark, rows).collect()]
+    return kernels.heaviest_box(*(np.array(c) for c in zip(*at, strict=True)), a, b)
+
+
+@pytest.mark.parametrize("a,b", [(120, 1000), (3, 40)])
+def test_relational_engine_pairs_only_points_of_cells_that_reach_a_known_weight(spark, monkeypatch, a, b):
+    rows, met = some_points(), []
+    weigh = bounds.boxes_of_cells
+    monkeypatch.setattr(bounds, "boxes_of_cells", lambda points, cells, *k: (met.append(cells.count()), weigh(points, cells, *k))[1])
+    got = exact.exact_rel(frame(spark, rows), a, b).first()
+    assert (got.weight, got.x0, got.y0) == best(spark, rows, a, b)
+    assert met[0] <= bounds.PROBES and met[1] < 200  # of 600 points
+    everywhere = bounds.cell_bounds(frame(spark, rows), a, b, max(1, a // 9), b // 9)
+    boxes = exact.anchored_boxes(frame(spark, rows), a, b).selectExpr("floor(x0 / {}) as i".format(max(1, a // 9)), f"floor(y0 / {b // 9}) as j", "weight")
+    lost = boxes.join(everywhere, ["i", "j"], "left").where("bound is null or bound < weight")
+    assert lost.isEmpty()
+
+
+def test_dual_leaves_places_out_by_bounds(spark, monkeypatch):
+    rows, met = some_points(seed=13), []
+    weigh = bounds.boxes_of_cells
+    monkeypatch.setattr(bounds, "boxes_of_cells", lambda points, cells, *k: (met.append(cells.count()), weigh(points, cells, *k))[1])
+    got = spatial.solve_dual(frame(spark, rows), 61, 333).first()
+    assert (got.weight, got.x0, got.y0) == best(spark, rows, 61, 333) and met[1] < 200
