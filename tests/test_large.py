@@ -1,6 +1,7 @@
 """Work of the plans that grow with pairs of points, on small inputs."""
 
 import random
+import re
 
 import numpy as np
 import pytest
@@ -70,3 +71,28 @@ def test_dual_leaves_places_out_by_bounds(spark, monkeypatch):
     monkeypatch.setattr(bounds, "boxes_of_cells", lambda points, cells, *k: (met.append(cells.count()), weigh(points, cells, *k))[1])
     got = spatial.solve_dual(frame(spark, rows), 61, 333).first()
     assert (got.weight, got.x0, got.y0) == best(spark, rows, 61, 333) and met[1] < 200
+
+
+def sliding(df):
+    """Frames of values whose sums are made anew for each row."""
+    return [x for x in re.findall(r"specifiedwindowframe\(RangeFrame, (\S+),", plan(df)) if "unboundedpreceding" not in x.lower()]
+
+
+def test_bounds_of_cells_come_from_running_sums(spark):
+    rows = [(x, y, w, "ab"[x % 2]) for x, y, w in some_points(150, 14)]
+    p = spark.createDataFrame(rows, "x bigint, y bigint, w bigint, grp string")
+    a, b, ca, cb = 25, 130, 4, 33
+    across, up = -(-a // ca), -(-b // cb)
+    told = bounds.cell_bounds(p, a, b, ca, cb, ["grp"])
+    assert not sliding(told)
+    at, want = {}, {}
+    for x, y, w, g in rows:
+        at[g, x // ca, y // cb] = at.get((g, x // ca, y // cb), 0) + w
+    for g, i, j in {(g, i, j - k) for g, i, j in at for k in range(up + 1)}:
+        want[g, i, j] = sum(at.get((g, i + m, j + k), 0) for m in range(across + 1) for k in range(up + 1))
+    got = {(r.grp, r.i, r.j): r.bound for r in told.collect()}
+    assert got == want
+    least = sorted(want.values())[-20]
+    floor = spark.createDataFrame([("a", least), ("b", least)], "grp string, least bigint")
+    kept = bounds.cell_bounds(p, a, b, ca, cb, ["grp"], floor).collect()
+    assert {(r.grp, r.i, r.j): r.bound for r in kept} == {k: v for k, v in want.items() if v >= least}
