@@ -96,3 +96,11 @@ def test_bounds_of_cells_come_from_running_sums(spark):
     floor = spark.createDataFrame([("a", least), ("b", least)], "grp string, least bigint")
     kept = bounds.cell_bounds(p, a, b, ca, cb, ["grp"], floor).collect()
     assert {(r.grp, r.i, r.j): r.bound for r in kept} == {k: v for k, v in want.items() if v >= least}
+
+
+def test_points_are_made_once_for_all_steps(spark):
+    rows, seen = some_points(seed=15), spark.sparkContext.accumulator(0)
+    weight = F.udf(lambda w: (seen.add(1), w)[1], "bigint").asNondeterministic()
+    p = pts.frame_of(spark, rows).withColumn("w", weight("w"))
+    got = exact.exact_rel(pts.coalesce_points(p), 40, 300).first()
+    assert (got.weight, got.x0, got.y0) == best(spark, rows, 40, 300) and seen.value == len(rows)
