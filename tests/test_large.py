@@ -104,3 +104,12 @@ def test_points_are_made_once_for_all_steps(spark):
     p = pts.frame_of(spark, rows).withColumn("w", weight("w"))
     got = exact.exact_rel(pts.coalesce_points(p), 40, 300).first()
     assert (got.weight, got.x0, got.y0) == best(spark, rows, 40, 300) and seen.value == len(rows)
+
+
+@pytest.mark.parametrize("ca,cb", [(1, 20), (3, 50), (9, 1)])
+def test_boxes_of_cells_come_from_running_sums(spark, ca, cb):
+    p = frame(spark, some_points(120, 16))
+    boxes = bounds.boxes_of_cells(p, bounds.cell_bounds(p, 31, 222, ca, cb), 31, 222, ca, cb)
+    assert not sliding(boxes)
+    got, want = ({(r.x0, r.y0, r.weight) for r in df.collect()} for df in (boxes, exact.anchored_boxes(p, 31, 222)))
+    assert got == want
