@@ -89,14 +89,16 @@ def contaminated(
 ) -> DataFrame:
     """doc_id, item_id, start (word of the best window), similarity of every document and item in it."""
     num, den = similarity
+    # the benchmark's tables don't grow with the documents: a file for each core at most
+    few = docs.sparkSession.sparkContext.defaultParallelism
     items = _with_shingles(benchmark.select(F.col(item_key).alias("item_id"), F.col(item_text).alias("_t")), "_t", shingle).drop("_t")
-    shingled = save_table(items.where(F.col("item_id").isNotNull()).distinct(), "item_shingles")
+    shingled = save_table(items.where(F.col("item_id").isNotNull()).distinct().coalesce(few), "item_shingles")
     items = save_table(shingled.where(F.size("hashes") > 0).withColumn("n", F.size("hashes")).withColumn("fingerprint", simhash(F.col("hashes"))), "items")
     places = items.select("item_id", "n", F.explode("hashes").alias("h"))
     common = places.groupBy("h").agg(F.countDistinct("item_id").alias("df"))
     ranked = places.join(common, "h").groupBy("item_id", "n").agg(F.array_sort(F.collect_list(F.struct("df", F.xxhash64("h").alias("mixed"), "h"))).alias("places"))
     needed = F.floor((den - num) * F.col("n") / den).cast("int") + 1
-    anchors = save_table(ranked.select("item_id", "n", F.explode(F.slice("places", F.lit(1), needed)).alias("p")).select("item_id", "n", F.col("p.h").alias("h")).distinct(), "anchors")
+    anchors = save_table(ranked.select("item_id", "n", F.explode(F.slice("places", F.lit(1), needed)).alias("p")).select("item_id", "n", F.col("p.h").alias("h")).distinct().coalesce(few), "anchors")
 
     found = None
     parts = max(1, -(-anchors.count() // anchor_rows))
@@ -104,8 +106,7 @@ def contaminated(
         some = anchors if parts == 1 else anchors.where(F.pmod(F.xxhash64("item_id", "h"), F.lit(parts)) == part)
         hits = _stretches(docs.select(F.col(key).alias("doc_id"), F.col(text).alias("_t")), some, shingle)
         found = hits if found is None else found.unionByName(hits)
-    stretches = save_table(found, "stretches")
-    windows = save_table(_windows(stretches, items, num, den).withColumn("fingerprint", simhash(F.col("hashes"))), "windows")
+    windows = save_table(_windows(found, items, num, den).withColumn("fingerprint", simhash(F.col("hashes"))), "windows")
 
     entries = items.select("item_id", "n", "fingerprint", F.explode(_blocks(F.col("fingerprint"))).alias("b"))
     entries = entries.select("item_id", "n", F.col("fingerprint").alias("item_print"), F.col("b.block").alias("block"), F.explode(_variants(F.col("b.value"))).alias("value"))
@@ -118,7 +119,7 @@ def contaminated(
     best = F.max(F.struct("similarity", (-F.col("start")).alias("s"))).alias("best")
     out = exact.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", (-F.col("best.s")).alias("start"), F.col("best.similarity").alias("similarity"))
     out = save_table(out, "contaminated")
-    for t in (shingled, items, anchors, stretches, windows):
+    for t in (shingled, items, anchors, windows):
         drop_table(t)
     return out
 
